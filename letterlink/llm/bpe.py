@@ -10,7 +10,7 @@ from __future__ import annotations
 import hashlib
 import json
 import re
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from functools import lru_cache
 
 import numpy as np
@@ -23,7 +23,7 @@ from letterlink.llm.common import bounded_chunks
 #: Fixed value: the pattern by which byte-level BPE cuts a text into pieces that merges don't cross.
 PIECES = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Characters encoded at a time, and words remembered by a Python worker; both only bound memory.
-CHUNK, REMEMBERED = 1 << 20, 400_000
+CHUNK, REMEMBERED = 1 << 20, 250_000
 _NO_RANK = np.iinfo(np.int64).max
 _SHIFT = 20
 _ODD_SPACES = re.compile(r"\s \s|\s \Z")
@@ -68,8 +68,28 @@ def units(text: str) -> list[str]:
     return [first, *(f" {x}" for x in rest)]
 
 
+class Remembered:
+    """A dictionary of bounded size: what has not been asked for in the last generation or two is forgotten."""
+
+    def __init__(self, limit: int = REMEMBERED):
+        self.limit, self.young, self.old = limit, {}, {}
+
+    def missing(self, wanted: Iterable[str]) -> list[str]:
+        """Those that are not known; the others are in `young` afterwards."""
+        if len(self.young) > self.limit:
+            self.old, self.young = self.young, {}
+        out, young, old = [], self.young, self.old
+        for x in wanted:
+            if x not in young:
+                if x in old:
+                    young[x] = old[x]
+                else:
+                    out.append(x)
+        return out
+
+
 class UnitCoder:
-    """Encodes texts unit by unit and remembers a bounded number of units; `learn` encodes those it has not met.
+    """Encodes texts unit by unit and remembers a bounded number of units and pieces; `encode_pieces` encodes new pieces.
 
     The strings of special tokens that stand in a text get their own ids, as the tokenizers library does by default.
     """
@@ -77,16 +97,24 @@ class UnitCoder:
     def __init__(self, special: dict[str, int]):
         self.special = special
         self.special_cut = re.compile("|".join(f"({re.escape(x)})" for x in sorted(special, key=len, reverse=True))) if special else None
-        self.known: dict[str, bytes] = {}
+        self.piece = regex.compile(PIECES)
+        self.units, self.pieces = Remembered(), Remembered()
 
-    def learn(self, new: list[str]) -> None:
-        """Put the ids of each unit into `known`, as little-endian unsigned 32-bit integers."""
+    def encode_pieces(self, pieces: list[str]) -> list[bytes]:
+        """Ids of each piece, as little-endian unsigned 32-bit integers."""
         raise NotImplementedError
 
+    def learn(self, new: list[str]) -> None:
+        cut = [self.piece.findall(u) for u in new]
+        unknown = self.pieces.missing(dict.fromkeys(p for ps in cut for p in ps))
+        known = self.pieces.young
+        known.update(zip(unknown, self.encode_pieces(unknown), strict=True))
+        self.units.young.update((u, known[ps[0]] if len(ps) == 1 else b"".join([known[p] for p in ps])) for u, ps in zip(new, cut, strict=True))
+
     def encode_packed(self, texts: list[str]) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers."""
         parts: list[list[list[str] | bytes]] = []
-        wanted: dict[str, None] = {}
+        wanted: set[str] = set()
         for text in texts:
             own: list[list[str] | bytes] = []
             for part in self.special_cut.split(text) if self.special_cut and any(s in text for s in self.special) else (text,):
@@ -94,13 +122,11 @@ class UnitCoder:
                     own.append(np.array([self.special[part]], "<u4").tobytes())
                 elif part:
                     own.append(us := units(part))
-                    wanted.update(dict.fromkeys(us))
+                    wanted.update(us)
             parts.append(own)
-        if len(self.known) > REMEMBERED:
-            self.known.clear()
-        if new := [u for u in wanted if u not in self.known]:
+        if new := self.units.missing(wanted):
             self.learn(new)
-        get = self.known.__getitem__
+        get = self.units.young.__getitem__
         return [b"".join(x if isinstance(x, bytes) else b"".join(map(get, x)) for x in own) for own in parts]
 
     def encode(self, text: str | None) -> np.ndarray:
@@ -125,7 +151,6 @@ class ByteBPE(UnitCoder):
         super().__init__({x["content"]: x["id"] for x in spec.get("added_tokens", ())})
         self.bytes = {i: bytes(letters[c] for c in token) for token, i in vocab.items() if token not in self.special}
         self.bytes |= {i: token.encode() for token, i in self.special.items()}
-        self.piece = regex.compile(PIECES)
 
     def rank(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
         key = (left << _SHIFT) | right
@@ -174,13 +199,8 @@ class ByteBPE(UnitCoder):
             rank[again] = self.rank(symbols[again], symbols[again + 1])
         return out
 
-    def learn(self, new: list[str]) -> None:
-        """Encode units in one batch and remember their ids as little-endian bytes."""
-        pieces = [self.piece.findall(u) for u in new]
-        distinct = {p: i for i, p in enumerate(dict.fromkeys(p for ps in pieces for p in ps))}
-        ids = [x.astype("<u4").tobytes() for x in self.merge_words([p.encode() for p in distinct])]
-        for unit, ps in zip(new, pieces, strict=True):
-            self.known[unit] = ids[distinct[ps[0]]] if len(ps) == 1 else b"".join(ids[distinct[p]] for p in ps)
+    def encode_pieces(self, pieces: list[str]) -> list[bytes]:
+        return [x.astype("<u4").tobytes() for x in self.merge_words([p.encode() for p in pieces])]
 
     def decode_bytes(self, ids: np.ndarray) -> bytes:
         return b"".join(map(self.bytes.get, ids.tolist(), _endless_empty()))
@@ -222,12 +242,17 @@ def encode_column(df: DataFrame, *, id_column: str = "doc_id", text_column: str
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = load(path)
         for batch in batches:
-            parts: dict[int, list[bytes]] = {}
+            first, sizes, parts, n = 0, [], [], 0
             for i, ids, last in packed_texts(batch.column(1).to_pylist(), bpe.encode_packed):
-                parts.setdefault(i, []).append(ids)
+                parts.append(ids)
+                n += len(ids) // 4
                 if last:
-                    value = np.frombuffer(b"".join(parts.pop(i)), "<u4").astype(np.int32)
-                    yield pa.RecordBatch.from_arrays([batch.column(0).slice(i, 1), pa.ListArray.from_arrays([0, len(value)], pa.array(value))], ["id", "ids"])
+                    sizes.append(n)
+                    n = 0
+                    if sum(sizes) > CHUNK or i + 1 == batch.num_rows:
+                        lists = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(sizes)].astype(np.int32)), pa.array(np.frombuffer(b"".join(parts), "<i4")))
+                        yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, len(sizes)), lists], ["id", "ids"])
+                        first, sizes, parts = i + 1, [], []
 
     kind = df.schema[id_column].dataType.simpleString()
     return df.select(df[id_column].alias("id"), df[text_column].alias("text")).mapInArrow(run, f"id {kind}, ids array<int>").withColumnRenamed("id", id_column)

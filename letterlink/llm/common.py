@@ -6,8 +6,10 @@ import tempfile
 import uuid
 from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 #: A word, as all operators that count words see it: a run of anything but ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -80,3 +82,21 @@ def bounded_chunks(texts: list[str | None], limit: int) -> Iterator[tuple[int, i
         size += own
     if first < len(texts):
         yield first, len(texts)
+
+
+def with_batch_columns(df: DataFrame, text_column: str, added: dict[str, str], make) -> DataFrame:
+    """All columns of `df` and those that `make`, called once for each task, returns for a list of texts.
+
+    `added` names the new columns and their types; columns of these names in `df` are replaced. `make()` returns a
+    function from texts to a list of Arrow arrays.
+    """
+    kept = [c for c in df.columns if c not in added]
+    schema = T.StructType([*(df.schema[c] for c in kept), *(T.StructField(c, T._parse_datatype_string(k)) for c, k in added.items())])
+    at = kept.index(text_column)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        work = make()
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([*batch.columns, *work(batch.column(at).to_pylist())], [*kept, *added])
+
+    return df.select(*kept).mapInArrow(run, schema)

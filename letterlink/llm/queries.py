@@ -7,8 +7,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from letterlink.llm import bpe, mixing, resharding, simhash, token_files
-from letterlink.llm.common import table
+from letterlink.llm import bpe, language, media, mixing, neighbours, quality, resharding, simhash, token_files, toxicity
+from letterlink.llm.common import id_fold, table
 
 
 def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -17,11 +17,41 @@ def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     return made.taken().join(per_source, "number").select(F.col("id").alias("doc_id"), "size", "source_size", "target", "taken", "source")
 
 
+def op2_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    documents = table(spark, sf_dir, "documents", "doc_id", "text", "lang")
+    net = language.fit(documents.where(id_fold(4) != 2))
+    found = language.identify(documents, net)
+    return found.select("doc_id", (id_fold(4) == 2).alias("held_out"), "lang_pred", "score")
+
+
 def op3_simhash_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = simhash.near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text"))
     return found.select("doc_id", simhash.as_hex(F.col("fp")).alias("fingerprint"), F.col("component").alias("component_id"))
 
 
+def op4_align_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The turns of all conversations, each rendered as a melody; every 50th conversation is looked for among all turns."""
+    turns = table(spark, sf_dir, "conversations", "conv_id", "turn", "text")
+    prints = media.fingerprints(turns, id_columns=["conv_id", "turn"], media_column="text", samples=media.sonify)
+    return media.search(prints, id_columns=["conv_id", "turn"])
+
+
+def op5_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neighbours.search(table(spark, sf_dir, "embeddings", "vec_id", "embedding"))
+
+
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    documents = table(spark, sf_dir, "documents", "doc_id", "text")
+    model = toxicity.fit(documents, table(spark, sf_dir, "labels", "doc_id", "toxic"), id_fold(5, "id") != 0)
+    return toxicity.score(documents, model).withColumn("held_out", id_fold(5) == 0).select("doc_id", "held_out", "score", "predicted")
+
+
+def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    documents = table(spark, sf_dir, "documents", "doc_id", "text")
+    model = quality.fit(documents, table(spark, sf_dir, "labels", "doc_id", "quality"), id_fold(3, "id") != 1)
+    return quality.score(documents, model).withColumn("held_out", id_fold(3) == 1).select("doc_id", "held_out", "score", "predicted")
+
+
 def op8_reshard(spark: SparkSession, sf_dir: str) -> DataFrame:
     done = resharding.reshard(table(spark, sf_dir, "documents", "doc_id", "text"))
     return resharding.with_slots(done.rows).select(
@@ -38,7 +68,7 @@ def op10_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_files.read_digests(spark, stored).withColumnRenamed("id", "doc_id")
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_mix_sources, op3_simhash_groups, op8_reshard, op9_bpe_round_trip, op10_token_files)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_mix_sources, op2_language, op3_simhash_groups, op4_align_audio, op5_neighbours, op6_toxicity, op7_quality, op8_reshard, op9_bpe_round_trip, op10_token_files)}
 
 #: None of these can be said in SQL; tests/llm holds each against a brute-force version.
 SQL: dict[str, str] = {}

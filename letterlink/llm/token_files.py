@@ -26,7 +26,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from letterlink.llm.bpe import UnitCoder, default_tokenizer, packed_texts
+from letterlink.llm.bpe import UnitCoder, byte_letters, default_tokenizer, packed_texts
 from letterlink.llm.common import fresh_path
 
 #: Fixed values of the seekable format: magic of the skippable frame and of the footer, and the flag "entries have checksums".
@@ -36,29 +36,20 @@ LEVEL = 3
 
 
 class LibraryCoder(UnitCoder):
-    """Encodes with the tokenizers library; all new units of a batch in one call, kept apart by a special token."""
+    """Encodes with the byte-level BPE model of the tokenizers library, each distinct piece of a text once."""
 
     def __init__(self, path: str):
-        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
-        self.library = Tokenizer.from_file(path)
-        self.library.no_padding()
-        self.library.no_truncation()
-        super().__init__({t.content: i for i, t in self.library.get_added_tokens_decoder().items()})
-
-    def learn(self, new: list[str]) -> None:
-        if not self.special:
-            for unit, e in zip(new, self.library.encode_batch(new, add_special_tokens=False), strict=True):
-                self.known[unit] = np.array(e.ids, "<u4").tobytes()
-            return
-        mark, number = next(iter(self.special.items()))
-        ids = np.array(self.library.encode(mark.join(new), add_special_tokens=False).ids, "<u4")
-        ends = [*np.flatnonzero(ids == number).tolist(), len(ids)]
-        first = 0
-        for unit, end in zip(new, ends, strict=True):
-            self.known[unit] = ids[first:end].tobytes()
-            first = end + 1
+        library = Tokenizer.from_file(path)
+        self.model = library.model
+        letter = {byte: x for x, byte in byte_letters().items()}
+        self.letters = [letter[b] for b in range(256)]
+        super().__init__({t.content: i for i, t in library.get_added_tokens_decoder().items()})
+
+    def encode_pieces(self, pieces: list[str]) -> list[bytes]:
+        letters, tokenize = self.letters.__getitem__, self.model.tokenize
+        return [np.array([t.id for t in tokenize("".join(map(letters, p.encode())))], "<u4").tobytes() for p in pieces]
 
 
 @lru_cache(maxsize=4)
