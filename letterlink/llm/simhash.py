@@ -26,7 +26,7 @@ from letterlink.llm.graph import components
 
 BITS, SEED = 64, 42
 #: Members of a variant that are compared pair by pair; larger groups take the exact other way.
-BUCKET = 64
+BUCKET = 16
 _STEP = 1 << 18
 _TABLE = ((np.arange(256)[:, None] >> np.arange(8)) & 1).astype(np.int64)
 
@@ -87,8 +87,17 @@ def variants(distinct: DataFrame, segments: int = 2) -> DataFrame:
     return distinct.select(F.explode(F.array(*keys)).alias("variant"), "fp")
 
 
-def _differ(a: str, b: str) -> Column:
-    return F.bit_count(F.col(a).bitwiseXOR(F.col(b)))
+def _first_meeting(variant: Column, difference: Column, distance: int) -> Column:
+    """Whether two fingerprints are near, and this is the first of the variants that they share.
+
+    Equal lower segments share all of its variants, those that differ by one bit only that of the bit, and others meet in
+    the upper segment, which is then equal.
+    """
+    width = BITS // 2
+    lower = F.bit_count(difference.bitwiseAND(F.lit((1 << width) - 1)))
+    wildcard = F.shiftrightunsigned(variant, width)
+    first = ((lower == 0) & (wildcard == 0)) | ((lower == 1) & (wildcard < width)) | ((lower > 1) & (wildcard == width))
+    return (F.bit_count(difference) <= distance) & first
 
 
 def links(distinct: DataFrame, *, distance: int = 2, bucket: int = BUCKET) -> DataFrame:
@@ -103,8 +112,8 @@ def links(distinct: DataFrame, *, distance: int = 2, bucket: int = BUCKET) -> Da
     counted = member.withColumn("n", F.count("*").over(Window.partitionBy("variant"))).where("n > 1")
     counted = written(counted, "variants")
     small = counted.where(F.col("n") <= bucket).groupBy("variant").agg(F.collect_list("fp").alias("fps"))
-    one = small.select(F.explode("fps").alias("a"), "fps").select("a", F.explode("fps").alias("b"))
-    near = one.where((F.col("a") < F.col("b")) & (_differ("a", "b") <= distance)).distinct()
+    one = small.select("variant", F.explode("fps").alias("a"), "fps")
+    near = one.select("a", F.explode(F.filter("fps", lambda b: (F.col("a") < b) & _first_meeting(F.col("variant"), F.col("a").bitwiseXOR(b), distance))).alias("b"))
 
     crowded = counted.where(F.col("n") > bucket).select("fp").distinct()
     balls = crowded.select("fp", F.explode(F.array(F.col("fp"), *(F.col("fp").bitwiseXOR(F.lit(_signed(1 << i))) for i in range(BITS)))).alias("centre"))
