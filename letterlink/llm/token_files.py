@@ -32,7 +32,7 @@ from letterlink.llm.common import fresh_path
 #: Fixed values of the seekable format: magic of the skippable frame and of the footer, and the flag "entries have checksums".
 SKIPPABLE_MAGIC, FOOTER_MAGIC, HAS_CHECKSUMS = 0x184D2A5E, 0x8F92EAB1, 0x80
 FRAME_BYTES = 1 << 18
-LEVEL = 3
+LEVEL = 1
 
 
 class LibraryCoder(UnitCoder):
@@ -49,7 +49,7 @@ class LibraryCoder(UnitCoder):
 
     def encode_pieces(self, pieces: list[str]) -> list[bytes]:
         letters, tokenize = self.letters.__getitem__, self.model.tokenize
-        return [np.array([t.id for t in tokenize("".join(map(letters, p.encode())))], "<u4").tobytes() for p in pieces]
+        return [struct.pack(f"<{len(ts)}I", *[t.id for t in ts]) for ts in (tokenize("".join(map(letters, p.encode()))) for p in pieces)]
 
 
 @lru_cache(maxsize=4)
