@@ -23,8 +23,8 @@ from pyspark.sql import functions as F
 
 from letterlink.llm.common import with_batch_columns, written
 
-#: Bounds: labelled rows that the lexicon is learned from, and its entries.
-LABELLED, ENTRIES = 20_000, 5_000
+#: Bounds: labelled rows that the lexicon is learned from, and entries that are judged.
+LABELLED, CANDIDATES = 20_000, 20_000
 STEMS = (4, 5, 6)
 #: Entries must be this many times as frequent in toxic documents, and so unlikely by chance (natural log, after the number tried).
 RATIO, CHANCE = 8.0, 5.0
@@ -183,30 +183,60 @@ def labelled_rows(df: DataFrame, labels: DataFrame, label: str, learn_from: Colu
     return df.select(F.col(id_column).alias("id"), F.col("text")).join(allowed, "id")
 
 
+def _stems(words: Column, n: int) -> Column:
+    return F.array_distinct(F.transform(F.filter(words, lambda w: F.length(w) > n), lambda w: F.substring(w, 1, n)))
+
+
+def _named(entries: Column, n: int) -> Column:
+    return F.transform(entries, lambda w: F.struct(F.lit(n).alias("n"), w.alias("w")))
+
+
+def _tail(bad: Column, all_: Column, base: float) -> Column:
+    """Natural log, negated, of a bound on the chance that so many of `all_` are bad."""
+    p = bad / all_
+    return all_ * (p * F.log(p / base) + F.when(p < 1, (1 - p) * F.log((1 - p) / (1 - base))).otherwise(0.0))
+
+
 def learn_lexicon(rows: DataFrame) -> tuple[dict[str, float], dict[str, float]]:
     """Weights of words and of stems that stand mostly in documents of label 1: their log ratio of document frequencies.
 
-    An entry must be rarer by chance than one in the number of entries tried (a bound on the binomial tail).
+    Candidates are the entries whose document frequencies are least likely by chance. Copies of a document would make all
+    of its words look guilty, so a candidate is judged by its contexts, the distinct words before it: too many of them
+    must stand in documents of label 1 alone.
     """
     text = F.lower(F.coalesce("text", F.lit("")))
     words = F.array_distinct(F.split(text, _TOKEN_SQL))
-    entries = [F.transform(words, lambda w: F.struct(F.lit(0).alias("n"), w.alias("w")))]
-    for n in STEMS:
-        entries.append(F.transform(F.array_distinct(F.transform(F.filter(words, lambda w, n=n: F.length(w) > n), lambda w, n=n: F.substring(w, 1, n))), lambda w, n=n: F.struct(F.lit(n).alias("n"), w.alias("w"))))
-    spread = rows.select("label", F.explode(F.flatten(F.array(*entries))).alias("e")).where("length(e.w) > 2")
-    counted = spread.groupBy("e.n", "e.w").agg(F.sum("label").alias("bad"), F.count("*").alias("docs"))
+    entries = F.flatten(F.array(_named(words, 0), *(_named(_stems(words, n), n) for n in STEMS)))
     sizes = rows.agg(F.sum("label"), F.count("*")).first()
     bad, docs = sizes[0] or 0, sizes[1]
     if not bad or bad == docs:
         return {}, {}
     base = bad / docs
-    p = F.col("bad") / F.col("docs")
-    tail = F.col("docs") * (p * F.log(p / base) + F.when(p < 1, (1 - p) * F.log((1 - p) / (1 - base))).otherwise(0.0))
+    counted = rows.select("label", F.explode(entries).alias("e")).where("length(e.w) > 2").groupBy("e.n", "e.w").agg(F.sum("label").alias("bad"), F.count("*").alias("docs"))
     ratio = F.log(((F.col("bad") + 0.05) / (bad + 0.1)) / ((F.col("docs") - F.col("bad") + 0.05) / (docs - bad + 0.1)))
-    tried = math.log(max(2, docs)) + 5  # about 150 new entries for each document
-    kept = counted.where((F.col("bad") > 2) & (p > base)).select("n", "w", ratio.alias("ratio"), tail.alias("tail")).where((F.col("ratio") > math.log(RATIO)) & (F.col("tail") > tried + CHANCE))
-    found = kept.orderBy(F.desc("tail"), "n", "w").limit(ENTRIES).collect()
-    return {r["w"]: r["ratio"] for r in found if r["n"] == 0}, {r["w"]: r["ratio"] for r in found if r["n"]}
+    suspect = counted.where((F.col("bad") > 2) & (F.col("bad") / F.col("docs") > base)).withColumns({"ratio": ratio, "tail": _tail(F.col("bad"), F.col("docs"), base)})
+    tried = math.log(docs) + 5  # about 150 new entries for each document
+    found = suspect.where((F.col("ratio") > math.log(RATIO)) & (F.col("tail") > tried)).orderBy(F.desc("tail"), "n", "w").limit(CANDIDATES).collect()
+    weights = {(r["n"], r["w"]): r["ratio"] for r in found}
+
+    def contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out: list[tuple[int, str, str, int]] = []
+            for value, label in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                before = ""
+                for w in _TOKEN.findall((value or "").lower()):
+                    for n in (0, *STEMS):
+                        e = w[:n] if n else w
+                        if (n, e) in weights and (not n or len(w) > n):
+                            out.append((n, e, before, label))
+                    before = w
+            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in out], t) for k, t in enumerate((pa.int32(), pa.string(), pa.string(), pa.int32()))], ["n", "w", "before", "label"])
+
+    seen = rows.select("text", "label").mapInArrow(contexts, "n int, w string, before string, label int").groupBy("n", "w", "before").agg(F.min("label").alias("bad"))
+    judged = seen.groupBy("n", "w").agg(F.sum("bad").alias("bad"), F.count("*").alias("all"))
+    kept = judged.where((F.col("bad") > 2) & (F.col("bad") / F.col("all") > max(base, 0.5)) & (_tail(F.col("bad"), F.col("all"), base) > tried + CHANCE))
+    names = [(r["n"], r["w"]) for r in kept.collect()]
+    return {w: weights[n, w] for n, w in names if n == 0}, {w: weights[n, w] for n, w in names if n}
 
 
 def fit(df: DataFrame, labels: DataFrame, learn_from: Column, *, label: str = "toxic", id_column: str = "doc_id") -> Model:
@@ -230,16 +260,29 @@ def fit(df: DataFrame, labels: DataFrame, learn_from: Column, *, label: str = "t
 
 
 def logistic(table: list[tuple[float, int, int]]) -> tuple[float, float]:
-    """Slope and offset of a logistic curve through (value, label, count), by Newton steps; one row of doubt at either end."""
-    rows = [*table, (0.0, 0, 1), (0.0, 1, 0.05), (MOST, 1, 1), (MOST, 0, 0.05)]
+    """Slope and offset of a logistic curve through (value, label, count): the largest likelihood less a small penalty.
+
+    A few rows of doubt keep the curve finite where the labels part; Newton steps are halved until they help.
+    """
+    rows = [*table, (0.0, 0, 1), (0.0, 1, 0.1), (MOST, 1, 1), (MOST, 0, 0.1)]
     x, y, n = (np.array(c, float) for c in zip(*rows, strict=True))
-    w = np.array([0.5, -2.0])
     design = np.stack([x, np.ones_like(x)])
-    for _ in range(50):
-        p = 1 / (1 + np.exp(-np.clip(w @ design, -30, 30)))
-        gradient = design @ (n * (y - p)) - 1e-2 * w
-        step = np.linalg.solve((design * (n * np.maximum(p * (1 - p), 1e-6))) @ design.T + 1e-2 * np.eye(2), gradient)
-        w = w + step * min(1.0, 4 / max(1e-9, np.abs(step).max()))
+
+    def loss(w: np.ndarray) -> float:
+        z = w @ design
+        return float((n * (np.logaddexp(0, z) - y * z)).sum() + 0.05 * (w @ w))
+
+    w = np.array([0.5, -2.0])
+    for _ in range(100):
+        p = 1 / (1 + np.exp(-np.clip(w @ design, -40, 40)))
+        gradient = design @ (n * (p - y)) + 0.1 * w
+        step = np.linalg.solve((design * (n * p * (1 - p))) @ design.T + 0.1 * np.eye(2), gradient)
+        size = 1.0
+        while size > 1e-8 and loss(w - size * step) > loss(w):
+            size /= 2
+        w = w - size * step
+        if np.abs(size * step).max() < 1e-9:
+            break
     return float(max(w[0], 0.05)), float(w[1])
 
 
