@@ -25,12 +25,12 @@ from letterlink.llm.common import with_batch_columns, written
 
 #: Bounds: labelled rows that the lexicon is learned from, and entries that are judged.
 LABELLED, CANDIDATES = 20_000, 20_000
-STEMS = (4, 5, 6)
-#: Entries must be this many times as frequent in toxic documents, and so unlikely by chance (natural log, after the number tried).
-RATIO, CHANCE = 8.0, 5.0
+STEMS = (4, 5, 6, 7, 8)
+#: Entries must make a document toxic with these log odds, and be so unlikely by chance (natural log, after the number tried).
+ODDS, CHANCE = 0.5, 3.0
 #: Tokens that a negation or an address reaches.
 REACH = 3
-FACTORS = {"insult": 1.0, "addressed": 1.25, "denied": 0.5, "reported": 0.6, "threatened": 1.0}
+FACTORS = {"insult": 1.0, "addressed": 1.25, "denied": 0.7, "reported": 0.8, "threatened": 1.0}
 THREAT_WEIGHT, MOST = 4.0, 40.0
 
 #: Fixed word lists, in English, German, French and Spanish.
@@ -198,7 +198,7 @@ def _tail(bad: Column, all_: Column, base: float) -> Column:
 
 
 def learn_lexicon(rows: DataFrame) -> tuple[dict[str, float], dict[str, float]]:
-    """Weights of words and of stems that stand mostly in documents of label 1: their log ratio of document frequencies.
+    """Weights of words and of stems that stand mostly in documents of label 1: log odds of a document that has them.
 
     Candidates are the entries whose document frequencies are least likely by chance. Copies of a document would make all
     of its words look guilty, so a candidate is judged by its contexts, the distinct words before it: too many of them
@@ -213,11 +213,11 @@ def learn_lexicon(rows: DataFrame) -> tuple[dict[str, float], dict[str, float]]:
         return {}, {}
     base = bad / docs
     counted = rows.select("label", F.explode(entries).alias("e")).where("length(e.w) > 2").groupBy("e.n", "e.w").agg(F.sum("label").alias("bad"), F.count("*").alias("docs"))
-    ratio = F.log(((F.col("bad") + 0.05) / (bad + 0.1)) / ((F.col("docs") - F.col("bad") + 0.05) / (docs - bad + 0.1)))
-    suspect = counted.where((F.col("bad") > 2) & (F.col("bad") / F.col("docs") > base)).withColumns({"ratio": ratio, "tail": _tail(F.col("bad"), F.col("docs"), base)})
+    odds = F.log((F.col("bad") + 0.05) / (F.col("docs") - F.col("bad") + 0.05))
+    suspect = counted.where((F.col("bad") > 2) & (F.col("bad") / F.col("docs") > base)).withColumns({"odds": odds, "tail": _tail(F.col("bad"), F.col("docs"), base)})
     tried = math.log(docs) + 5  # about 150 new entries for each document
-    found = suspect.where((F.col("ratio") > math.log(RATIO)) & (F.col("tail") > tried)).orderBy(F.desc("tail"), "n", "w").limit(CANDIDATES).collect()
-    weights = {(r["n"], r["w"]): r["ratio"] for r in found}
+    found = suspect.where((F.col("odds") > ODDS) & (F.col("tail") > tried)).orderBy(F.desc("tail"), "n", "w").limit(CANDIDATES).collect()
+    weights = {(r["n"], r["w"]): r["odds"] for r in found}
 
     def contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
