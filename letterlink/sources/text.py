@@ -21,7 +21,7 @@ def to_sentences(df: DataFrame, keys: list[str], text_column: str = "text", *, q
     """The keys, sent_no (from 1) and sentence; blank sentences and null texts give no row."""
     text = F.col(text_column) if quotes else drop_quotes(F.col(text_column))
     parts = F.split(F.regexp_replace(text, marks, "$1\n"), "\n", -1)
-    kept = F.filter(F.transform(parts, F.trim), lambda s: F.length(s) > 0)
+    kept = F.filter(F.transform(parts, lambda s: F.trim(s)), lambda s: F.length(s) > 0)
     spread = df.select(*keys, F.posexplode(kept).alias("_at", "sentence"))
     return spread.select(*keys, (F.col("_at") + 1).alias("sent_no"), "sentence")
 

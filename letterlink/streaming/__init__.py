@@ -1,0 +1 @@
+"""Training and scoring on streams."""
