@@ -221,13 +221,14 @@ def search(prints: DataFrame, *, id_columns: list[str], every: int = 50, best: i
     rows = written(prints.where(alive & (F.size("fingerprint") > 0)), "prints")
     facts = rows.agg(F.count("*"), F.sum((F.pmod(F.col(id_columns[0]), F.lit(every)) == 0).cast("long"))).first()
     blocks, chunks = max(1, -(-facts[0] // block)), max(1, -(-(facts[1] or 0) // chunk))
-    twin = F.row_number().over(Window.partitionBy(*id_columns, F.xxhash64("fingerprint")).orderBy(id_columns[0]))
+    mark = F.xxhash64("fingerprint")
+    twin = F.concat_ws(":", mark, F.row_number().over(Window.partitionBy(*id_columns, mark).orderBy(id_columns[0])))
     numbered = rows.withColumn("_twin", twin)
     stored = numbered.withColumn("_block", F.pmod(F.xxhash64(*id_columns, "_twin"), F.lit(blocks))).withColumn("_chunk", F.explode(F.sequence(F.lit(0), F.lit(chunks - 1))))
     asked = numbered.where(F.pmod(F.col(id_columns[0]), F.lit(every)) == 0).withColumn("_chunk", F.pmod(F.xxhash64(*id_columns, "_twin", F.lit("q")), F.lit(chunks)).cast("int")).withColumn("_block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
     kinds = {c: prints.schema[c].dataType.simpleString() for c in id_columns}
     names = [*(f"query_{c}" for c in id_columns), "query_twin", *(f"match_{c}" for c in id_columns), "shift", "votes", "overlap", "bit_error"]
-    schema = ", ".join([*(f"query_{c} {k}" for c, k in kinds.items()), "query_twin int", *(f"match_{c} {k}" for c, k in kinds.items()), "shift long", "votes long", "overlap long", "bit_error double"])
+    schema = ", ".join([*(f"query_{c} {k}" for c, k in kinds.items()), "query_twin string", *(f"match_{c} {k}" for c, k in kinds.items()), "shift long", "votes long", "overlap long", "bit_error double"])
 
     def answer(queries: pd.DataFrame, held: pd.DataFrame) -> pd.DataFrame:
         out: list[tuple] = []

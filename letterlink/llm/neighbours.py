@@ -112,14 +112,15 @@ def search(vectors: DataFrame, *, every: int = 20, k: int = 20, id_column: str =
     plans = [(r["width"], max(1, -(-r["n"] // block)), max(1, -(-r["queries"] // chunk)), float(np.sqrt(r["longest"]))) for r in facts]
     plan = vectors.sparkSession.createDataFrame(plans, "width int, blocks long, chunks long, longest double")
     # repeats of an id, in any order, get numbers of their own
-    twin = F.row_number().over(Window.partitionBy("id", "width", F.xxhash64("vector")).orderBy("id"))
+    mark = F.xxhash64("vector")
+    twin = F.concat_ws(":", mark, F.row_number().over(Window.partitionBy("id", "width", mark).orderBy("id")))
     numbered = rows.join(F.broadcast(plan), "width").withColumn("twin", twin)  # a row for each vector length
     spread = F.xxhash64("id", "twin")
     stored = numbered.select("width", "longest", F.pmod(spread, F.col("blocks")).alias("block"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)).alias("chunk"), "id", "twin", "vector")
     asked = numbered.where(F.pmod("id", F.lit(every)) == 0).select("width", "longest", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("block"), F.pmod(F.xxhash64("id", "twin", F.lit("chunk")), F.col("chunks")).alias("chunk"), "id", "twin", "vector")
 
     def answer(queries: pd.DataFrame, block_rows: pd.DataFrame) -> pd.DataFrame:
-        none = pd.DataFrame({"query_id": np.zeros(0, np.int64), "query_twin": np.zeros(0, np.int32), "vec_id": np.zeros(0, np.int64), "score": np.zeros(0)})
+        none = pd.DataFrame({"query_id": np.zeros(0, np.int64), "query_twin": np.zeros(0, object), "vec_id": np.zeros(0, np.int64), "score": np.zeros(0)})
         if not len(queries) or not len(block_rows):
             return none
         x, ids, twins = np.stack(block_rows["vector"].to_numpy()), block_rows["id"].to_numpy(), block_rows["twin"].to_numpy()
@@ -128,7 +129,7 @@ def search(vectors: DataFrame, *, every: int = 20, k: int = 20, id_column: str =
         # entries of all trees; with many trees the same vector comes up in several
         parts = []
         for i, found in enumerate(forest.candidates(q, _entries(least, len(x)))):
-            query, twin = int(queries["id"].iloc[i]), int(queries["twin"].iloc[i])
+            query, twin = int(queries["id"].iloc[i]), queries["twin"].iloc[i]
             found = found[(ids[found] != query) | (twins[found] != twin)]
             if not len(found):
                 continue
@@ -140,12 +141,12 @@ def search(vectors: DataFrame, *, every: int = 20, k: int = 20, id_column: str =
             # the sum of one pair in one order, whatever the block
             scores = np.array([float(np.dot(x[f], q[i])) for f in found])
             best = np.lexsort((ids[found], -scores))[:k]
-            parts.append(pd.DataFrame({"query_id": query, "query_twin": np.int32(twin), "vec_id": ids[found][best], "score": scores[best]}))
+            parts.append(pd.DataFrame({"query_id": query, "query_twin": twin, "vec_id": ids[found][best], "score": scores[best]}))
         return pd.concat(parts) if parts else none
 
     keys = ["width", "block", "chunk"]
     asked = asked.toDF(*asked.columns)  # columns of its own, as both sides come from the same rows
-    found = asked.groupBy(*keys).cogroup(stored.groupBy(*keys)).applyInPandas(answer, "query_id long, query_twin int, vec_id long, score double")
+    found = asked.groupBy(*keys).cogroup(stored.groupBy(*keys)).applyInPandas(answer, "query_id long, query_twin string, vec_id long, score double")
     rank = F.row_number().over(Window.partitionBy("query_id", "query_twin").orderBy(F.desc("score"), "vec_id"))
     return found.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
