@@ -151,7 +151,11 @@ def keep_one(df: DataFrame, *, id_column: str = "doc_id", text_column: str = "te
     The one with the smallest id stays (null ids last); among texts of that id, the one with the smallest hash; of equal
     rows, one. Nothing else is dropped.
     """
-    groups = grouped(df, id_column=id_column, text_column=text_column, **options)
+    return first_of_groups(df, grouped(df, id_column=id_column, text_column=text_column, **options), id_column, text_column)
+
+
+def first_of_groups(df: DataFrame, groups: DataFrame, id_column: str, text_column: str) -> DataFrame:
+    """The rows of `df` that `keep_one` keeps, given (id, text_hash, node) of every row."""
     chosen = groups.groupBy("node").agg(F.min(F.struct(F.col(id_column).isNull().alias("none"), F.col(id_column).alias("id"), F.col("text_hash").alias("hash"))).alias("first"))
     chosen = chosen.select(_row_name(F.col("first.id")).alias("_name"), F.col("first.hash").alias("_hash"))
     named = df.withColumns({"_name": _row_name(F.col(id_column)), "_hash": F.xxhash64(text_column)})
