@@ -53,8 +53,9 @@ def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_reshard(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = resharding.reshard(table(spark, sf_dir, "documents", "doc_id", "text"))
-    return resharding.with_slots(done.rows).select(
+    """Documents moved from 16 shards to 24: the columns are of the files as they lie after the move."""
+    moved = resharding.moved_files(table(spark, sf_dir, "documents", "doc_id", "text"))
+    return resharding.with_slots(moved).select(
         F.col("id").alias("doc_id"), "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "old_shard"
     )
 

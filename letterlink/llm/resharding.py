@@ -13,10 +13,11 @@ import heapq
 from dataclasses import dataclass
 
 import numpy as np
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from letterlink.llm.common import running_totals, written
+from letterlink.llm.common import fresh_path, running_totals, written
 
 NEW_SHARDS, OLD_SHARDS = 24, 16
 #: A unit over 1 / LARGE of a shard is a block of its own.
@@ -114,7 +115,7 @@ def plan_moves(blocks: list[tuple[int, int, int]], old: int, capacities: list[in
 
 @dataclass(frozen=True)
 class Resharding:
-    """`rows`: id, size, text_crc32, old_shard, shard; `moves`: a row for each pair of an old and a new shard."""
+    """`rows`: id, text_hash, size, text_crc32, old_shard, shard; `moves`: a row for each pair of an old and a new shard."""
 
     rows: DataFrame
     flow: list[list[int]]
@@ -155,7 +156,7 @@ def reshard(df: DataFrame, *, id_column: str = "doc_id", text_column: str = "tex
     part = F.pmod(F.xxhash64("id", F.lit("part")), F.col("parts"))
     # small units: buckets by hash; large ones: numbers past the buckets, by the unit's hash and its part
     block = F.when(F.col("parts").isNull(), F.pmod(F.xxhash64("unit", F.lit("bucket")), F.lit(BUCKETS))).otherwise(F.xxhash64("unit", part).bitwiseAND(F.lit((1 << 62) - 1)) + BUCKETS)
-    blocked = written(joined.withColumn("block", block.cast("long")).drop("parts", "unit"), "blocks")
+    blocked = written(joined.withColumn("block", block.cast("long")).drop("parts").withColumnRenamed("unit", "text_hash"), "blocks")
     sizes = [(r["old_shard"], r["block"], r["bytes"]) for r in blocked.groupBy("old_shard", "block").agg(F.sum("size").alias("bytes")).collect()]
     place, flow = plan_moves(sizes, old_shards, equal_capacities(total, new_shards))
     moved = sum(b for i, k, b in sizes if place[i, k] != i)
@@ -165,21 +166,55 @@ def reshard(df: DataFrame, *, id_column: str = "doc_id", text_column: str = "tex
 
 
 def with_slots(rows: DataFrame) -> DataFrame:
-    """Add `slot`: 0, 1, 2, ... in each shard, by block and then id."""
-    return running_totals(rows, "shard", [F.col("block"), F.col("id"), F.col("text_crc32"), F.col("size")], {"slot": F.lit(1)})
+    """Add `slot`: 0, 1, 2, ... in each shard, by block (where rows have one) and then id."""
+    order = [F.col(c) for c in ("block", "id", "text_crc32", "size") if c in rows.columns]
+    return running_totals(rows, "shard", order, {"slot": F.lit(1)})
 
 
 def rewrite(df: DataFrame, done: DataFrame, path: str, *, id_column: str = "doc_id", text_column: str = "text") -> list[int]:
     """Write the shards that lose or gain rows as Parquet under `path` (shard=N folders); the numbers of these shards.
 
-    `done` is the `rows` of a Resharding of `df`. Shards whose rows all stay, and to which none come, are left alone.
+    `done` is the `rows` of a Resharding of `df`. Shards whose rows all stay, and to which none come, are left alone;
+    the folder of a shard that loses all of its rows is removed. `df` may be read from `path`.
     """
     changed = done.where("shard <> old_shard").select(F.explode(F.array("shard", "old_shard")).alias("shard")).distinct()
     touched = sorted(r["shard"] for r in changed.collect())
     if not touched:
         return []
-    target = done.where(F.col("shard").isin(touched)).select(F.col("id").alias("_id"), F.col("text_crc32").alias("_crc"), "shard").distinct()
-    named = df.withColumn("_crc", F.crc32(F.coalesce(F.col(text_column), F.lit("")).cast("binary")))
-    moved = named.join(target, named[id_column].eqNullSafe(F.col("_id")) & (named["_crc"] == target["_crc"])).drop("_id", "_crc")
+    target = done.where(F.col("shard").isin(touched)).select(F.col("id").alias("_id"), F.col("text_hash").alias("_hash"), "shard").distinct()
+    named = df.withColumn("_text_hash", F.xxhash64(text_column))
+    moved = named.join(target, named[id_column].eqNullSafe(F.col("_id")) & (F.col("_text_hash") == F.col("_hash"))).drop("_id", "_hash", "_text_hash")
+    left = {r["shard"] for r in target.select("shard").distinct().collect()}
     moved.write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("shard").parquet(path)
+    for shard in set(touched) - left:
+        _remove(df.sparkSession, f"{path}/shard={shard}")
     return touched
+
+
+def _remove(spark: SparkSession, path: str) -> None:
+    folder = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(folder, True)
+
+
+def moved_files(df: DataFrame, *, id_column: str = "doc_id", text_column: str = "text", old_shards: int = OLD_SHARDS, new_shards: int = NEW_SHARDS) -> DataFrame:
+    """Write `df` in the default old layout to the shared folder, reshard these files, and read all shards back.
+
+    id, size, text_crc32, old_shard and shard: text columns of the bytes read, `shard` of the folder they lie in.
+    """
+    spark, path = df.sparkSession, fresh_path(df.sparkSession, "shards")
+    kinds = df.select(id_column, text_column).schema
+    laid = df.select(id_column, text_column, default_layout(F.xxhash64(text_column), old_shards).alias("shard"))
+    laid.write.partitionBy("shard").parquet(path)
+    before = spark.read.schema(T.StructType([*kinds, T.StructField("shard", T.IntegerType())])).parquet(path).withColumnRenamed("shard", "old_shard")
+    done = reshard(before, id_column=id_column, text_column=text_column, old_shard=F.col("old_shard"), old_shards=old_shards, new_shards=new_shards)
+    rewrite(before, done.rows, path, id_column=id_column, text_column=text_column)
+    # a shard that was left alone has files without the column old_shard
+    after = spark.read.schema(T.StructType([*kinds, T.StructField("old_shard", T.IntegerType()), T.StructField("shard", T.IntegerType())])).parquet(path)
+    text = F.col(text_column)
+    return written(after.select(
+        F.col(id_column).alias("id"),
+        (F.coalesce(F.octet_length(text), F.lit(0)) + 8).cast("long").alias("size"),
+        F.crc32(F.coalesce(text, F.lit("")).cast("binary")).alias("text_crc32"),
+        F.coalesce("old_shard", "shard").alias("old_shard"),
+        "shard",
+    ), "read-back")

@@ -1,8 +1,13 @@
 """The whole job: near copies by shingle sets, bytes that move, every alignment."""
 
 import random
+import zlib
+from collections import Counter
+from pathlib import Path
 
-from letterlink.llm import minhash
+from pyspark.sql import functions as F
+
+from letterlink.llm import minhash, queries, resharding
 
 
 def plain_shingles(text):
@@ -50,3 +55,25 @@ def test_chains_and_crowds_of_near_copies(spark):
     df = spark.createDataFrame(rows, "doc_id long, text string")
     assert sorted(r["doc_id"] for r in minhash.keep_one(df).collect()) == sorted(set(jaccard_groups(rows)))
     assert minhash.keep_one(df.where("false")).count() == 0
+
+
+def test_emptied_shards_go_and_nulls_are_not_empty_texts(spark, tmp_path):
+    path = str(tmp_path / "out")
+    rows = [(i, "t" * 50 + str(i)) for i in range(60)] + [(99, None), (99, "")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("old", (F.col("doc_id") % 4).cast("int"))
+    df.withColumnRenamed("old", "shard").write.partitionBy("shard").parquet(path)
+    done = resharding.reshard(df, old_shard=F.col("old"), old_shards=4, new_shards=2)
+    resharding.rewrite(df.drop("old"), done.rows, path)
+    assert sorted(p.name for p in Path(path).glob("shard=*")) == ["shard=0", "shard=1"]
+    assert Counter((r["doc_id"], r["text"]) for r in spark.read.parquet(path).collect()) == Counter(rows)
+
+
+def test_the_query_reads_what_the_move_has_written(spark, sf_dir, monkeypatch):
+    text = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{sf_dir}/documents.parquet").collect()}
+    paths, plain = [], resharding.rewrite
+    monkeypatch.setattr(resharding, "rewrite", lambda df, done, path, **k: (paths.append(path), plain(df, done, path, **k))[1])
+    got = queries.op8_reshard(spark, sf_dir).collect()
+    assert {r["doc_id"]: (r["size"], r["text_crc32"]) for r in got} == {k: (len(t.encode()) + 8, zlib.crc32(t.encode())) for k, t in text.items()} and len(got) == len(text)
+    stored = {r["doc_id"]: (r["shard"], r["text"]) for r in spark.read.parquet(paths[0]).collect()}
+    assert stored == {r["doc_id"]: (r["shard"], text[r["doc_id"]]) for r in got}
+    assert any(r["shard"] != r["old_shard"] for r in got)
