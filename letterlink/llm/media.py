@@ -29,7 +29,7 @@ FILTERS = 16
 #: Share of differing bits up to which recordings match; equal integers at one offset that make a candidate; shortest overlap.
 ERROR, VOTES, OVERLAP = 0.2, 2, 4
 #: Recordings of a block and queries of a chunk.
-BLOCK, CHUNK, BEST = 4096, 1024, 5
+BLOCK, CHUNK = 4096, 1024
 
 
 @lru_cache(maxsize=1)
@@ -207,42 +207,66 @@ class Block:
         return out
 
 
-def search(prints: DataFrame, *, id_columns: list[str], every: int = 50, best: int = BEST, block: int = BLOCK, chunk: int = CHUNK) -> DataFrame:
-    """For each recording whose first id `every` divides, the best matches among all others: one row for each, ranked.
+def search(prints: DataFrame, *, id_columns: list[str], every: int = 50, best: int | None = None, expand: bool = True, block: int = BLOCK, chunk: int = CHUNK) -> DataFrame:
+    """For each recording whose first id `every` divides, all matches among all others: one row for each, ranked.
 
     Columns: query_<id> and match_<id> for each id column, rank, shift (frames by which the match begins later in the
-    query), votes, overlap, bit_error. Fewest bit errors come first, then the longest overlap, then the smaller ids.
-    Recordings too short for an integer take no part, nor do those with a null id; repeats of an id are recordings apart.
+    query), votes, overlap, bit_error. Fewest bit errors come first, then the longest overlap, then the smaller ids;
+    `best` keeps the first few. Recordings of equal fingerprint are searched once. With `expand` off a match is named by
+    the one with the smallest ids, `copies` counts its group, and further rows, whose query columns are null, tell the
+    members (member_<id>) of every group of two or more; a query's own group is a match if it has other members.
+    Recordings without an integer take no part, nor do those with a null id; repeats of an id are recordings apart.
     All recordings are searched, in blocks of bounded size, by bounded chunks of queries.
     """
     alive = F.lit(True)
     for c in id_columns:
         alive = alive & F.col(c).isNotNull()
-    rows = written(prints.where(alive & (F.size("fingerprint") > 0)), "prints")
-    facts = rows.agg(F.count("*"), F.sum((F.pmod(F.col(id_columns[0]), F.lit(every)) == 0).cast("long"))).first()
+    asking = F.pmod(F.col(id_columns[0]), F.lit(every)) == 0
+    rows = written(prints.where(alive & (F.size("fingerprint") > 0)).select(*id_columns, "fingerprint"), "prints")
+    folded = rows.groupBy("fingerprint").agg(F.min(F.struct(*id_columns)).alias("first"), F.count("*").alias("copies"), F.max(asking).alias("asks"))
+    key = F.concat_ws(":", *(F.col(f"first.{c}").cast("string") for c in id_columns), F.xxhash64("fingerprint"))
+    groups = written(folded.withColumn("_key", key), "groups")
+    twin = F.row_number().over(Window.partitionBy(*id_columns, "_key").orderBy(id_columns[0]))
+    members = written(rows.join(groups.select("fingerprint", "_key", "copies"), "fingerprint").select(*id_columns, "_key", "copies", twin.alias("_twin")), "members")
+
+    facts = groups.agg(F.count("*"), F.sum(F.col("asks").cast("long"))).first()
     blocks, chunks = max(1, -(-facts[0] // block)), max(1, -(-(facts[1] or 0) // chunk))
-    mark = F.xxhash64("fingerprint")
-    twin = F.concat_ws(":", mark, F.row_number().over(Window.partitionBy(*id_columns, mark).orderBy(id_columns[0])))
-    numbered = rows.withColumn("_twin", twin)
-    stored = numbered.withColumn("_block", F.pmod(F.xxhash64(*id_columns, "_twin"), F.lit(blocks))).withColumn("_chunk", F.explode(F.sequence(F.lit(0), F.lit(chunks - 1))))
-    asked = numbered.where(F.pmod(F.col(id_columns[0]), F.lit(every)) == 0).withColumn("_chunk", F.pmod(F.xxhash64(*id_columns, "_twin", F.lit("q")), F.lit(chunks)).cast("int")).withColumn("_block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
-    kinds = {c: prints.schema[c].dataType.simpleString() for c in id_columns}
-    names = [*(f"query_{c}" for c in id_columns), "query_twin", *(f"match_{c}" for c in id_columns), "shift", "votes", "overlap", "bit_error"]
-    schema = ", ".join([*(f"query_{c} {k}" for c, k in kinds.items()), "query_twin string", *(f"match_{c} {k}" for c, k in kinds.items()), "shift long", "votes long", "overlap long", "bit_error double"])
+    needed = groups.select("_key", "fingerprint", "asks")
+    stored = needed.withColumn("_block", F.pmod(F.xxhash64("_key"), F.lit(blocks))).withColumn("_chunk", F.explode(F.sequence(F.lit(0), F.lit(chunks - 1))))
+    asked = needed.where("asks").withColumn("_chunk", F.pmod(F.xxhash64("_key", F.lit("q")), F.lit(chunks)).cast("int")).withColumn("_block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
+    names = ["query_key", "match_key", "shift", "votes", "overlap", "bit_error"]
 
     def answer(queries: pd.DataFrame, held: pd.DataFrame) -> pd.DataFrame:
         out: list[tuple] = []
         if len(queries) and len(held):
-            held = held.sort_values([*id_columns, "_twin"])
+            held = held.sort_values("_key")
             index = Block([np.asarray(f, np.int32).view(np.uint32) for f in held["fingerprint"]])
-            ids = list(held[[*id_columns, "_twin"]].itertuples(index=False, name=None))
-            where = {x: i for i, x in enumerate(ids)}
-            for row, f in zip(queries[[*id_columns, "_twin"]].itertuples(index=False, name=None), queries["fingerprint"], strict=True):
-                found = sorted(index.matches(np.asarray(f, np.int32).view(np.uint32), where.get(row, -1)), key=lambda m: (m[0], -m[4], m[1]))[:best]
-                out += [(*row, *ids[r][:-1], o, v, n, e) for e, r, o, v, n in found]
+            keys = held["_key"].tolist()
+            where = {k: i for i, k in enumerate(keys)}
+            for k, f in zip(queries["_key"], queries["fingerprint"], strict=True):
+                out += [(k, keys[r], o, v, n, e) for e, r, o, v, n in index.matches(np.asarray(f, np.int32).view(np.uint32), where.get(k, -1))]
         return pd.DataFrame(out, columns=names)
 
     asked = asked.toDF(*asked.columns)  # columns of its own, as both sides come from the same rows
-    found = asked.groupBy("_block", "_chunk").cogroup(stored.groupBy("_block", "_chunk")).applyInPandas(answer, schema)
-    rank = F.row_number().over(Window.partitionBy(*(f"query_{c}" for c in id_columns), "query_twin").orderBy("bit_error", F.desc("overlap"), *(f"match_{c}" for c in id_columns)))
-    return found.withColumn("rank", rank).where(F.col("rank") <= best).drop("query_twin")
+    found = asked.groupBy("_block", "_chunk").cogroup(stored.groupBy("_block", "_chunk")).applyInPandas(answer, "query_key string, match_key string, shift long, votes long, overlap long, bit_error double")
+    size = F.size("fingerprint").cast("long")
+    own = groups.where("asks and copies > 1").select(F.col("_key").alias("query_key"), F.col("_key").alias("match_key"), F.lit(0).cast("long").alias("shift"), size.alias("votes"), size.alias("overlap"), F.lit(0.0).alias("bit_error"))
+    links = written(found.unionByName(own), "links")
+    query = members.where(asking).select(F.col("_key").alias("query_key"), *(F.col(c).alias(f"query_{c}") for c in id_columns), F.col("_twin").alias("query_twin"))
+    match = [F.col("_key").alias("match_key"), "copies"]
+    if expand:
+        match = members.select(*match, *(F.col(c).alias(f"match_{c}") for c in id_columns), F.col("_twin").alias("match_twin"))
+        same = (F.col("query_key") == F.col("match_key")) & (F.col("query_twin") == F.col("match_twin"))
+        for c in id_columns:
+            same = same & (F.col(f"query_{c}") == F.col(f"match_{c}"))
+        out = links.join(query, "query_key").join(match, "match_key").where(~same).drop("match_twin", "copies")
+    else:
+        match = groups.select(*match, *(F.col(f"first.{c}").alias(f"match_{c}") for c in id_columns))
+        out = links.join(query, "query_key").join(match, "match_key")
+    order = Window.partitionBy("query_key", *(f"query_{c}" for c in id_columns), "query_twin").orderBy("bit_error", F.desc("overlap"), *(f"match_{c}" for c in id_columns))
+    out = out.withColumn("rank", F.row_number().over(order))
+    out = (out if best is None else out.where(F.col("rank") <= best)).drop("query_key", "match_key", "query_twin")
+    if expand:
+        return out
+    told = members.where("copies > 1").select(F.col("_key").alias("match_key"), *(F.col(c).alias(f"member_{c}") for c in id_columns)).join(match, "match_key").drop("match_key")
+    return out.unionByName(told, allowMissingColumns=True)

@@ -33,7 +33,7 @@ def op4_align_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The turns of all conversations, each rendered as a melody; every 50th conversation is looked for among all turns."""
     turns = table(spark, sf_dir, "conversations", "conv_id", "turn", "text")
     prints = media.fingerprints(turns, id_columns=["conv_id", "turn"], media_column="text", samples=media.sonify)
-    return media.search(prints, id_columns=["conv_id", "turn"])
+    return media.search(prints, id_columns=["conv_id", "turn"], expand=False)
 
 
 def op5_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -7,7 +7,7 @@ from pathlib import Path
 
 from pyspark.sql import functions as F
 
-from letterlink.llm import minhash, queries, resharding
+from letterlink.llm import media, minhash, queries, resharding
 
 
 def plain_shingles(text):
@@ -77,3 +77,22 @@ def test_the_query_reads_what_the_move_has_written(spark, sf_dir, monkeypatch):
     stored = {r["doc_id"]: (r["shard"], r["text"]) for r in spark.read.parquet(paths[0]).collect()}
     assert stored == {r["doc_id"]: (r["shard"], text[r["doc_id"]]) for r in got}
     assert any(r["shard"] != r["old_shard"] for r in got)
+
+
+def test_no_alignment_is_cut(spark):
+    song = " ".join(f"w{i * 7919 % 523}" for i in range(60))
+    rows = [(k, 0, song) for k in (50, 100, *range(1, 12))] + [(200 + k, 0, f"intro{k} " + song) for k in range(1, 9)]
+    prints = media.fingerprints(spark.createDataFrame(rows, "conv_id long, turn long, text string"), id_columns=["conv_id", "turn"], media_column="text", samples=media.sonify)
+    others = {k for k, _, _ in rows}
+    got = media.search(prints, id_columns=["conv_id", "turn"], block=3).collect()
+    for q in (50, 100):
+        assert sorted(r["match_conv_id"] for r in got if r["query_conv_id"] == q) == sorted(others - {q})
+    got = media.search(prints, id_columns=["conv_id", "turn"], expand=False).collect()
+    members = {}
+    for r in got:
+        if r["query_conv_id"] is None:
+            members.setdefault(r["match_conv_id"], set()).add(r["member_conv_id"])
+    for q in (50, 100):
+        firsts = [r["match_conv_id"] for r in got if r["query_conv_id"] == q]
+        assert set().union(*(members.get(f, {f}) for f in firsts)) == others and len(firsts) < len(others)
+    assert max(r["rank"] for r in media.search(prints, id_columns=["conv_id", "turn"], best=2).collect()) == 2
