@@ -129,10 +129,11 @@ def quantisers() -> np.ndarray:
 
 
 def fingerprint(samples: np.ndarray) -> np.ndarray:
-    """Packed integers of a recording, one for each frame from which SPAN frames follow; none if it is shorter."""
-    image = chroma(samples)
-    if len(image) < SPAN:
+    """Packed integers of a recording, one for each frame from which SPAN frames follow; silence fills up a shorter one."""
+    if not len(samples):
         return np.zeros(0, np.uint32)
+    image = chroma(np.pad(samples, (0, max(0, FRAME - len(samples)))))
+    image = np.pad(image, ((0, max(0, SPAN - len(image))), (0, 0)))
     values, packed = responses(image), np.zeros(len(image) - SPAN + 1, np.uint32)
     gray = np.array([0, 1, 3, 2], np.uint32)  # neighbouring steps differ by one bit
     for k, edges in enumerate(quantisers()):
@@ -162,7 +163,7 @@ def align(a: np.ndarray, b: np.ndarray) -> tuple[int, int, int, float] | None:
 
 
 def fingerprints(df: DataFrame, *, id_columns: list[str], media_column: str, samples: Callable[[object], np.ndarray] = samples_of_bytes) -> DataFrame:
-    """The id columns and `fingerprint`, an array of packed integers; nulls and short recordings give an empty one."""
+    """The id columns and `fingerprint`, an array of packed integers; nulls and recordings without samples give an empty one."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -179,7 +180,7 @@ class Block:
 
     def __init__(self, recordings: list[np.ndarray]):
         self.recordings = recordings
-        sizes = [len(r) for r in recordings]
+        self.sizes = np.array(sizes := [len(r) for r in recordings], np.int64)
         values = np.concatenate([np.zeros(0, np.uint32), *recordings])
         order = np.argsort(values, kind="stable")
         self.values = values[order]
@@ -187,7 +188,10 @@ class Block:
         self.place = (np.arange(len(values)) - np.repeat(np.cumsum(sizes) - sizes, sizes))[order]
 
     def matches(self, query: np.ndarray, own: int = -1) -> list[tuple[float, int, int, int, int]]:
-        """(bit error, recording, offset, votes, overlap) of the recordings that match, but for number `own`."""
+        """(bit error, recording, offset, votes, overlap) of the recordings that match, but for number `own`.
+
+        A recording's offsets are tried from the most votes on, the smallest of equals first, until one passes.
+        """
         low, high = np.searchsorted(self.values, query), np.searchsorted(self.values, query, "right")
         n = high - low
         at = np.repeat(low, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
@@ -196,14 +200,18 @@ class Block:
         span = 1 << 32
         key, votes = np.unique(self.owner[at] * span + (np.repeat(np.arange(len(query)), n) - self.place[at] + (span >> 1)), return_counts=True)
         owner, offset = key // span, key % span - (span >> 1)
+        sizes = np.minimum(self.sizes, len(query))
+        tried = (owner != own) & (votes >= np.minimum(VOTES, sizes[owner]))
+        owner, offset, votes = owner[tried], offset[tried], votes[tried]
         order = np.lexsort((offset, -votes, owner))
-        first = order[np.r_[True, owner[order][1:] != owner[order][:-1]]]
-        out = []
-        for r, o, v in zip(owner[first].tolist(), offset[first].tolist(), votes[first].tolist(), strict=True):
-            if r != own and v >= min(VOTES, len(query), len(self.recordings[r])):
-                error, overlap = bit_error(query, self.recordings[r], o)
-                if error <= ERROR and overlap >= min(OVERLAP, len(query), len(self.recordings[r])):
-                    out.append((error, r, o, v, overlap))
+        out, done = [], -1
+        for r, o, v in zip(owner[order].tolist(), offset[order].tolist(), votes[order].tolist(), strict=True):
+            if r == done:
+                continue
+            error, overlap = bit_error(query, self.recordings[r], o)
+            if error <= ERROR and overlap >= min(OVERLAP, sizes[r]):
+                out.append((error, r, o, v, overlap))
+                done = r
         return out
 
 

@@ -5,6 +5,7 @@ import zlib
 from collections import Counter
 from pathlib import Path
 
+import numpy as np
 from pyspark.sql import functions as F
 
 from letterlink.llm import media, minhash, queries, resharding
@@ -96,3 +97,17 @@ def test_no_alignment_is_cut(spark):
         firsts = [r["match_conv_id"] for r in got if r["query_conv_id"] == q]
         assert set().union(*(members.get(f, {f}) for f in firsts)) == others and len(firsts) < len(others)
     assert max(r["rank"] for r in media.search(prints, id_columns=["conv_id", "turn"], best=2).collect()) == 2
+
+
+def test_short_turns_have_integers_and_later_offsets_are_tried():
+    for text in ("yes", "two words", "a turn of under seventeen words"):
+        assert len(media.fingerprint(media.sonify(text))) == 1
+        assert media.Block([media.fingerprint(media.sonify(text))]).matches(media.fingerprint(media.sonify(text)))
+    rng = np.random.default_rng(3)
+    query = rng.integers(0, 1 << 32, 12, np.uint64).astype(np.uint32)
+    held = rng.integers(0, 1 << 32, 120, np.uint64).astype(np.uint32)
+    held[:12] = query
+    held[6:12] ^= np.uint32(1)  # six equal integers, and one bit in the others
+    held[100:112] = np.r_[query[:7], ~query[7:]]  # seven equal integers, and all bits in the others
+    found = media.Block([held]).matches(query)
+    assert [(m[1], m[2], m[3]) for m in found] == [(0, 0, 6)]
