@@ -10,11 +10,13 @@ from __future__ import annotations
 import hashlib
 import json
 import re
-from collections.abc import Iterable, Iterator
+from collections.abc import Collection, Iterable, Iterator
 from functools import lru_cache
+from itertools import chain, filterfalse
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame
 
@@ -22,13 +24,17 @@ from letterlink.llm.common import bounded_chunks
 
 #: Fixed value: the pattern by which byte-level BPE cuts a text into pieces that merges don't cross.
 PIECES = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
-#: Characters encoded at a time, and words remembered by a Python worker; both only bound memory.
-CHUNK, REMEMBERED = 1 << 20, 400_000
+#: Characters encoded at a time, units that a generation of a Python worker remembers, letters of the longest that it keeps,
+#: and letters merged at a time; they only bound memory (to some 200 MB for units of usual length).
+CHUNK, REMEMBERED, LONG, MERGED = 1 << 21, 400_000, 48, 1 << 19
 _NO_RANK = np.iinfo(np.int64).max
 _SHIFT = 20
-_ODD_SPACES = re.compile(r"\s \s|\s \Z")
+#: A letter that texts hardly hold marks cuts: between a letter and a mark that is no apostrophe, around a lone line feed.
+_CUT, _MARK, _FEED = "\x01", r"(\pL)([^\pL\pN\s\x01'])", r"([\pL\pN\pP\pS])\n([\pL\pN\pP\pS])"
+#: Fixed value: white space as Unicode has it, with the four separators that Python adds.
+_BLANK = r"[\t-\r\x1c-\x20\x{85}\x{a0}\x{1680}\x{2000}-\x{200a}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}]"
 _SAFE_CUT = re.compile(r"(?<=\S)(?= )")
-_PLAIN_CUT = re.compile(r"(?<=\S) (?=\S)")
+_PLAIN_CUT = re.compile(r"(?<=\S)[ \n\t](?=\S)")
 
 
 def default_tokenizer() -> str:
@@ -45,7 +51,7 @@ def byte_letters() -> dict[str, int]:
 
 
 def segments(text: str, limit: int = CHUNK) -> Iterator[str]:
-    """Cut a long text at single spaces between words, where no piece of the pattern crosses."""
+    """Cut a long text before single blanks, tabs or line feeds between words, where no piece of the pattern crosses."""
     first = 0
     while len(text) - first > limit:
         cut = _PLAIN_CUT.search(text, first + limit)
@@ -56,78 +62,100 @@ def segments(text: str, limit: int = CHUNK) -> Iterator[str]:
     yield text[first:]
 
 
-def units(text: str) -> list[str]:
-    """Cut before spaces such that the units, encoded one by one, give what the whole text gives.
-
-    A space joins the word after it, and no piece of the pattern goes from a word into the space after it. So each space
-    after a word begins a unit, and so does a space between white space and a word.
-    """
-    if _ODD_SPACES.search(text):
-        return _SAFE_CUT.split(text)
-    first, *rest = text.split(" ")
-    return [first, *(f" {x}" for x in rest)]
-
-
 class Remembered:
     """A dictionary of bounded size: what has not been asked for in the last generation or two is forgotten."""
 
     def __init__(self, limit: int = REMEMBERED):
-        self.limit, self.young, self.old = limit, {}, {}
+        self.limit, self.young, self.old, self.long = limit, {}, {}, []
 
-    def missing(self, wanted: Iterable[str]) -> list[str]:
-        """Those that are not known; the others are in `young` afterwards."""
+    def age(self) -> None:
+        """Begin a new generation if this one is full; what is in `young` stays there until the next call."""
         if len(self.young) > self.limit:
             self.old, self.young = self.young, {}
-        out, young, old = [], self.young, self.old
-        for x in wanted:
-            if x not in young:
-                if x in old:
-                    young[x] = old[x]
-                else:
-                    out.append(x)
+
+    def missing(self, wanted: Collection[str]) -> set[str]:
+        """Those that are not known; the others are in `young` afterwards."""
+        out = set(filterfalse(self.young.__contains__, wanted))
+        if out and (known := out & self.old.keys()):
+            self.young.update([(x, self.old[x]) for x in known])
+            out -= known
+        self.long += [x for x in out if len(x) > LONG]
         return out
 
+    def forget_long(self) -> None:
+        for x in self.long:
+            self.young.pop(x, None)
+        self.long.clear()
+
 
 class UnitCoder:
-    """Encodes texts unit by unit and remembers a bounded number of units and pieces; `encode_pieces` encodes new pieces.
+    """Encodes texts unit by unit and remembers a bounded number of units; `encode_pieces` encodes what new ones are made of.
 
-    The strings of special tokens that stand in a text get their own ids, as the tokenizers library does by default.
+    A text is cut where a piece of the pattern ends whatever follows, so that the units, encoded one by one, give what the
+    whole text gives: before a space after a word, between a letter and a mark, around a line feed that stands alone. A space
+    beside other white space and special tokens take a slower way; the strings of the latter get their own ids, as the
+    tokenizers library does by default.
     """
 
     def __init__(self, special: dict[str, int]):
         self.special = special
         self.special_cut = re.compile("|".join(f"({re.escape(x)})" for x in sorted(special, key=len, reverse=True))) if special else None
         self.piece = regex.compile(PIECES)
-        self.units, self.pieces = Remembered(), Remembered()
+        self.known = Remembered()
+        self.odd = "|".join([f"{_BLANK} {_BLANK}", f"{_BLANK} $", _CUT, *(f"(?:{re.escape(x)})" for x in special)])
 
     def encode_pieces(self, pieces: list[str]) -> list[bytes]:
-        """Ids of each piece, as little-endian unsigned 32-bit integers."""
+        """Ids of each piece of the pattern, as little-endian unsigned 32-bit integers."""
         raise NotImplementedError
 
-    def learn(self, new: list[str]) -> None:
-        cut = [self.piece.findall(u) for u in new]
-        unknown = self.pieces.missing(dict.fromkeys(p for ps in cut for p in ps))
-        known = self.pieces.young
-        known.update(zip(unknown, self.encode_pieces(unknown), strict=True))
-        self.units.young.update((u, known[ps[0]] if len(ps) == 1 else b"".join([known[p] for p in ps])) for u, ps in zip(new, cut, strict=True))
+    def learn(self, new: set[str]) -> None:
+        """Remember the units that are not known; letters alone, after a space or not, are one piece."""
+        known, plain, cut = self.known.young, [], {}
+        for u in new:
+            if (u[1:] if u[0] == " " and len(u) > 1 else u).isalpha():
+                plain.append(u)
+            else:
+                cut[u] = self.piece.findall(u)
+        known.update(zip(plain, self.encode_pieces(plain), strict=True))
+        fresh = [p for p in set(chain.from_iterable(cut.values())) if p not in known]
+        pieces = dict(zip(fresh, self.encode_pieces(fresh), strict=True))
+        known.update([(u, b"".join([known[p] if p in known else pieces[p] for p in ps])) for u, ps in cut.items()])
 
     def encode_packed(self, texts: list[str]) -> list[bytes]:
-        """Ids of each text as little-endian unsigned 32-bit integers."""
-        parts: list[list[list[str] | bytes]] = []
-        wanted: set[str] = set()
-        for text in texts:
-            own: list[list[str] | bytes] = []
-            for part in self.special_cut.split(text) if self.special_cut and any(s in text for s in self.special) else (text,):
-                if part in self.special:
-                    own.append(np.array([self.special[part]], "<u4").tobytes())
-                elif part:
-                    own.append(us := units(part))
-                    wanted.update(us)
-            parts.append(own)
-        if new := self.units.missing(wanted):
+        """Ids of each text as little-endian unsigned 32-bit integers; each distinct unit of the texts is looked up once."""
+        column = pa.array(texts, pa.string())
+        odd = pc.match_substring_regex(column, self.odd).to_numpy(zero_copy_only=False)
+        plain, apart = column.filter(pa.array(~odd)), {k: self._parts(texts[k]) for k in np.flatnonzero(odd).tolist()}
+        plain = pc.replace_substring(plain, " ", f"{_CUT} ")
+        plain = pc.replace_substring_regex(plain, _MARK, f"\\1{_CUT}\\2")
+        plain = pc.replace_substring_regex(plain, _FEED, f"\\1{_CUT}\n{_CUT}\\2")
+        lists = pc.split_pattern(plain, _CUT)
+        coded = lists.flatten().dictionary_encode()
+        distinct = coded.dictionary.to_pylist()
+
+        self.known.age()
+        wanted = {x for own in apart.values() for part in own if not isinstance(part, bytes) for x in part}
+        if new := self.known.missing(wanted.union(distinct) - {""}):
             self.learn(new)
-        get = self.units.young.__getitem__
-        return [b"".join(x if isinstance(x, bytes) else b"".join(map(get, x)) for x in own) for own in parts]
+        known = self.known.young
+        known[""] = b""
+        units = pa.array(list(map(known.__getitem__, distinct)), pa.binary()).take(coded.indices)
+        out: list[bytes] = [b""] * len(texts)
+        if len(units):
+            ends = np.frombuffer(units.buffers()[1], np.int32, len(units) + 1, units.offset * 4)[lists.offsets.to_numpy()].tolist()
+            packed = units.buffers()[2]
+            for k, a, b in zip(np.flatnonzero(~odd).tolist(), ends, ends[1:], strict=False):
+                if b > a:
+                    out[k] = packed[a:b].to_pybytes()
+        for k, own in apart.items():
+            out[k] = b"".join([x if isinstance(x, bytes) else b"".join(map(known.__getitem__, x)) for x in own])
+        self.known.forget_long()
+        return out
+
+    def _parts(self, text: str) -> list[list[str] | bytes]:
+        """Units of a text with other white space or special tokens, and the packed ids of the latter."""
+        parts = self.special_cut.split(text) if self.special_cut else [text]
+        return [np.array([self.special[p]], "<u4").tobytes() if p in self.special else _SAFE_CUT.split(p) for p in parts if p]
 
     def encode(self, text: str | None) -> np.ndarray:
         return np.frombuffer(b"".join(self.encode_packed([s])[0] for s in segments(text or "")), "<u4")
@@ -200,7 +228,8 @@ class ByteBPE(UnitCoder):
         return out
 
     def encode_pieces(self, pieces: list[str]) -> list[bytes]:
-        return [x.astype("<u4").tobytes() for x in self.merge_words([p.encode() for p in pieces])]
+        """Ids of each piece; those of about MERGED letters are merged at a time."""
+        return [x.astype("<u4").tobytes() for a, b in bounded_chunks(pieces, MERGED) for x in self.merge_words([p.encode() for p in pieces[a:b]])]
 
     def decode_bytes(self, ids: np.ndarray) -> bytes:
         return b"".join(map(self.bytes.get, ids.tolist(), _endless_empty()))

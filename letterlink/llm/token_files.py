@@ -36,20 +36,23 @@ LEVEL = 1
 
 
 class LibraryCoder(UnitCoder):
-    """Encodes with the byte-level BPE model of the tokenizers library, each distinct piece of a text once."""
+    """Encodes with the byte-level BPE model of the tokenizers library, the distinct pieces of new units one by one.
+
+    Pieces are cut here: the library's own way through a text costs several times as much (see the README).
+    """
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         library = Tokenizer.from_file(path)
         self.model = library.model
-        letter = {byte: x for x, byte in byte_letters().items()}
-        self.letters = [letter[b] for b in range(256)]
+        self.letters = {byte: x for x, byte in byte_letters().items()}
         super().__init__({t.content: i for i, t in library.get_added_tokens_decoder().items()})
 
     def encode_pieces(self, pieces: list[str]) -> list[bytes]:
-        letters, tokenize = self.letters.__getitem__, self.model.tokenize
-        return [struct.pack(f"<{len(ts)}I", *[t.id for t in ts]) for ts in (tokenize("".join(map(letters, p.encode()))) for p in pieces)]
+        letters, tokenize = self.letters, self.model.tokenize
+        found = (tokenize(p.encode().decode("latin-1").translate(letters)) for p in pieces)
+        return [struct.pack(f"<{len(ts)}I", *[t.id for t in ts]) for ts in found]
 
 
 @lru_cache(maxsize=4)

@@ -52,11 +52,11 @@ def test_long_texts_are_cut_where_no_piece_crosses(library, monkeypatch):
 
 def test_memory_of_units_is_bounded(library):
     coder = bpe.ByteBPE(bpe.default_tokenizer())
-    coder.units.limit = coder.pieces.limit = 5
+    coder.known.limit = 5
     for k in range(30):
         text = f"word{k} other{k % 3} again"
         assert coder.encode(text).tolist() == library.encode(text, add_special_tokens=False).ids
-    assert len(coder.units.young) <= 9
+    assert len(coder.known.young) <= 12
 
 
 def rows_of(spark):
