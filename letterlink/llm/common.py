@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -13,6 +14,7 @@ from pyspark.sql import types as T
 
 #: A word, as all operators that count words see it: a run of anything but ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
+_MADE: list[str] = []
 
 
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
@@ -21,16 +23,20 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a temporary one where that is unset (local tests)."""
+    """The folder that driver and executors share: spark.checkpoint.dir. Only a local session without one gets a temporary folder."""
     given = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if given is None:
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors reach")
         given = "file://" + tempfile.mkdtemp(prefix="letterlink-")
         spark.sparkContext.setCheckpointDir(given)
     return given
 
 
 def fresh_path(spark: SparkSession, kind: str) -> str:
-    return f"{shared_dir(spark).rstrip('/')}/letterlink-{kind}-{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark).rstrip('/')}/letterlink-{kind}-{uuid.uuid4().hex}"
+    _MADE.append(path)
+    return path
 
 
 def written(df: DataFrame, kind: str = "table") -> DataFrame:
@@ -44,6 +50,45 @@ def written(df: DataFrame, kind: str = "table") -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def intermediates() -> list[str]:
+    """Folders made by `fresh_path` that still stand, the oldest first."""
+    return list(_MADE)
+
+
+def discard(spark: SparkSession, paths: list[str]) -> None:
+    """Delete folders that nothing reads any more."""
+    for path in paths:
+        remove(spark, path)
+        if path in _MADE:
+            _MADE.remove(path)
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    folder = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(folder, True)
+
+
+def fresh_names(taken: Iterable[str], *wanted: str) -> list[str]:
+    """Names for new columns that none of those taken has, whatever their case."""
+    used, out = {t.lower() for t in taken}, []
+    for name in wanted:
+        while name.lower() in used:
+            name += "_"
+        used.add(name.lower())
+        out.append(name)
+    return out
+
+
+def id_name(column: Column) -> Column:
+    """An id as text that no other id has; the empty text for null."""
+    return F.coalesce(F.concat(F.lit("="), column.cast("string")), F.lit(""))
+
+
+def one_row(df: DataFrame) -> Column:
+    """An aggregate that keeps one row of a group as a struct: the least, or any where a column has no order."""
+    return (F.first if any("map<" in kind or "variant" in kind for _, kind in df.dtypes) else F.min)(F.struct(*df.columns))
+
+
 def id_checksum(column: str = "doc_id") -> Column:
     """crc32 of the id as decimal text; of the empty text where the id is null."""
     return F.crc32(F.coalesce(F.col(column).cast("string"), F.lit("")).cast("binary"))
@@ -56,19 +101,24 @@ def id_fold(parts: int, column: str = "doc_id") -> Column:
 def running_totals(df: DataFrame, group: str, order: list[Column], values: dict[str, Column], *, rows_per_bucket: int = 20_000) -> DataFrame:
     """Add, for each name of `values`, the sum of that value over the rows before this one in its group.
 
-    The order is total and fixed by the rows alone: buckets by a hash of the order columns, then those columns.
-    Groups of any size are spread over buckets of about `rows_per_bucket` rows, so that no task holds a whole group;
-    only one row for each bucket takes part in the window over a group.
+    The order is fixed by the rows alone: buckets by a hash of the order columns, then those columns. Rows that are equal in
+    all columns are one row with a count until the sums stand. Groups of any size are spread over buckets of about
+    `rows_per_bucket` rows, so that no task holds a whole group, nor many copies of a row; only one row for each bucket takes
+    part in the window over a group.
     """
+    copies, number = fresh_names(df.columns, "_copies", "_number")
+    once = df.groupBy(*df.columns).agg(F.count("*").alias(copies))
     buckets = max(1, -(-df.count() // rows_per_bucket))
-    spread = df.withColumns({"_bucket": F.pmod(F.xxhash64(*order), F.lit(buckets))} | {f"_v_{k}": v.cast("long") for k, v in values.items()})
-    sums = spread.groupBy(group, "_bucket").agg(*(F.sum(f"_v_{k}").alias(f"_s_{k}") for k in values))
+    spread = once.withColumns({"_bucket": F.pmod(F.xxhash64(*order), F.lit(buckets))} | {f"_v_{k}": v.cast("long") for k, v in values.items()})
+    sums = spread.groupBy(group, "_bucket").agg(*(F.sum(F.col(f"_v_{k}") * F.col(copies)).alias(f"_s_{k}") for k in values))
     earlier = Window.partitionBy(group).orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)
     base = sums.select(F.col(group).alias("_g"), F.col("_bucket").alias("_b"), *(F.coalesce(F.sum(f"_s_{k}").over(earlier), F.lit(0)).alias(f"_base_{k}") for k in values))
     within = Window.partitionBy(group, "_bucket").orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
     joined = spread.join(base, F.col(group).eqNullSafe(F.col("_g")) & (F.col("_bucket") == F.col("_b")), "left")
-    out = joined.withColumns({k: F.coalesce(F.sum(f"_v_{k}").over(within), F.lit(0)) + F.col(f"_base_{k}") for k in values})
-    return out.drop("_bucket", "_g", "_b", *(f"_v_{k}" for k in values), *(f"_base_{k}" for k in values))
+    out = joined.withColumns({k: F.coalesce(F.sum(F.col(f"_v_{k}") * F.col(copies)).over(within), F.lit(0)) + F.col(f"_base_{k}") for k in values})
+    out = out.withColumn(number, F.explode(F.sequence(F.lit(0).cast("long"), F.col(copies) - 1)))
+    out = out.withColumns({k: F.col(k) + F.col(number) * F.col(f"_v_{k}") for k in values})
+    return out.drop("_bucket", "_g", "_b", copies, number, *(f"_v_{k}" for k in values), *(f"_base_{k}" for k in values))
 
 
 def bounded_chunks(texts: list[str | None], limit: int) -> Iterator[tuple[int, int]]:

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from letterlink.llm.common import WORD, running_totals, written
+from letterlink.llm.common import WORD, fresh_names, id_name, one_row, running_totals, written
 
 #: Words of a block, slots of an output shard, passes over a source at most, groups of shards that the driver draws for.
 BLOCK, SLOTS, PASSES, GROUPS = 64, 8192, 3, 1024
@@ -95,13 +95,15 @@ class Mix:
         return spread.select("number", "place", "id", "hash", "size", "block", (begin - F.col("first_word")).alias("from_word"), (F.least(end, (F.col("block") + 1) * b) - begin).alias("words"))
 
     def placed(self) -> DataFrame:
-        """(shard, slot, taken_pass, number, place, id, size, block, from_word, words): what stands in each slot of the mix."""
+        """(number, block, shard, slot, taken_pass, place, id, hash, size, from_word, words): what stands in each slot of the mix.
+
+        A slot has a row for each document that reaches into its block; documents without words stand nowhere.
+        """
         return self.slots.join(self.fragments(), ["number", "block"])
 
     def taken(self) -> DataFrame:
         """(id, size, source, number, taken): the words that the mix takes of each document, repeats counted."""
-        times = self.slots.groupBy("number", "block").agg(F.count("*").alias("times"))
-        used = self.fragments().join(times, ["number", "block"]).groupBy("number", "place").agg(F.sum(F.col("words") * F.col("times")).alias("taken"))
+        used = self.placed().groupBy("number", "place").agg(F.sum("words").alias("taken"))
         joined = self.documents.join(used, ["number", "place"], "left")
         return joined.select("id", "size", "source", "number", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"))
 
@@ -166,7 +168,7 @@ def _slots(spark, quota: np.ndarray, blocks: list[int], per_shard: int, seed: in
                     mine, place, shard = mine - counts, place + counts, shard + 1
 
     groups = spark.createDataFrame(rows, "group_no long, first_shard long, counts array<long>, earlier array<long>")
-    return groups.repartition(max(1, min(len(rows), 256)), "group_no").mapInArrow(run, "shard long, slot int, number int, taken_pass int, block long")
+    return groups.repartition(max(1, len(rows)), "group_no").mapInArrow(run, "shard long, slot int, number int, taken_pass int, block long")
 
 
 def cut_words(text: str, spans: list[tuple[int, int]]) -> str:
@@ -188,25 +190,27 @@ def _cut(texts: pd.Series, spans: pd.Series) -> pd.Series:
     return pd.Series([None if t is None or s is None else cut_words(t, [(int(x["from_word"]), int(x["words"])) for x in s]) for t, s in zip(texts, spans, strict=True)], dtype=object)
 
 
-def mixed_documents(df: DataFrame, *, id_column: str = "doc_id", text_column: str = "text", length_column: str = "n_chars", **options) -> DataFrame:
+def mixed_documents(df: DataFrame, *, id_column: str = "doc_id", text_column: str = "text", source_column: str = "source", length_column: str = "n_chars", **options) -> DataFrame:
     """The mix as documents: a row, with all columns of `df`, for each pass in which the mix takes words of a document.
 
     A pass that takes all words of a document keeps its text; one that takes some of its blocks keeps the words of those,
     as they stand in the text, pieces that don't touch being joined by a line feed; the length column follows. Documents
-    of which the mix takes no word have no row. Rows of equal id and text count as one document that comes several times.
+    of which the mix takes no word have no row. Rows of equal id, text and source count as one document that comes several
+    times, with the least of their other columns; a null source is a source like others.
     """
-    made = plan(df, id_column=id_column, text_column=text_column, **options)
-    spans = made.slots.join(made.fragments(), ["number", "block"])
+    made = plan(df, id_column=id_column, text_column=text_column, source_column=source_column, **options)
+    spans = made.placed()
     per_pass = spans.groupBy("number", "place", "id", "hash", "size", "taken_pass").agg(F.sort_array(F.collect_list(F.struct("from_word", "words"))).alias("all_spans"), F.sum("words").alias("n"))
-    pieces = per_pass.select(_name(F.col("id")).alias("_name"), F.col("hash").alias("_hash"), F.when(F.col("n") != F.col("size"), F.col("all_spans")).alias("_spans"))
-    once = df.withColumns({"_name": _name(F.col(id_column)), "_hash": F.xxhash64(text_column)}).dropDuplicates(["_name", "_hash"])
-    joined = once.join(pieces, ["_name", "_hash"])
+    name, mark, of, cut = fresh_names(df.columns, "_name", "_hash", "_source", "_spans")
+    numbered = per_pass.join(made.sources.select("number", "source"), "number")
+    pieces = numbered.select(id_name(F.col("id")).alias(name), F.col("hash").alias(mark), id_name(F.col("source")).alias(of), F.when(F.col("n") != F.col("size"), F.col("all_spans")).alias(cut))
+    keys = [name, mark, of]
+    named = df.withColumns({name: id_name(F.col(id_column)), mark: F.xxhash64(text_column), of: id_name(F.col(source_column))})
+    least = named.groupBy(*keys).agg(one_row(df).alias("_row"))
+    once = least.select(*keys, *(F.col("_row").getField(c).alias(c) for c in df.columns))
+    joined = once.join(pieces, keys)
     text = F.col(text_column)
-    out = joined.withColumn(text_column, F.when(F.col("_spans").isNull(), text).otherwise(F.pandas_udf(_cut, "string")(F.when(F.col("_spans").isNotNull(), text), F.col("_spans"))))
+    out = joined.withColumn(text_column, F.when(F.col(cut).isNull(), text).otherwise(F.pandas_udf(_cut, "string")(F.when(F.col(cut).isNotNull(), text), F.col(cut))))
     if length_column in df.columns:
         out = out.withColumn(length_column, F.length(text_column).cast(df.schema[length_column].dataType))
     return out.select(*df.columns)
-
-
-def _name(column: Column) -> Column:
-    return F.coalesce(column.cast("string"), F.lit(""))

@@ -18,10 +18,10 @@ from itertools import repeat
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from letterlink.llm.common import written
+from letterlink.llm.common import fresh_names, id_name, one_row, written
 from letterlink.llm.graph import components
 
 BITS, SEED = 64, 42
@@ -108,16 +108,17 @@ def links(distinct: DataFrame, *, distance: int = 2, bucket: int = BUCKET) -> Da
     """
     if distance != 2:
         raise ValueError("two segments with one wildcard each find pairs at two bits or fewer")
-    member = variants(distinct).repartition("variant")
-    counted = member.withColumn("n", F.count("*").over(Window.partitionBy("variant"))).where("n > 1")
-    counted = written(counted, "variants")
+    member = written(variants(distinct), "variants")
+    shared = member.groupBy("variant").agg(F.count("*").alias("n")).where("n > 1")
+    counted = written(member.join(shared, "variant"), "shared")
     small = counted.where(F.col("n") <= bucket).groupBy("variant").agg(F.collect_list("fp").alias("fps"))
     one = small.select("variant", F.explode("fps").alias("a"), "fps")
     near = one.select("a", F.explode(F.filter("fps", lambda b: (F.col("a") < b) & _first_meeting(F.col("variant"), F.col("a").bitwiseXOR(b), distance))).alias("b"))
 
     crowded = counted.where(F.col("n") > bucket).select("fp").distinct()
     balls = crowded.select("fp", F.explode(F.array(F.col("fp"), *(F.col("fp").bitwiseXOR(F.lit(_signed(1 << i))) for i in range(BITS)))).alias("centre"))
-    star = balls.withColumn("a", F.min("fp").over(Window.partitionBy("centre"))).where("a <> fp").select("a", F.col("fp").alias("b")).distinct()
+    least = balls.groupBy("centre").agg(F.min("fp").alias("a"))
+    star = balls.join(least, "centre").where("a <> fp").select("a", F.col("fp").alias("b")).distinct()
     return near.unionByName(star)
 
 
@@ -157,10 +158,9 @@ def keep_one(df: DataFrame, *, id_column: str = "doc_id", text_column: str = "te
 def first_of_groups(df: DataFrame, groups: DataFrame, id_column: str, text_column: str) -> DataFrame:
     """The rows of `df` that `keep_one` keeps, given (id, text_hash, node) of every row."""
     chosen = groups.groupBy("node").agg(F.min(F.struct(F.col(id_column).isNull().alias("none"), F.col(id_column).alias("id"), F.col("text_hash").alias("hash"))).alias("first"))
-    chosen = chosen.select(_row_name(F.col("first.id")).alias("_name"), F.col("first.hash").alias("_hash"))
-    named = df.withColumns({"_name": _row_name(F.col(id_column)), "_hash": F.xxhash64(text_column)})
-    return named.join(chosen, ["_name", "_hash"], "left_semi").dropDuplicates(["_name", "_hash"]).select(*df.columns)
-
-
-def _row_name(column: Column) -> Column:
-    return F.coalesce(column.cast("string"), F.lit(""))
+    name, mark = fresh_names(df.columns, "_name", "_hash")
+    chosen = chosen.select(id_name(F.col("first.id")).alias(name), F.col("first.hash").alias(mark))
+    named = df.withColumns({name: id_name(F.col(id_column)), mark: F.xxhash64(text_column)})
+    # rows of one id and text differ in other columns at most; of those the least stays
+    once = named.join(chosen, [name, mark], "left_semi").groupBy(name, mark).agg(one_row(df).alias("_row"))
+    return once.select(*(F.col("_row").getField(c).alias(c) for c in df.columns))
