@@ -23,8 +23,8 @@ HIDDEN = 8
 CORE, RUN_UP = 192, 16
 #: Windows side by side, and characters of text prepared at a time; they only bound memory.
 SIDE_BY_SIDE, CHUNK = 4096, 1 << 20
-#: Bounds of the training sample: documents of a language, slices of a document, characters of a slice.
-DOCUMENTS, SLICES, SLICE = 600, 6, 96
+#: Bounds of the training sample: documents of a language, slices of a document, characters of a slice, bytes of a window.
+DOCUMENTS, SLICES, SLICE, WINDOW = 600, 6, 96, 48
 STEPS, BATCH, RATE = 260, 256, 0.03
 _LETTER = re.compile(r"[^\W\d_]")
 
@@ -145,7 +145,7 @@ class Scorer:
         """Bytes of all texts with null bytes around each, and where each text begins and ends."""
         gap = bytes(RUN_UP)
         sizes = np.fromiter(map(len, coded), np.int64, len(coded))
-        raw = np.frombuffer(gap + gap.join(coded) + gap, np.uint8).astype(np.intp)
+        raw = np.frombuffer(gap + gap.join(coded) + gap, np.uint8)
         end = np.cumsum(sizes + RUN_UP)
         return raw, end - sizes, end
 
@@ -223,60 +223,66 @@ class Scorer:
 def training_windows(df: DataFrame, *, text_column: str = "text", label_column: str = "lang", documents: int = DOCUMENTS) -> tuple[list[str], np.ndarray, np.ndarray]:
     """Languages, byte windows and their classes, from a bounded sample of labelled rows.
 
-    About `documents` rows of each language, picked by a hash of the text, give `SLICES` slices each at places that the
-    hash fixes. Rows without a label or a letter are left out.
+    Of the distinct texts of each language about `documents` are picked by a hash, all of them if there are fewer, so that
+    copies weigh once and each language has one at least. Each gives `SLICES` slices at places that the hash fixes, and a
+    slice two windows, of its first and its last bytes. Rows without a label or a letter are left out. The driver gets one
+    row for each language and about documents * SLICES slices of it.
     """
-    labelled = df.select(F.col(text_column).alias("text"), F.col(label_column).alias("label")).where(F.col("label").isNotNull() & F.col("text").rlike(r"\p{L}"))
-    found = sorted((r["label"], r["count"]) for r in labelled.groupBy("label").count().collect())
-    share: Column = F.lit(1.0)
+    labelled = df.select(F.col(text_column).alias("text"), F.col(label_column).alias("label"), F.xxhash64(F.col(text_column)).alias("hash")).where(F.col("label").isNotNull() & F.col("text").rlike(r"\p{L}"))
+    found = sorted((r["label"], r["n"]) for r in labelled.groupBy("label").agg(F.approx_count_distinct("hash").alias("n")).collect())
+    if not found:
+        return [], np.zeros((0, WINDOW), np.uint8), np.zeros(0, np.int64)
+    least: Column = F.lit(0.0)
     for label, n in found:
-        share = F.when(F.col("label") == label, F.lit(documents / n)).otherwise(share)
-    unit = F.pmod(F.xxhash64("text"), F.lit(1 << 30)) / F.lit(float(1 << 30))
-    picked = labelled.where(unit < share)
+        # far below the bound the estimate may be off by as much as it likes: all texts are taken
+        least = F.when(F.col("label") == label, F.lit(1.0 if n <= documents / 2 else documents / n)).otherwise(least)
+    unit = F.pmod("hash", F.lit(1 << 30)) / F.lit(float(1 << 30))
+    picked = labelled.where(unit < least).groupBy("label", "hash").agg(F.min("text").alias("text"))
     room = F.greatest(F.length("text") - SLICE, F.lit(0)) + 1
-    slices = picked.select("label", F.explode(F.array(*(F.substring(F.col("text"), 1 + F.pmod(F.xxhash64("text", F.lit(k)), room).cast("int"), F.lit(SLICE)) for k in range(SLICES)))).alias("slice"))
-    rows = sorted((r["label"], r["slice"]) for r in slices.limit(3 * documents * SLICES * max(1, len(found))).collect())
-    names = [label for label, _ in found]
+    slices = picked.select("label", "hash", F.posexplode(F.array(*(F.substring(F.col("text"), 1 + F.pmod(F.xxhash64("text", F.lit(k)), room).cast("int"), F.lit(SLICE)) for k in range(SLICES)))).alias("k", "slice"))
+    rows = sorted((r["label"], r["hash"], r["k"], r["slice"]) for r in slices.collect())
+    names = sorted({label for label, _, _, _ in rows})
     number = {label: c for c, label in enumerate(names)}
     windows, classes = [], []
-    for label, text in rows:
+    for label, _, _, text in rows:
         raw = np.frombuffer(text.encode(), np.uint8)
-        windows.append(np.resize(raw, SLICE // 2) if len(raw) < SLICE // 2 else raw[: SLICE // 2])
-        classes.append(number[label])
-    return names, np.array(windows, np.uint8).reshape(len(windows), SLICE // 2), np.array(classes, np.int64)
+        for part in (raw[:WINDOW], raw[-WINDOW:]):
+            windows.append(np.resize(part, WINDOW))
+            classes.append(number[label])
+    return names, np.array(windows, np.uint8).reshape(len(windows), WINDOW), np.array(classes, np.int64)
 
 
 def fit(df: DataFrame, *, text_column: str = "text", label_column: str = "lang", steps: int = STEPS) -> Network:
-    """Train on the labelled rows of `df`; without any, the network knows no language."""
+    """Train on the labelled rows of `df`; without any, the network knows no language, with one label it knows that one."""
     names, windows, classes = training_windows(df, text_column=text_column, label_column=label_column)
     net = Network(names)
-    if len(set(classes.tolist())) > 1:
+    if len(names) > 1:
         net.train(windows, classes, steps=steps)
     return net
 
 
-def annotate(df: DataFrame, net: Network, *, text_column: str = "text") -> DataFrame:
-    """All columns of `df`, with `lang_pred` and `lang_score`: the language of each whole text and its pooled share.
+def annotate(df: DataFrame, net: Network, *, text_column: str = "text", names: tuple[str, str] = ("lang_pred", "lang_score")) -> DataFrame:
+    """All columns of `df`, and two more: the language of each whole text and its pooled share.
 
-    A null text, or one without a letter, gives `und` and 0; so does every text if the network knows no language.
+    `names` are those of the new columns; columns of `df` that have them are replaced. A null text, or one without a letter, gives `und` and 0; so does every text if the network knows no language.
     """
 
     def make():
         scorer = net.scorer()
 
         def work(texts: list[str | None]) -> list[pa.Array]:
-            names, scores = [UNKNOWN] * len(texts), np.zeros(len(texts))
+            found, scores = [UNKNOWN] * len(texts), np.zeros(len(texts))
             some = [i for i, t in enumerate(texts) if t and _LETTER.search(t)] if net.languages else []
             kept = [texts[i] for i in some]
             for a, b in bounded_chunks(kept, CHUNK):
                 odds = scorer.pool(kept[a:b])
                 for i, c, s in zip(some[a:b], odds.argmax(axis=1).tolist(), odds.max(axis=1).tolist(), strict=True):
-                    names[i], scores[i] = net.languages[c], min(1.0, s)
-            return [pa.array(names, pa.string()), pa.array(scores)]
+                    found[i], scores[i] = net.languages[c], min(1.0, s)
+            return [pa.array(found, pa.string()), pa.array(scores)]
 
         return work
 
-    return with_batch_columns(df, text_column, {"lang_pred": "string", "lang_score": "double"}, make)
+    return with_batch_columns(df, text_column, {names[0]: "string", names[1]: "double"}, make)
 
 
 def identify(df: DataFrame, net: Network, *, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
