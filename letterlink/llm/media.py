@@ -15,7 +15,6 @@ from collections.abc import Callable, Iterator
 from functools import lru_cache
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -28,8 +27,8 @@ LOWEST, NOTES = 220.0, 24
 FILTERS = 16
 #: Share of differing bits up to which recordings match; equal integers at one offset that make a candidate; shortest overlap.
 ERROR, VOTES, OVERLAP = 0.2, 2, 4
-#: Recordings of a block and queries of a chunk.
-BLOCK, CHUNK = 4096, 1024
+#: Equal integers held at a time while offsets are counted; it only bounds memory.
+PAIRS = 1 << 20
 
 
 @lru_cache(maxsize=1)
@@ -149,17 +148,42 @@ def bit_error(a: np.ndarray, b: np.ndarray, offset: int) -> tuple[float, int]:
     return float(np.bitwise_count(a[first + offset : last + offset] ^ b[first:last]).mean() / 32), last - first
 
 
-def align(a: np.ndarray, b: np.ndarray) -> tuple[int, int, int, float] | None:
-    """(offset, votes, overlap, bit error) of the offset at which most equal integers stand, the smallest of equals."""
+def votes(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """How many i have a[i] == b[i - offset], for each offset from 1 - len(b) on; only a bounded number of pairs is held at a time."""
     order = np.argsort(b, kind="stable")
     low, high = np.searchsorted(b[order], a), np.searchsorted(b[order], a, "right")
-    offsets = np.concatenate([i - order[p:q] for i, (p, q) in enumerate(zip(low, high, strict=True))] or [np.zeros(0, np.int64)])
-    if not len(offsets):
-        return None
-    values, counts = np.unique(offsets, return_counts=True)
-    best = int(values[counts.argmax()])
-    error, overlap = bit_error(a, b, best)
-    return best, int(counts.max()), overlap, error
+    n, out = high - low, np.zeros(max(0, len(a) + len(b) - 1), np.int64)
+    at = np.flatnonzero(n)
+    ends = np.cumsum(n[at])
+    first = 0
+    while first < len(at):
+        last = max(first + 1, int(np.searchsorted(ends, (ends[first - 1] if first else 0) + PAIRS, "right")))
+        i = at[first:last]
+        k = n[i]
+        place = order[np.repeat(low[i], k) + np.arange(k.sum()) - np.repeat(np.cumsum(k) - k, k)]
+        out += np.bincount(np.repeat(i, k) - place + len(b) - 1, minlength=len(out))
+        first = last
+    return out
+
+
+def align(a: np.ndarray, b: np.ndarray) -> tuple[int, int, int, float, bool] | None:
+    """(offset, votes, overlap, bit error, whether they match there) of the best alignment; None without any to try.
+
+    Offsets with `VOTES` equal integers (as many as the shorter has, if fewer) are tried from the most votes on, the smallest
+    of equals first, until one passes the bit error and the overlap. If none does, it is the one with the fewest bit errors.
+    """
+    shorter = min(len(a), len(b))
+    counts = votes(a, b)
+    tried = np.flatnonzero(counts >= min(VOTES, shorter)) if shorter else np.zeros(0, np.int64)
+    best = None
+    for k in tried[np.argsort(-counts[tried], kind="stable")].tolist():
+        offset = k + 1 - len(b)
+        error, overlap = bit_error(a, b, offset)
+        if error <= ERROR and overlap >= min(OVERLAP, shorter):
+            return offset, int(counts[k]), overlap, error, True
+        if best is None or (error, -overlap) < (best[3], -best[2]):
+            best = offset, int(counts[k]), overlap, error, False
+    return best
 
 
 def fingerprints(df: DataFrame, *, id_columns: list[str], media_column: str, samples: Callable[[object], np.ndarray] = samples_of_bytes) -> DataFrame:
@@ -175,106 +199,95 @@ def fingerprints(df: DataFrame, *, id_columns: list[str], media_column: str, sam
     return df.select(F.col(media_column).alias("_media"), *id_columns).mapInArrow(run, f"{kinds}, fingerprint array<int>")
 
 
-class Block:
-    """An inverted index over the integers of some recordings: sorted values with recording and place."""
-
-    def __init__(self, recordings: list[np.ndarray]):
-        self.recordings = recordings
-        self.sizes = np.array(sizes := [len(r) for r in recordings], np.int64)
-        values = np.concatenate([np.zeros(0, np.uint32), *recordings])
-        order = np.argsort(values, kind="stable")
-        self.values = values[order]
-        self.owner = np.repeat(np.arange(len(sizes)), sizes)[order]
-        self.place = (np.arange(len(values)) - np.repeat(np.cumsum(sizes) - sizes, sizes))[order]
-
-    def matches(self, query: np.ndarray, own: int = -1) -> list[tuple[float, int, int, int, int]]:
-        """(bit error, recording, offset, votes, overlap) of the recordings that match, but for number `own`.
-
-        A recording's offsets are tried from the most votes on, the smallest of equals first, until one passes.
-        """
-        low, high = np.searchsorted(self.values, query), np.searchsorted(self.values, query, "right")
-        n = high - low
-        at = np.repeat(low, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-        if not len(at):
-            return []
-        span = 1 << 32
-        key, votes = np.unique(self.owner[at] * span + (np.repeat(np.arange(len(query)), n) - self.place[at] + (span >> 1)), return_counts=True)
-        owner, offset = key // span, key % span - (span >> 1)
-        sizes = np.minimum(self.sizes, len(query))
-        tried = (owner != own) & (votes >= np.minimum(VOTES, sizes[owner]))
-        owner, offset, votes = owner[tried], offset[tried], votes[tried]
-        order = np.lexsort((offset, -votes, owner))
-        out, done = [], -1
-        for r, o, v in zip(owner[order].tolist(), offset[order].tolist(), votes[order].tolist(), strict=True):
-            if r == done:
-                continue
-            error, overlap = bit_error(query, self.recordings[r], o)
-            if error <= ERROR and overlap >= min(OVERLAP, sizes[r]):
-                out.append((error, r, o, v, overlap))
-                done = r
-        return out
+def _integers(column: pa.ListArray) -> list[np.ndarray]:
+    values, ends = column.values.to_numpy(zero_copy_only=False).view(np.uint32), column.offsets.to_numpy()
+    return [values[a:b] for a, b in zip(ends[:-1], ends[1:], strict=True)]
+
 
+def _distinct(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(key, asks, n, value, times): the distinct integers of each recording, and its length."""
+    for batch in batches:
+        found = [np.unique(x, return_counts=True) for x in _integers(batch.column(2))]
+        each = np.array([len(v) for v, _ in found], np.int64)
+        rows = pa.array(np.repeat(np.arange(batch.num_rows), each))
+        columns = [batch.column(0).take(rows), batch.column(1).take(rows), batch.column(2).value_lengths().take(rows)]
+        values, times = (np.concatenate([np.zeros(0, t), *(f[k].astype(t) for f in found)]) for k, t in enumerate((np.uint32, np.int32)))
+        yield pa.RecordBatch.from_arrays([*columns, pa.array(values.view(np.int32)), pa.array(times)], ["key", "asks", "n", "value", "times"])
 
-def search(prints: DataFrame, *, id_columns: list[str], every: int = 50, best: int | None = None, expand: bool = True, block: int = BLOCK, chunk: int = CHUNK) -> DataFrame:
+
+def _aligned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        found = [align(a, b) for a, b in zip(_integers(batch.column(2)), _integers(batch.column(3)), strict=True)]
+        keep = pa.array([k for k, f in enumerate(found) if f], pa.int64())
+        parts = [f for f in found if f]
+        columns = [pa.array([f[k] for f in parts], t) for k, t in enumerate((pa.int64(), pa.int64(), pa.int64(), pa.float64(), pa.bool_()))]
+        yield pa.RecordBatch.from_arrays([batch.column(0).take(keep), batch.column(1).take(keep), *columns], ["query_key", "match_key", "shift", "votes", "overlap", "bit_error", "matched"])
+
+
+def links(groups: DataFrame) -> DataFrame:
+    """(query_key, match_key, shift, votes, overlap, bit_error, matched): the best alignment of each asking row with each other.
+
+    `groups` has `_key`, `fingerprint` and `asks`. A join on integers finds the pairs, a row for each distinct integer that
+    two recordings share; pairs that have too few equal integers for any offset go before fingerprints are compared. An
+    integer that many recordings hold is a skewed join key, which Spark splits.
+    """
+    own = groups.select("_key", "asks", "fingerprint").mapInArrow(_distinct, "key long, asks boolean, n int, value int, times int")
+    q = own.where("asks").select(F.col("key").alias("query_key"), "value", F.col("times").alias("q_times"), F.col("n").alias("q_n"))
+    m = own.select(F.col("key").alias("match_key"), F.col("value").alias("m_value"), "times", "n")
+    met = q.join(m, (F.col("value") == F.col("m_value")) & (F.col("query_key") != F.col("match_key")))
+    shared = met.groupBy("query_key", "match_key").agg(F.sum(F.least("q_times", "times")).alias("most"), F.max(F.least(F.lit(VOTES), "q_n", "n")).alias("need")).where("most >= need")
+    a = groups.where("asks").select(F.col("_key").alias("query_key"), F.col("fingerprint").alias("a"))
+    b = groups.select(F.col("_key").alias("match_key"), F.col("fingerprint").alias("b"))
+    pairs = shared.select("query_key", "match_key").join(a, "query_key").join(b, "match_key").select("query_key", "match_key", "a", "b")
+    return pairs.mapInArrow(_aligned, "query_key long, match_key long, shift long, votes long, overlap long, bit_error double, matched boolean")
+
+
+def search(prints: DataFrame, *, id_columns: list[str], every: int = 50, best: int | None = None, expand: bool = True) -> DataFrame:
     """For each recording whose first id `every` divides, all matches among all others: one row for each, ranked.
 
-    Columns: query_<id> and match_<id> for each id column, rank, shift (frames by which the match begins later in the
-    query), votes, overlap, bit_error. Fewest bit errors come first, then the longest overlap, then the smaller ids;
-    `best` keeps the first few. Recordings of equal fingerprint are searched once. With `expand` off a match is named by
-    the one with the smallest ids, `copies` counts its group, and further rows, whose query columns are null, tell the
-    members (member_<id>) of every group of two or more; a query's own group is a match if it has other members.
-    Recordings without an integer take no part, nor do those with a null id; repeats of an id are recordings apart.
-    All recordings are searched, in blocks of bounded size, by bounded chunks of queries.
+    Columns: query_<id> and match_<id> for each id column, matched, rank, shift (frames by which the match begins later in
+    the query), votes, overlap, bit_error. Fewest bit errors come first, then the longest overlap, then the smaller ids, then
+    any order; `best` keeps the first few. A query without a match has one row with its best alignment, matched false; its
+    match columns are null where no other recording has enough equal integers at any offset. Recordings of equal fingerprint
+    are searched once. With `expand` off a match is named by the one with the smallest ids, `copies` counts its group, and
+    further rows, whose query columns are null, tell the members (member_<id>) of every group of two or more; a query's own
+    group is a match if it has other members. Recordings without an integer take no part, nor do those with a null id;
+    repeats of an id are recordings apart.
     """
     alive = F.lit(True)
     for c in id_columns:
         alive = alive & F.col(c).isNotNull()
-    asking = F.pmod(F.col(id_columns[0]), F.lit(every)) == 0
-    rows = written(prints.where(alive & (F.size("fingerprint") > 0)).select(*id_columns, "fingerprint"), "prints")
-    folded = rows.groupBy("fingerprint").agg(F.min(F.struct(*id_columns)).alias("first"), F.count("*").alias("copies"), F.max(asking).alias("asks"))
-    key = F.concat_ws(":", *(F.col(f"first.{c}").cast("string") for c in id_columns), F.xxhash64("fingerprint"))
-    groups = written(folded.withColumn("_key", key), "groups")
-    twin = F.row_number().over(Window.partitionBy(*id_columns, "_key").orderBy(id_columns[0]))
-    members = written(rows.join(groups.select("fingerprint", "_key", "copies"), "fingerprint").select(*id_columns, "_key", "copies", twin.alias("_twin")), "members")
-
-    facts = groups.agg(F.count("*"), F.sum(F.col("asks").cast("long"))).first()
-    blocks, chunks = max(1, -(-facts[0] // block)), max(1, -(-(facts[1] or 0) // chunk))
-    needed = groups.select("_key", "fingerprint", "asks")
-    stored = needed.withColumn("_block", F.pmod(F.xxhash64("_key"), F.lit(blocks))).withColumn("_chunk", F.explode(F.sequence(F.lit(0), F.lit(chunks - 1))))
-    asked = needed.where("asks").withColumn("_chunk", F.pmod(F.xxhash64("_key", F.lit("q")), F.lit(chunks)).cast("int")).withColumn("_block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long"))))
-    names = ["query_key", "match_key", "shift", "votes", "overlap", "bit_error"]
-
-    def answer(queries: pd.DataFrame, held: pd.DataFrame) -> pd.DataFrame:
-        out: list[tuple] = []
-        if len(queries) and len(held):
-            held = held.sort_values("_key")
-            index = Block([np.asarray(f, np.int32).view(np.uint32) for f in held["fingerprint"]])
-            keys = held["_key"].tolist()
-            where = {k: i for i, k in enumerate(keys)}
-            for k, f in zip(queries["_key"], queries["fingerprint"], strict=True):
-                out += [(k, keys[r], o, v, n, e) for e, r, o, v, n in index.matches(np.asarray(f, np.int32).view(np.uint32), where.get(k, -1))]
-        return pd.DataFrame(out, columns=names)
-
-    asked = asked.toDF(*asked.columns)  # columns of its own, as both sides come from the same rows
-    found = asked.groupBy("_block", "_chunk").cogroup(stored.groupBy("_block", "_chunk")).applyInPandas(answer, "query_key string, match_key string, shift long, votes long, overlap long, bit_error double")
+    asks = F.pmod(F.col(id_columns[0]), F.lit(every)) == 0
+    # numbers that rows get here stand in the files and are not made again
+    rows = written(prints.where(alive & (F.size("fingerprint") > 0)).select(*id_columns, "fingerprint", asks.alias("asks"), F.monotonically_increasing_id().alias("_row")), "prints")
+    folded = rows.groupBy("fingerprint").agg(F.min(F.struct(*id_columns)).alias("first"), F.count("*").alias("copies"), F.max("asks").alias("asks"))
+    groups = written(folded.withColumn("_key", F.monotonically_increasing_id()), "groups")
+    members = written(rows.join(groups.select("fingerprint", "_key", "copies"), "fingerprint").drop("fingerprint"), "members")
+
     size = F.size("fingerprint").cast("long")
-    own = groups.where("asks and copies > 1").select(F.col("_key").alias("query_key"), F.col("_key").alias("match_key"), F.lit(0).cast("long").alias("shift"), size.alias("votes"), size.alias("overlap"), F.lit(0.0).alias("bit_error"))
-    links = written(found.unionByName(own), "links")
-    query = members.where(asking).select(F.col("_key").alias("query_key"), *(F.col(c).alias(f"query_{c}") for c in id_columns), F.col("_twin").alias("query_twin"))
+    own = groups.where("asks and copies > 1").select(F.col("_key").alias("query_key"), F.col("_key").alias("match_key"), F.lit(0).cast("long").alias("shift"), size.alias("votes"), size.alias("overlap"), F.lit(0.0).alias("bit_error"), F.lit(True).alias("matched"))
+    found = written(links(groups).unionByName(own), "links")
+    good = found.where("matched")
+    answered = good.select("query_key").distinct()
+    poor = found.where("not matched").join(answered, "query_key", "left_anti")
+    least = poor.groupBy("query_key").agg(F.min(F.struct("bit_error", (-F.col("overlap")).alias("less"), "match_key", "shift", "votes", "overlap", "matched")).alias("one"))
+    poor = least.select("query_key", *(F.col(f"one.{c}") for c in ("match_key", "shift", "votes", "overlap", "bit_error", "matched")))
+    told = written(good.unionByName(poor), "told")
+
+    query = members.where("asks").select(F.col("_key").alias("query_key"), *(F.col(c).alias(f"query_{c}") for c in id_columns), F.col("_row").alias("query_row"))
     match = [F.col("_key").alias("match_key"), "copies"]
     if expand:
-        match = members.select(*match, *(F.col(c).alias(f"match_{c}") for c in id_columns), F.col("_twin").alias("match_twin"))
-        same = (F.col("query_key") == F.col("match_key")) & (F.col("query_twin") == F.col("match_twin"))
-        for c in id_columns:
-            same = same & (F.col(f"query_{c}") == F.col(f"match_{c}"))
-        out = links.join(query, "query_key").join(match, "match_key").where(~same).drop("match_twin", "copies")
+        match = members.select(*match, *(F.col(c).alias(f"match_{c}") for c in id_columns), F.col("_row").alias("match_row"))
+        out = query.join(told, "query_key").join(match, "match_key").where("query_row <> match_row").drop("match_row", "copies")
     else:
         match = groups.select(*match, *(F.col(f"first.{c}").alias(f"match_{c}") for c in id_columns))
-        out = links.join(query, "query_key").join(match, "match_key")
-    order = Window.partitionBy("query_key", *(f"query_{c}" for c in id_columns), "query_twin").orderBy("bit_error", F.desc("overlap"), *(f"match_{c}" for c in id_columns))
+        out = query.join(told, "query_key").join(match, "match_key")
+    alone = query.join(told.select("query_key").distinct(), "query_key", "left_anti").withColumns({"matched": F.lit(False), "votes": F.lit(0).cast("long")})
+    out = out.unionByName(alone, allowMissingColumns=True)
+    order = Window.partitionBy("query_row").orderBy("bit_error", F.desc("overlap"), *(f"match_{c}" for c in id_columns))
     out = out.withColumn("rank", F.row_number().over(order))
-    out = (out if best is None else out.where(F.col("rank") <= best)).drop("query_key", "match_key", "query_twin")
+    out = (out if best is None else out.where(F.col("rank") <= best)).drop("query_key", "match_key", "query_row")
     if expand:
         return out
-    told = members.where("copies > 1").select(F.col("_key").alias("match_key"), *(F.col(c).alias(f"member_{c}") for c in id_columns)).join(match, "match_key").drop("match_key")
-    return out.unionByName(told, allowMissingColumns=True)
+    each = members.where("copies > 1").select(F.col("_key").alias("match_key"), *(F.col(c).alias(f"member_{c}") for c in id_columns)).join(match, "match_key").drop("match_key")
+    return out.unionByName(each, allowMissingColumns=True)
