@@ -1,96 +1,42 @@
-"""Approximate nearest neighbours by inner product: a forest of sorted hash-prefix trees.
+"""Approximate nearest neighbours by inner product: one forest of hash-prefix trees over all vectors.
 
-Each tree gives every vector a long string of sign bits of random projections and keeps the strings in a sorted array,
-which is a prefix tree: the vectors that share a prefix are a range. A query descends in every tree to its longest prefix
-match, found by binary search; if all trees together hold too few candidates there, all of them ascend one level at a time,
-in step, until they hold enough. Candidates are compared exactly.
+A tree gives every vector a long hash string. Its digits each name the axis of a random rotation along which the vector
+reaches furthest, and to which side; vectors near in angle agree in a digit far more often than others. In a tree's sorted
+order the vectors that share a prefix are a range, a node. A query descends in every tree to the node of its longest prefix;
+if the nodes of all trees together hold too few entries, all trees ascend one digit, in step, until they hold enough.
 
-Vectors are spread over blocks of bounded size by a hash of their id; each block has its own forest and answers every
-query, in bounded chunks, with its best few. So no task holds more than a block and a chunk, however the vectors lie, and
-any number of equal vectors only fills its own blocks.
+The trees lie in one table that is dealt out by node, and a query goes to its nodes alone. A node with many vectors is cut
+into parts, one with many queries into chunks, so that no task holds more than a part and a chunk, however the vectors lie;
+copies of a vector only add parts to their nodes. Nodes hold vectors at eight bits a component, which choose the few
+candidates of a query whose inner products are then computed on the original vectors.
+
+How many trees there are, and how many entries a query needs, is fitted to the table: a bounded sample of queries is answered
+exactly, and the cheapest setting that finds enough of the true neighbours is taken. Nothing else depends on the table's size.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from letterlink.llm.common import written
 
-TREES, LENGTH = 32, 62
-#: Vectors of a block, queries of a chunk; share of a block's vectors that are candidates at least, and never less than FEW.
-BLOCK, CHUNK = 4096, 4096
-SHARE, FEW = 0.6, 2048
-MATRIX = 1 << 22
-
-
-class Forest:
-    """Sorted hash strings of the vectors of one block. Inner products become angles by one more component (see `fit`)."""
-
-    def __init__(self, vectors: np.ndarray, longest: float, *, trees: int = TREES, length: int = LENGTH, seed: int = 3):
-        rng = np.random.default_rng(seed)
-        n, width = vectors.shape
-        self.planes, self.length = rng.normal(size=(width + 1, trees * length)), length
-        self.places = 1 << np.arange(length - 1, -1, -1, dtype=np.int64)
-        # a vector of norm below the longest gets a component that makes all norms equal; a query gets 0 there
-        lack = np.sqrt(np.maximum(longest * longest - (vectors * vectors).sum(axis=1), 0))
-        strings = self.strings(np.column_stack([vectors, lack]))
-        self.order = np.argsort(strings, axis=1, kind="stable")
-        self.sorted = np.take_along_axis(strings, self.order, axis=1)
-
-    def strings(self, extended: np.ndarray) -> np.ndarray:
-        """(tree, vector) hash strings as whole numbers, first bit highest."""
-        bits = (extended @ self.planes > 0).reshape(len(extended), -1, self.length)
-        return np.ascontiguousarray((bits @ self.places).T)
-
-    def ranges(self, queries: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(tree, query) ranges of the sorted arrays once the trees hold `least` entries, and the level reached last."""
-        strings = self.strings(np.column_stack([queries, np.zeros(len(queries))]))
-        trees, n = strings.shape
-        low, high = np.zeros((trees, n), np.int64), np.zeros((trees, n), np.int64)
-        level = np.full(n, -1)
-        # descending: the longest match of a string is with a neighbour in sorted order
-        deepest = 0
-        for t in range(trees):
-            at = np.searchsorted(self.sorted[t], strings[t])
-            for near in (np.minimum(at, self.sorted.shape[1] - 1), np.maximum(at - 1, 0)):
-                different = self.sorted[t][near] ^ strings[t]
-                deepest = max(deepest, int((self.length - np.frexp(different.astype(float))[1]).max()))
-        # ascending in step: one level less in tree after tree, for the queries that hold too few
-        left = np.arange(n)
-        for x in range(min(deepest, self.length), -1, -1):
-            a, b = np.empty((trees, len(left)), np.int64), np.empty((trees, len(left)), np.int64)
-            drop = self.length - x
-            for t in range(trees):
-                prefix = strings[t, left] >> drop
-                a[t] = np.searchsorted(self.sorted[t], prefix << drop)
-                b[t] = np.searchsorted(self.sorted[t], (prefix + 1) << drop)
-            before = high[:, left] - low[:, left]
-            grown = np.cumsum(b - a - before, axis=0) + before.sum(axis=0)
-            enough = grown[-1] >= least if x else np.ones(len(left), bool)
-            risen = np.where(enough, np.minimum((grown < least).sum(axis=0), trees - 1), trees - 1)  # the last tree that has to rise
-            up = np.arange(trees)[:, None] <= risen
-            low[:, left], high[:, left] = np.where(up, a, low[:, left]), np.where(up, b, high[:, left])
-            level[left[enough]] = x
-            left = left[~enough]
-            if not len(left):
-                break
-        return low, high, level
-
-    def candidates(self, queries: np.ndarray, least: int) -> Iterator[np.ndarray]:
-        """Distinct candidates of each query, as positions of the block's vectors."""
-        low, high, _ = self.ranges(queries, least)
-        seen = np.zeros(self.sorted.shape[1], bool)
-        for q in range(len(queries)):
-            for t in range(len(low)):
-                seen[self.order[t, low[t, q] : high[t, q]]] = True
-            yield (found := np.flatnonzero(seen))
-            seen[found] = False
+#: Numbers of trees to choose from; queries of the sample; share of their true neighbours to be found.
+TREES, SAMPLE, TARGET = (4, 8, 12, 16, 24, 32, 48, 64, 96, 128), 200, 0.95
+#: What moving a copy of a vector to a tree costs, in comparisons of a query with an entry.
+COPY = 100
+#: Entries asked of a query's nodes, as a share of what the sample's nodes hold at the fitted depth.
+SLACK = 0.5
+#: Vectors of a part and queries of a chunk; candidates kept beyond k until the exact products; rows hashed at a time.
+PART, CHUNK, SPARE, ROWS = 8192, 2048, 40, 2048
+_NODE = ["width", "tree", "depth", "prefix"]
 
 
 def usable(df: DataFrame, id_column: str, vector_column: str) -> DataFrame:
@@ -100,59 +46,247 @@ def usable(df: DataFrame, id_column: str, vector_column: str) -> DataFrame:
     return rows.where(F.col("id").isNotNull() & F.col("vector").isNotNull() & fine & F.exists("vector", lambda x: x != 0))
 
 
-def search(vectors: DataFrame, *, every: int = 20, k: int = 20, id_column: str = "vec_id", vector_column: str = "embedding", trees: int = TREES, share: float = SHARE, few: int = FEW, block: int = BLOCK, chunk: int = CHUNK) -> DataFrame:
+class Forest:
+    """The rotations of all trees for vectors of one width, fixed by a seed.
+
+    Inner products become angles by one more component: a vector shorter than the longest gets what makes all norms equal,
+    a query gets zero there.
+    """
+
+    def __init__(self, width: int, longest: float, *, trees: int, depth: int, seed: int = 3):
+        rng = np.random.default_rng([seed, width])
+        self.longest, self.trees, self.depth, self.axes = longest, trees, depth, width + 1
+        self.turns = np.stack([np.linalg.qr(rng.normal(size=(self.axes, self.axes)))[0] for _ in range(trees * depth)]).astype(np.float32)
+
+    def strings(self, vectors: np.ndarray, *, query: bool = False) -> np.ndarray:
+        """(vector, tree, depth) prefixes as whole numbers: the one of depth d holds the first d + 1 digits."""
+        lack = np.zeros(len(vectors)) if query else np.sqrt(np.maximum(self.longest**2 - (vectors * vectors).sum(axis=1), 0))
+        extended = (np.column_stack([vectors, lack]) / self.longest).astype(np.float32)
+        digits = np.empty((len(vectors), self.trees * self.depth), np.int64)
+        for k, turn in enumerate(self.turns):
+            turned = extended @ turn
+            far = np.abs(turned).argmax(axis=1)
+            digits[:, k] = far * 2 + (turned[np.arange(len(far)), far] > 0)
+        out = digits.reshape(len(vectors), self.trees, self.depth)
+        for d in range(1, self.depth):
+            out[:, :, d] += out[:, :, d - 1] * (2 * self.axes)
+        return out
+
+
+@dataclass(frozen=True)
+class Fitted:
+    """What the sample gave for one width: trees in use, entries that a query's nodes must hold, share of neighbours found.
+
+    `depth` digits are the most. `at_root` says that even all trees at one digit find too little (few hundred vectors in
+    directions at random), so that queries ascend to the root, which is the whole table.
+    """
+
+    width: int
+    rows: int
+    longest: float
+    depth: int
+    trees: int
+    entries: float
+    found: float
+    at_root: bool = False
+
+
+def _matrix(column: pa.ListArray, width: int) -> np.ndarray:
+    flat = column.flatten().to_numpy(zero_copy_only=False)
+    return flat.reshape(-1, width)
+
+
+def _nearest_of_sample(rows: DataFrame, sample: np.ndarray, uids: np.ndarray, width: int, k: int) -> DataFrame:
+    """(q, uid, score): the k largest inner products of each sampled query with the rows of its width, in full."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        best = [np.zeros((len(sample), 0)), np.zeros((len(sample), 0), np.int64)]
+        for batch in batches:
+            for first in range(0, batch.num_rows, ROWS):
+                part = batch.slice(first, ROWS)
+                ids = part.column(0).to_numpy()
+                scores = sample @ _matrix(part.column(1), width).T
+                scores[uids[:, None] == ids] = -np.inf
+                scores, ids = np.hstack([best[0], scores]), np.hstack([best[1], np.broadcast_to(ids, (len(sample), len(ids)))])
+                near = np.argsort(-scores, axis=1, kind="stable")[:, :k]
+                best = [np.take_along_axis(scores, near, axis=1), np.take_along_axis(ids, near, axis=1)]
+        q = np.repeat(np.arange(len(sample)), best[0].shape[1])
+        keep = np.isfinite(best[0].ravel())
+        yield pa.RecordBatch.from_arrays([pa.array(q[keep]), pa.array(best[1].ravel()[keep]), pa.array(best[0].ravel()[keep])], ["q", "uid", "score"])
+
+    each = rows.where(F.col("width") == width).select("uid", "vector").mapInArrow(run, "q long, uid long, score double")
+    rank = F.row_number().over(Window.partitionBy("q").orderBy(F.desc("score"), "uid"))
+    return each.withColumn("rank", rank).where(F.col("rank") <= k)
+
+
+def _hashed(rows: DataFrame, width: int, forest: Forest, *, query: bool = False, codes: bool = False) -> DataFrame:
+    """(width, uid, strings) of the rows of a width, with the vector at eight bits a component where `codes` is set."""
+    names = ["uid", "strings", *(["codes", "scale"] if codes else [])]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for first in range(0, batch.num_rows, ROWS):
+                part = batch.slice(first, ROWS)
+                x = _matrix(part.column(1), width)
+                own = forest.strings(x, query=query).reshape(len(x), -1)
+                lists = pa.ListArray.from_arrays(pa.array(np.arange(len(x) + 1, dtype=np.int32) * own.shape[1]), pa.array(own.ravel()))
+                columns = [part.column(0), lists]
+                if codes:
+                    scale = np.abs(x).max(axis=1)
+                    packed = np.rint(x / scale[:, None] * 127).astype(np.int8)
+                    columns += [pa.array([r.tobytes() for r in packed], pa.binary()), pa.array(scale)]
+                yield pa.RecordBatch.from_arrays(columns, names)
+
+    kinds = "uid long, strings array<long>" + (", codes binary, scale double" if codes else "")
+    return rows.where(F.col("width") == width).select("uid", "vector").mapInArrow(run, kinds).withColumn("width", F.lit(width))
+
+
+def _nodes(strings: str, trees: int, depth: int, depths: Column | None = None) -> Column:
+    """An array of (tree, depth, prefix) for the trees and all depths, or for those of the array `depths`."""
+    wanted = depths if depths is not None else F.array(*map(F.lit, range(1, depth + 1)))
+    tree = F.sequence(F.lit(0), F.lit(trees - 1))
+    return F.flatten(F.transform(tree, lambda t: F.transform(wanted, lambda d: F.struct(t.alias("tree"), d.alias("depth"), F.when(d == 0, F.lit(0).cast("long")).otherwise(F.get(F.col(strings), t * depth + d - 1)).alias("prefix")))))
+
+
+def fit(rows: DataFrame, queries: DataFrame, width: int, count: int, longest: float, *, k: int, trees: tuple[int, ...] = TREES, sample: int = SAMPLE, target: float = TARGET) -> Fitted:
+    """Choose trees and entries for the rows of one width by `sample` queries at most, answered exactly.
+
+    The driver gets the sampled vectors, their k neighbours each, and the sizes of the nodes that they come to.
+    """
+    axes = width + 1
+    depth = max(1, math.ceil(math.log(max(2, count / k)) / math.log(2 * axes)))
+    picked = queries.where(F.col("width") == width).orderBy(F.xxhash64("uid"), "uid").limit(sample).select("uid", "vector").collect()
+    most = max(trees)
+    if not picked:
+        return Fitted(width, count, longest, depth, trees[0], 0.0, 1.0)
+    uids, vectors = np.array([r["uid"] for r in picked], np.int64), np.array([r["vector"] for r in picked], float)
+    forest = Forest(width, longest, trees=most, depth=depth)
+    near = written(_nearest_of_sample(rows, vectors, uids, width, k), "near")
+    hashed = forest.strings(vectors, query=True)
+    pairs = near.join(rows.select("uid", "vector"), "uid").select("q", "vector").collect()
+    if not pairs:
+        return Fitted(width, count, longest, depth, trees[0], 0.0, 1.0)
+    of = np.array([r["q"] for r in pairs])
+    agree = forest.strings(np.array([r["vector"] for r in pairs], float)) == hashed[of]  # (pair, tree, depth)
+    spots = rows.sparkSession.createDataFrame([(q, t, d + 1, int(hashed[q, t, d])) for q in range(len(uids)) for t in range(most) for d in range(depth)], "q int, tree int, depth int, prefix long")
+    sizes = np.zeros((len(uids), most, depth), np.int64)
+    held = _hashed(rows, width, forest).select(F.inline(_nodes("strings", most, depth))).groupBy("tree", "depth", "prefix").agg(F.count("*").alias("n"))
+    for r in held.join(F.broadcast(spots), ["tree", "depth", "prefix"]).select("q", "tree", "depth", "n").collect():  # sample * trees * depth rows at most
+        sizes[r["q"], r["tree"], r["depth"] - 1] = r["n"]
+    share = queries.where(F.col("width") == width).count() / count
+    options = []
+    for t in trees:
+        for d in range(depth):
+            found, cost = float(agree[:, :t, d].any(axis=1).mean()), float(sizes[:, :t, d].sum(axis=1).mean())
+            options.append((found < target, share * cost + COPY * t if found >= target else -found, t, d, found))
+    short, _, t, d, found = min(options)
+    if short:  # all trees at one digit find too little: every query ascends to the root
+        return Fitted(width, count, longest, depth, 1, float(count), 1.0, True)
+    return Fitted(width, count, longest, depth, t, SLACK * float(np.median(sizes[:, :t, d].sum(axis=1))), found)
+
+
+def prepared(vectors: DataFrame, *, every: int, id_column: str, vector_column: str) -> tuple[DataFrame, DataFrame]:
+    """All usable rows with a number of their own that stands in the files, and those that ask."""
+    rows = usable(vectors, id_column, vector_column).withColumns({"width": F.size("vector"), "uid": F.monotonically_increasing_id()})
+    rows = written(rows, "vectors")
+    return rows, rows.where(F.pmod("id", F.lit(every)) == 0)
+
+
+def candidates(rows: DataFrame, queries: DataFrame, fitted: Fitted, *, keep: int, at_root: bool = False, part: int = PART, chunk: int = CHUNK) -> DataFrame:
+    """(query, uid, near): the `keep` best of each query in each of its nodes, by products at eight bits, and no others.
+
+    Trees are ascended to the first digit at most, or all queries ask the whole table (`at_root`).
+    """
+    width, trees, depth = fitted.width, fitted.trees, fitted.depth
+    forest = Forest(width, fitted.longest, trees=trees, depth=depth)
+    stored = written(_hashed(rows, width, forest, codes=True), "strings")
+    asking = _hashed(queries, width, forest, query=True).select("uid", F.inline(_nodes("strings", trees, depth))).withColumn("width", F.lit(width))
+    asking = written(asking.withColumnRenamed("uid", "query"), "asking")
+    spots = asking.groupBy(*_NODE).agg(F.count("*").alias("asked"))
+    held = stored.select("width", F.inline(_nodes("strings", trees, depth))).groupBy(*_NODE).agg(F.count("*").alias("n"))
+    spots = written(spots.join(held, _NODE, "left").select(*_NODE, F.coalesce("n", F.lit(0)).alias("held")), "spots")
+    goal = queries.where(F.col("width") == width).select(F.col("uid").alias("query"), "vector")
+    if at_root:
+        goal = goal.withColumn("depth", F.lit(0))
+    else:
+        reach = asking.join(spots, _NODE).groupBy("query", "depth").agg(F.sum("held").alias("entries")).where(F.col("entries") >= fitted.entries)
+        goal = goal.join(reach.groupBy("query").agg(F.max("depth").alias("depth")), "query", "left").withColumn("depth", F.coalesce("depth", F.lit(1)))
+    goal = written(goal, "goal")
+    # at the root one tree says all
+    chosen = asking.join(goal.select("query", "depth"), ["query", "depth"])
+    root = goal.where("depth = 0").select("query", "depth", F.lit(width).alias("width"), F.lit(0).alias("tree"), F.lit(0).cast("long").alias("prefix"))
+    chosen = written(chosen.select("query", *_NODE).unionByName(root.select("query", *_NODE)), "chosen")
+    asked = chosen.groupBy(*_NODE).agg(F.count("*").alias("asked"))
+    known = asked.join(spots.select(*_NODE, "held"), _NODE, "left").withColumn("held", F.coalesce("held", F.lit(fitted.rows)))
+    cut = written(known.select(*_NODE, F.ceil(F.col("held") / part).cast("int").alias("parts"), F.ceil(F.col("asked") / chunk).cast("int").alias("chunks")).where("parts > 0"), "nodes")
+    depths = sorted(r["depth"] for r in cut.select("depth").distinct().collect())  # `depth` + 1 of them at most
+    if not depths:
+        return rows.sparkSession.createDataFrame([], "query long, uid long, near double")
+
+    def spread(n: str, key: str, salt: str) -> Column:
+        return F.pmod(F.xxhash64(key, F.lit(salt)), F.col(n)).cast("int")
+
+    def all_of(n: str) -> Column:
+        return F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+
+    placed = stored.select("uid", "codes", "scale", "width", F.inline(_nodes("strings", trees, depth, F.array(*map(F.lit, depths)))))
+    placed = placed.where("depth > 0 or tree = 0")
+    placed = placed.join(cut, _NODE).select(*_NODE, spread("parts", "uid", "part").alias("part"), all_of("chunks").alias("chunk"), "uid", "codes", "scale")
+    going = chosen.join(cut, _NODE).join(goal.select("query", "vector"), "query")
+    going = going.select(*_NODE, all_of("parts").alias("part"), spread("chunks", "query", "chunk").alias("chunk"), "query", "vector")
+
+    def meet(asks: pd.DataFrame, holds: pd.DataFrame) -> pd.DataFrame:
+        out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+        if len(asks) and len(holds):
+            uids = holds["uid"].to_numpy()
+            x = np.frombuffer(b"".join(holds["codes"]), np.int8).reshape(len(holds), -1).astype(np.float32) * (holds["scale"].to_numpy(np.float32) / 127)[:, None]
+            ids, q = asks["query"].to_numpy(), np.stack(asks["vector"].to_numpy()).astype(np.float32)
+            for first in range(0, len(q), 256):
+                scores = q[first : first + 256] @ x.T
+                scores[ids[first : first + 256, None] == uids] = -np.inf
+                near = np.argpartition(-scores, keep, axis=1)[:, :keep] if len(uids) > keep else np.broadcast_to(np.arange(len(uids)), scores.shape)
+                got = np.take_along_axis(scores, near, axis=1)
+                fine = np.isfinite(got)
+                out.append((np.broadcast_to(ids[first : first + 256, None], near.shape)[fine], uids[near][fine], got[fine].astype(np.float64)))
+        a, b, c = (np.concatenate([np.zeros(0, t), *(o[k] for o in out)]) for k, t in enumerate((np.int64, np.int64, np.float64)))
+        return pd.DataFrame({"query": a, "uid": b, "near": c})
+
+    keys = [*_NODE, "part", "chunk"]
+    going = going.toDF(*going.columns)  # columns of its own, as both sides come from the same rows
+    return going.groupBy(*keys).cogroup(placed.groupBy(*keys)).applyInPandas(meet, "query long, uid long, near double")
+
+
+def search(vectors: DataFrame, *, every: int = 20, k: int = 20, id_column: str = "vec_id", vector_column: str = "embedding", trees: tuple[int, ...] = TREES, sample: int = SAMPLE, target: float = TARGET, part: int = PART, chunk: int = CHUNK) -> DataFrame:
     """(query_id, rank, vec_id, score): the k largest inner products found for each row whose id `every` divides.
 
     A row is no candidate of itself, but of its repeats (rows of one id are told apart). Equal scores rank the smaller id
     first. Vectors that are null, empty, zero or not finite take no part, nor rows without an id; vectors of different
-    lengths do not meet. Fewer candidates than k give them all.
+    lengths do not meet. The scores are sums in double precision of the original components, in their order. A query gets k
+    rows, or all that there are, as it ascends to the root where its nodes hold too few.
     """
-    rows = written(usable(vectors, id_column, vector_column).withColumn("width", F.size("vector")), "vectors")
-    facts = rows.groupBy("width").agg(F.count("*").alias("n"), F.max(F.aggregate("vector", F.lit(0.0), lambda s, x: s + x * x)).alias("longest"), F.sum((F.pmod("id", F.lit(every)) == 0).cast("long")).alias("queries")).collect()
-    plans = [(r["width"], max(1, -(-r["n"] // block)), max(1, -(-r["queries"] // chunk)), float(np.sqrt(r["longest"]))) for r in facts]
-    plan = vectors.sparkSession.createDataFrame(plans, "width int, blocks long, chunks long, longest double")
-    # repeats of an id, in any order, get numbers of their own
-    mark = F.xxhash64("vector")
-    twin = F.concat_ws(":", mark, F.row_number().over(Window.partitionBy("id", "width", mark).orderBy("id")))
-    numbered = rows.join(F.broadcast(plan), "width").withColumn("twin", twin)  # a row for each vector length
-    spread = F.xxhash64("id", "twin")
-    stored = numbered.select("width", "longest", F.pmod(spread, F.col("blocks")).alias("block"), F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)).alias("chunk"), "id", "twin", "vector")
-    asked = numbered.where(F.pmod("id", F.lit(every)) == 0).select("width", "longest", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)).alias("block"), F.pmod(F.xxhash64("id", "twin", F.lit("chunk")), F.col("chunks")).alias("chunk"), "id", "twin", "vector")
-
-    def answer(queries: pd.DataFrame, block_rows: pd.DataFrame) -> pd.DataFrame:
-        none = pd.DataFrame({"query_id": np.zeros(0, np.int64), "query_twin": np.zeros(0, object), "vec_id": np.zeros(0, np.int64), "score": np.zeros(0)})
-        if not len(queries) or not len(block_rows):
-            return none
-        x, ids, twins = np.stack(block_rows["vector"].to_numpy()), block_rows["id"].to_numpy(), block_rows["twin"].to_numpy()
-        q = np.stack(queries["vector"].to_numpy())
-        forest, least = Forest(x, float(block_rows["longest"].iloc[0]), trees=trees), max(few, int(share * len(x)))
-        # entries of all trees; with many trees the same vector comes up in several
-        parts = []
-        for i, found in enumerate(forest.candidates(q, _entries(least, len(x)))):
-            query, twin = int(queries["id"].iloc[i]), queries["twin"].iloc[i]
-            found = found[(ids[found] != query) | (twins[found] != twin)]
-            if not len(found):
-                continue
-            scores = x[found] @ q[i]
-            if len(found) > k:
-                edge = np.partition(scores, -k)[-k]
-                near = scores >= edge - 1e-9 * max(1.0, abs(edge))
-                found, scores = found[near], scores[near]
-            # the sum of one pair in one order, whatever the block
-            scores = np.array([float(np.dot(x[f], q[i])) for f in found])
-            best = np.lexsort((ids[found], -scores))[:k]
-            parts.append(pd.DataFrame({"query_id": query, "query_twin": twin, "vec_id": ids[found][best], "score": scores[best]}))
-        return pd.concat(parts) if parts else none
-
-    keys = ["width", "block", "chunk"]
-    asked = asked.toDF(*asked.columns)  # columns of its own, as both sides come from the same rows
-    found = asked.groupBy(*keys).cogroup(stored.groupBy(*keys)).applyInPandas(answer, "query_id long, query_twin string, vec_id long, score double")
-    rank = F.row_number().over(Window.partitionBy("query_id", "query_twin").orderBy(F.desc("score"), "vec_id"))
-    return found.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
-
-
-def _entries(least: int, size: int) -> int:
-    """Entries that all trees together must hold for about `least` distinct vectors, were trees independent."""
-    if least >= size:
-        return np.iinfo(np.int64).max
-    return int(size * -np.log1p(-least / size))
+    rows, queries = prepared(vectors, every=every, id_column=id_column, vector_column=vector_column)
+    facts = rows.groupBy("width").agg(F.count("*").alias("n"), F.max(F.aggregate("vector", F.lit(0.0), lambda s, x: s + x * x)).alias("longest")).collect()  # a row for each length
+    found = rows.sparkSession.createDataFrame([], "query long, uid long, near double")
+    for r in facts:
+        fitted = fit(rows, queries, r["width"], r["n"], math.sqrt(r["longest"]) * (1 + 1e-9), k=k, trees=trees, sample=sample, target=target)
+        one = written(candidates(rows, queries, fitted, keep=k + SPARE, at_root=fitted.at_root, part=part, chunk=chunk), "found")
+        # queries whose nodes hold fewer than k others, in all trees together, ascend to the root
+        got = one.groupBy("query").agg(F.count_distinct("uid").alias("n"))
+        own = queries.where(F.col("width") == r["width"]).join(got.withColumnRenamed("query", "uid"), "uid", "left")
+        few = written(own.where(F.coalesce("n", F.lit(0)) < min(k, r["n"] - 1)).select(*queries.columns), "few")
+        if not fitted.at_root and not few.isEmpty():
+            one = one.unionByName(candidates(rows, few, fitted, keep=k + SPARE, at_root=True, part=part, chunk=chunk))
+        found = found.unionByName(one)
+    return ranked(rows, queries, written(found, "found"), k)
+
+
+def ranked(rows: DataFrame, queries: DataFrame, found: DataFrame, k: int) -> DataFrame:
+    """The k best of the candidates by exact products; those few beyond k that eight bits put behind are gone before."""
+    near = F.row_number().over(Window.partitionBy("query").orderBy(F.desc("near"), "uid"))
+    few = found.groupBy("query", "uid").agg(F.max("near").alias("near")).withColumn("place", near).where(F.col("place") <= k + SPARE)
+    a = queries.select(F.col("uid").alias("query"), F.col("id").alias("query_id"), F.col("vector").alias("a"))
+    b = rows.select("uid", F.col("id").alias("vec_id"), F.col("vector").alias("b"))
+    score = F.aggregate(F.zip_with("a", "b", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
+    exact = few.join(a, "query").join(b, "uid").select("query", "query_id", "vec_id", "uid", score.alias("score"))
+    rank = F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), "vec_id", "uid"))
+    return exact.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
