@@ -23,15 +23,17 @@ from pyspark.sql import functions as F
 
 from letterlink.llm.common import with_batch_columns, written
 
-#: Bounds: labelled rows that the lexicon is learned from, and entries that are judged.
-LABELLED, CANDIDATES = 20_000, 20_000
+#: Bounds: labelled rows that the lexicon is learned from, and words that a Python worker remembers.
+LABELLED, REMEMBERED = 20_000, 100_000
 STEMS = (4, 5, 6, 7, 8)
 #: Entries must make a document toxic with these log odds, and be so unlikely by chance (natural log, after the number tried).
 ODDS, CHANCE = 0.5, 3.0
 #: Tokens that a negation or an address reaches.
 REACH = 3
 FACTORS = {"insult": 1.0, "addressed": 1.25, "denied": 0.7, "reported": 0.8, "threatened": 1.0}
-THREAT_WEIGHT, MOST = 4.0, 40.0
+THREAT_WEIGHT = 4.0
+#: A sum that leaves no doubt, for the rows of doubt that keep the curve finite.
+SURE = 40.0
 
 #: Fixed word lists, in English, German, French and Spanish.
 TARGETS = frozenset("you your yours yourself u du dich dir dein deine ihr euch sie tu toi te vous ton votre tú usted ustedes ti vosotros".split())
@@ -167,10 +169,10 @@ class Model:
         return total
 
     def probability(self, total: float) -> float:
-        return 1 / (1 + math.exp(-max(-60.0, min(60.0, self.slope * min(total, MOST) + self.offset))))
+        return 1 / (1 + math.exp(-max(-60.0, min(60.0, self.slope * total + self.offset))))
 
 
-def labelled_rows(df: DataFrame, labels: DataFrame, label: str, learn_from: Column, *, id_column: str = "doc_id", bound: int = LABELLED) -> DataFrame:
+def labelled_rows(df: DataFrame, labels: DataFrame, label: str, learn_from: Column, *, id_column: str = "doc_id", text_column: str = "text", bound: int = LABELLED) -> DataFrame:
     """(id, text, label) of about `bound` labelled rows at most that may be learned from, picked by a hash of the id.
 
     Repeated labels of one id are joined to their majority, ties to 1; null labels and ids are left out.
@@ -180,7 +182,7 @@ def labelled_rows(df: DataFrame, labels: DataFrame, label: str, learn_from: Colu
     n = allowed.count()
     if n > bound:
         allowed = allowed.where(F.pmod(F.xxhash64("id"), F.lit(1 << 30)) < F.lit(int((1 << 30) * bound / n)))
-    return df.select(F.col(id_column).alias("id"), F.col("text")).join(allowed, "id")
+    return df.select(F.col(id_column).alias("id"), F.col(text_column).alias("text")).join(allowed, "id")
 
 
 def _stems(words: Column, n: int) -> Column:
@@ -200,7 +202,8 @@ def _tail(bad: Column, all_: Column, base: float) -> Column:
 def learn_lexicon(rows: DataFrame) -> tuple[dict[str, float], dict[str, float]]:
     """Weights of words and of stems that stand mostly in documents of label 1: log odds of a document that has them.
 
-    Candidates are the entries whose document frequencies are least likely by chance. Copies of a document would make all
+    Candidates are the entries whose document frequencies are unlikely by chance; the driver gets all of them, a small part of
+    the words of the bounded number of rows. Copies of a document would make all
     of its words look guilty, so a candidate is judged by its contexts, the distinct words before it: too many of them
     must stand in documents of label 1 alone.
     """
@@ -216,7 +219,7 @@ def learn_lexicon(rows: DataFrame) -> tuple[dict[str, float], dict[str, float]]:
     odds = F.log((F.col("bad") + 0.05) / (F.col("docs") - F.col("bad") + 0.05))
     suspect = counted.where((F.col("bad") > 2) & (F.col("bad") / F.col("docs") > base)).withColumns({"odds": odds, "tail": _tail(F.col("bad"), F.col("docs"), base)})
     tried = math.log(docs) + 5  # about 150 new entries for each document
-    found = suspect.where((F.col("odds") > ODDS) & (F.col("tail") > tried)).orderBy(F.desc("tail"), "n", "w").limit(CANDIDATES).collect()
+    found = suspect.where((F.col("odds") > ODDS) & (F.col("tail") > tried)).collect()
     weights = {(r["n"], r["w"]): r["odds"] for r in found}
 
     def contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -239,19 +242,19 @@ def learn_lexicon(rows: DataFrame) -> tuple[dict[str, float], dict[str, float]]:
     return {w: weights[n, w] for n, w in names if n == 0}, {w: weights[n, w] for n, w in names if n}
 
 
-def fit(df: DataFrame, labels: DataFrame, learn_from: Column, *, label: str = "toxic", id_column: str = "doc_id") -> Model:
+def fit(df: DataFrame, labels: DataFrame, learn_from: Column, *, label: str = "toxic", id_column: str = "doc_id", text_column: str = "text") -> Model:
     """Learn from the labelled rows for which `learn_from` (over the column `id`) holds.
 
     Without any row, or with rows of one label alone, no word insults and only threats score.
     """
-    rows = written(labelled_rows(df, labels, label, learn_from, id_column=id_column).select("text", "label"), "labelled")
+    rows = written(labelled_rows(df, labels, label, learn_from, id_column=id_column, text_column=text_column).select("text", "label"), "labelled")
     words, stems = learn_lexicon(rows)
     plain = Model(words, stems)
 
     def totals(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         marks: dict[str, bool] = {}
         for batch in batches:
-            values = [round(min(plain.total(t, marks), MOST) * 2) / 2 for t in batch.column(0).to_pylist()]
+            values = [round(plain.total(t, marks) * 2) / 2 for t in batch.column(0).to_pylist()]
             yield pa.RecordBatch.from_arrays([pa.array(values, pa.float64()), batch.column(1)], ["total", "label"])
 
     table = rows.mapInArrow(totals, "total double, label int").groupBy("total", "label").count().collect()
@@ -264,7 +267,7 @@ def logistic(table: list[tuple[float, int, int]]) -> tuple[float, float]:
 
     A few rows of doubt keep the curve finite where the labels part; Newton steps are halved until they help.
     """
-    rows = [*table, (0.0, 0, 1), (0.0, 1, 0.1), (MOST, 1, 1), (MOST, 0, 0.1)]
+    rows = [*table, (0.0, 0, 1), (0.0, 1, 0.1), (SURE, 1, 1), (SURE, 0, 0.1)]
     x, y, n = (np.array(c, float) for c in zip(*rows, strict=True))
     design = np.stack([x, np.ones_like(x)])
 
@@ -286,23 +289,23 @@ def logistic(table: list[tuple[float, int, int]]) -> tuple[float, float]:
     return float(max(w[0], 0.05)), float(w[1])
 
 
-def annotate(df: DataFrame, model: Model, *, text_column: str = "text") -> DataFrame:
-    """All columns of `df`, with `toxic_score`: the probability that each whole text is toxic.
+def annotate(df: DataFrame, model: Model, *, text_column: str = "text", name: str = "toxic_score") -> DataFrame:
+    """All columns of `df`, and one more: the probability that each whole text is toxic.
 
-    A null or empty text has no clause and gets the probability of the sum 0.
+    `name` is that of the new column; a column of `df` that has it is replaced. A null or empty text has no clause and gets the probability of the sum 0.
     """
 
     def make():
         marks: dict[str, bool] = {}
 
         def work(texts: list[str | None]) -> list[pa.Array]:
-            if len(marks) > 400_000:
+            if len(marks) > REMEMBERED:
                 marks.clear()
             return [pa.array([model.probability(model.total(t, marks)) for t in texts], pa.float64())]
 
         return work
 
-    return with_batch_columns(df, text_column, {"toxic_score": "double"}, make)
+    return with_batch_columns(df, text_column, {name: "double"}, make)
 
 
 def score(df: DataFrame, model: Model, *, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
