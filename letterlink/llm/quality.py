@@ -22,6 +22,8 @@ from letterlink.llm.toxicity import labelled_rows
 
 #: Labelled rows that the model is fitted on at most, and features that n-grams are hashed to.
 LABELLED, FEATURES = 8_000, 1 << 18
+#: Features of all rows together that the driver gets.
+ENTRIES = 20_000_000
 #: Documents in which a feature must stand to count, smoothing of the counts, price of a margin's violation, rounds of descent.
 LEAST, SMOOTH, PRICE, ROUNDS = 3, 1.0, 0.02, 12
 REMEMBERED = 300_000
@@ -90,13 +92,20 @@ class Model:
         return float(1 / (1 + np.exp(-np.clip(self.slope * margin + self.offset, -60, 60))))
 
 
-def log_count_ratios(rows: list[np.ndarray], y: np.ndarray) -> np.ndarray:
-    """Smoothed log ratio of the features' shares in the rows of class +1 and -1; 0 for features of too few rows."""
-    counts = [np.bincount(np.concatenate([np.zeros(0, np.int64), *(r for r, c in zip(rows, y, strict=True) if c == k)]).astype(np.int64), minlength=FEATURES) for k in (1, -1)]
-    shares = [(SMOOTH + c) / (SMOOTH * 2 + max(1, (y == k).sum())) for c, k in zip(counts, (1, -1), strict=True)]
+def log_count_ratios(counts: np.ndarray, rows: tuple[int, int]) -> np.ndarray:
+    """Smoothed log ratio of the features' shares in the rows of class +1 and -1; 0 for features of too few rows.
+
+    `counts` has the rows of each class (first +1) that hold a feature, `rows` those of the class.
+    """
+    shares = [(SMOOTH + c) / (SMOOTH * 2 + max(1, n)) for c, n in zip(counts, rows, strict=True)]
     return np.where(counts[0] + counts[1] >= LEAST, np.log(shares[0] / shares[1]), 0.0)
 
 
+def class_counts(rows: list[np.ndarray], y: np.ndarray) -> np.ndarray:
+    """(2, feature): in how many rows of class +1 and -1 each feature stands."""
+    return np.stack([np.bincount(np.concatenate([np.zeros(0, np.int64), *(r for r, c in zip(rows, y, strict=True) if c == k)]).astype(np.int64), minlength=FEATURES) for k in (1, -1)])
+
+
 def dual_descent(rows: list[np.ndarray], y: np.ndarray, scale: np.ndarray, *, price: float = PRICE, rounds: int = ROUNDS, seed: int = 5) -> tuple[np.ndarray, float]:
     """Weights and bias that minimise the hinge loss of rows of scaled indicators, one dual variable at a time.
 
@@ -135,8 +144,11 @@ def calibrate(margins: np.ndarray, y: np.ndarray) -> tuple[float, float]:
     return float(max(w[0], 1e-3)), float(w[1])
 
 
-def fit_rows(rows: list[np.ndarray], labels: np.ndarray) -> Model:
-    """Fit on rows of features in a fixed order; every fifth row only sets the logistic step."""
+def fit_rows(rows: list[np.ndarray], labels: np.ndarray, counts: np.ndarray | None = None, sizes: tuple[int, int] | None = None) -> Model:
+    """Fit on rows of features in a fixed order; every fifth row only sets the logistic step.
+
+    `counts` and `sizes`, as in `log_count_ratios`, are those of all learning rows where `rows` are a sample of them.
+    """
     y = np.where(labels > 0, 1, -1)
     if len(set(y.tolist())) < 2:
         share = (labels.sum() + 1) / (len(labels) + 2)
@@ -145,14 +157,16 @@ def fit_rows(rows: list[np.ndarray], labels: np.ndarray) -> Model:
     if len(set(y[own].tolist())) < 2 or len(set(y[~own].tolist())) < 2:
         own = np.ones(len(y), bool)
     train = [r for r, k in zip(rows, own, strict=True) if k]
-    weights, bias = dual_descent(train, y[own], log_count_ratios(train, y[own]))
+    if counts is None:
+        counts, sizes = class_counts(train, y[own]), (int((y[own] == 1).sum()), int((y[own] == -1).sum()))
+    weights, bias = dual_descent(train, y[own], log_count_ratios(counts, sizes))
     rest = ~own if not own.all() else own
     margins = np.array([weights[r].sum() + bias for r, k in zip(rows, rest, strict=True) if k])
     return Model(weights, bias, *calibrate(margins, y[rest]))
 
 
-def features(df: DataFrame, *, carry: list[str]) -> DataFrame:
-    """The columns `carry` and the features of `text`."""
+def features(df: DataFrame, *, carry: list[str], text_column: str = "text") -> DataFrame:
+    """The columns `carry` and the features of each whole text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         extract = Features()
@@ -163,18 +177,31 @@ def features(df: DataFrame, *, carry: list[str]) -> DataFrame:
             yield pa.RecordBatch.from_arrays([*batch.columns[1:], lists], [*carry, "features"])
 
     kinds = ", ".join(f"`{c}` {df.schema[c].dataType.simpleString()}" for c in carry)
-    return df.select("text", *carry).mapInArrow(run, f"{kinds}, features array<int>")
+    return df.select(df[text_column].alias("_text"), *carry).mapInArrow(run, f"{kinds}, features array<int>")
 
 
-def fit(df: DataFrame, labels: DataFrame, learn_from: Column, *, label: str = "quality", id_column: str = "doc_id", bound: int = LABELLED) -> Model:
+def fit(df: DataFrame, labels: DataFrame, learn_from: Column, *, label: str = "quality", id_column: str = "doc_id", text_column: str = "text", bound: int = LABELLED, entries: int = ENTRIES) -> Model:
     """Fit on at most about `bound` labelled rows for which `learn_from` (over the column `id`) holds.
 
-    Executors turn whole texts into features; the driver gets these (a few thousand numbers a row at most 2**18) in the
-    order of a hash. Without labelled rows of both classes every text gets the smoothed share of label 1.
+    Executors turn whole texts into features. The driver gets rows of about `entries` features together (four bytes each),
+    all of them or, where they are longer, a part picked by a hash of the id; then the counts behind the ratios are taken by
+    the executors over all rows, and the driver gets those of at most 2**18 features. Without labelled rows of both classes
+    every text gets the smoothed share of label 1.
     """
-    rows = written(features(labelled_rows(df, labels, label, learn_from, id_column=id_column, bound=bound), carry=["id", "label"]), "features")
-    got = rows.orderBy(F.xxhash64("id"), "id", F.xxhash64("features")).toPandas()
-    return fit_rows([np.asarray(f, np.int64) for f in got["features"]], got["label"].to_numpy(np.int64) if len(got) else np.zeros(0, np.int64))
+    labelled = labelled_rows(df, labels, label, learn_from, id_column=id_column, text_column=text_column, bound=bound)
+    rows = written(features(labelled, carry=["id", "label"]), "features")
+    facts = rows.agg(F.sum(F.size("features").cast("long")).alias("entries"), F.sum("label").alias("good"), F.count("*").alias("n")).first()
+    share, counts, sizes = entries / max(1, facts["entries"] or 0), None, None
+    if share < 1:
+        each = rows.select("label", F.explode("features").alias("f")).groupBy("f").agg(F.sum("label").alias("good"), F.count("*").alias("n")).collect()
+        counts, sizes = np.zeros((2, FEATURES), np.int64), (facts["good"], facts["n"] - facts["good"])
+        for r in each:
+            counts[:, r["f"]] = r["good"], r["n"] - r["good"]
+        rows = rows.where(F.pmod(F.xxhash64("id", F.lit("sample")), F.lit(1 << 30)) < F.lit(int(share * (1 << 30))))
+    got = rows.orderBy(F.xxhash64("id"), "id", F.xxhash64("features")).select("label", "features").toArrow()
+    lists = got.column("features").combine_chunks()
+    starts, values = lists.offsets.to_numpy(), lists.values.to_numpy()
+    return fit_rows([values[a:b] for a, b in zip(starts[:-1], starts[1:], strict=True)] if len(lists) else [], got.column("label").to_numpy().astype(np.int64), counts, sizes)
 
 
 def score(df: DataFrame, model: Model, *, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
