@@ -10,6 +10,8 @@ written again.
 from __future__ import annotations
 
 import heapq
+import json
+import uuid
 from dataclasses import dataclass
 
 import numpy as np
@@ -17,11 +19,13 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from letterlink.llm.common import fresh_path, running_totals, written
+from letterlink.llm.common import fresh_names, fresh_path, id_name, remove, running_totals, written
 
 NEW_SHARDS, OLD_SHARDS = 24, 16
 #: A unit over 1 / LARGE of a shard is a block of its own.
 LARGE = 128
+#: The partition column of a layout's folders.
+_PART = "_letterlink_shard"
 #: Hash buckets of small units for each old shard.
 BUCKETS = 512
 
@@ -171,50 +175,119 @@ def with_slots(rows: DataFrame) -> DataFrame:
     return running_totals(rows, "shard", order, {"slot": F.lit(1)})
 
 
-def rewrite(df: DataFrame, done: DataFrame, path: str, *, id_column: str = "doc_id", text_column: str = "text") -> list[int]:
-    """Write the shards that lose or gain rows as Parquet under `path` (shard=N folders); the numbers of these shards.
+@dataclass(frozen=True)
+class Layout:
+    """Shards as Parquet folders under `root`, and the version in whose folder each shard's files lie.
 
-    `done` is the `rows` of a Resharding of `df`. Shards whose rows all stay, and to which none come, are left alone;
-    the folder of a shard that loses all of its rows is removed. `df` may be read from `path`.
+    Files are never overwritten. A new version is a folder with the shards that changed; the manifest that names it is
+    written last and renamed into place, so that a reader sees all of a version or nothing of it, and an interrupted rewrite
+    leaves the version before as it was.
     """
-    changed = done.where("shard <> old_shard").select(F.explode(F.array("shard", "old_shard")).alias("shard")).distinct()
-    touched = sorted(r["shard"] for r in changed.collect())
-    if not touched:
-        return []
-    target = done.where(F.col("shard").isin(touched)).select(F.col("id").alias("_id"), F.col("text_hash").alias("_hash"), "shard").distinct()
-    named = df.withColumn("_text_hash", F.xxhash64(text_column))
-    moved = named.join(target, named[id_column].eqNullSafe(F.col("_id")) & (F.col("_text_hash") == F.col("_hash"))).drop("_id", "_hash", "_text_hash")
-    left = {r["shard"] for r in target.select("shard").distinct().collect()}
-    moved.write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("shard").parquet(path)
-    for shard in set(touched) - left:
-        _remove(df.sparkSession, f"{path}/shard={shard}")
-    return touched
+
+    root: str
+    version: int
+    shards: dict[int, int]
+
+    @classmethod
+    def create(cls, df: DataFrame, root: str, shard: Column) -> Layout:
+        """Write all rows as version 0."""
+        return cls(root, -1, {})._with(df, shard, [])
+
+    @classmethod
+    def load(cls, spark: SparkSession, root: str) -> Layout:
+        """The newest version whose manifest stands."""
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path
+        files = path(root).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+        names = [f.getPath().getName() for f in files.listStatus(path(f"{root}/manifest"))]
+        newest = max(int(n[:-5]) for n in names if n.endswith(".json") and n[:-5].isdigit())
+        lines = spark.read.text(f"{root}/manifest/{newest}.json").collect()
+        return cls(root, newest, {int(k): v for k, v in json.loads(lines[0]["value"]).items()})
+
+    def read(self, spark: SparkSession, schema: T.StructType, shard: str = "shard") -> DataFrame:
+        """All rows, with the shard that each lies in."""
+        full, out = T.StructType([*schema, T.StructField(shard, T.IntegerType())]), None
+        for version in sorted(set(self.shards.values())):
+            base = f"{self.root}/v{version}"
+            paths = [f"{base}/{_PART}={k}" for k, v in sorted(self.shards.items()) if v == version]
+            stored = T.StructType([*schema, T.StructField(_PART, T.IntegerType())])
+            one = spark.read.schema(stored).option("basePath", base).parquet(*paths).withColumnRenamed(_PART, shard)
+            out = one if out is None else out.unionByName(one)
+        return out if out is not None else spark.createDataFrame([], full)
+
+    def _with(self, df: DataFrame, shard: Column, touched: list[int]) -> Layout:
+        """A new version in which the rows of `df` are all rows of the touched shards and of those that they name."""
+        spark, version = df.sparkSession, self.version + 1
+        base = f"{self.root}/v{version}"
+        df.withColumn(_PART, shard.cast("int")).write.mode("overwrite").partitionBy(_PART).parquet(base)
+        jvm = spark.sparkContext._jvm
+        path = jvm.org.apache.hadoop.fs.Path
+        files = path(base).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+        names = [f.getPath().getName() for f in files.listStatus(path(base))]
+        held = {int(n.split("=")[1]): version for n in names if n.startswith(f"{_PART}=")}
+        shards = {k: v for k, v in self.shards.items() if k not in touched} | held
+        waiting = path(f"{self.root}/manifest/.{version}.{uuid.uuid4().hex}")
+        out = files.create(waiting)
+        out.write(bytearray(json.dumps(shards).encode()))
+        out.close()
+        if not files.rename(waiting, path(f"{self.root}/manifest/{version}.json")):
+            raise RuntimeError(f"version {version} stands already")
+        return Layout(self.root, version, shards)
+
+    def delete_older(self, spark: SparkSession) -> None:
+        """Delete the folders that this version no longer reads; for when no reader is at an older one."""
+        for version in range(self.version):
+            folder = f"{self.root}/v{version}"
+            if version not in self.shards.values():
+                remove(spark, folder)
+                continue
+            path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path
+            files = path(folder).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+            for f in files.listStatus(path(folder)):
+                name = f.getPath().getName()
+                if name.startswith(f"{_PART}=") and self.shards.get(int(name.split("=")[1])) != version:
+                    remove(spark, f"{folder}/{name}")
 
 
-def _remove(spark: SparkSession, path: str) -> None:
-    folder = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-    folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(folder, True)
+def rewrite(layout: Layout, done: Resharding, rows: DataFrame, *, id_column: str = "doc_id", text_column: str = "text", old: str = "old_shard") -> tuple[Layout, list[int]]:
+    """A version of the layout in which each row lies in its new shard, and the shards whose files were written again.
+
+    `rows` are those read from `layout`, with `old` as the shard that each lies in, and `done` is the Resharding of them.
+    Shards that neither lose nor gain rows keep their files; a shard that loses all rows is in the new version no more. Rows
+    are told apart by old shard, id (null is one id) and text (null is not the empty text); rows that agree in these go the
+    same way, so that repeats stay as many as they were.
+    """
+    changed = done.rows.where("shard <> old_shard").select(F.explode(F.array("shard", "old_shard")).alias("shard")).distinct()
+    touched = sorted(r["shard"] for r in changed.collect())  # shards, of which there are few
+    if not touched:
+        return layout, []
+    kept = rows.columns
+    name, mark, goal = fresh_names(kept, "_id", "_hash", "_shard")
+    source = F.col("old_shard").isin(touched)
+    target = done.rows.where(source).select(id_name(F.col("id")).alias(name), F.coalesce("text_hash", F.lit(0)).alias(mark), F.col("old_shard").alias(old), F.col("shard").alias(goal)).distinct()
+    named = rows.where(F.col(old).isin(touched)).withColumns({name: id_name(F.col(id_column)), mark: F.coalesce(F.xxhash64(text_column), F.lit(0))})
+    moved = named.join(target, [name, mark, old]).select(*(c for c in kept if c != old), F.col(goal).alias(_PART))
+    return layout._with(moved, F.col(_PART), touched), touched
 
 
 def moved_files(df: DataFrame, *, id_column: str = "doc_id", text_column: str = "text", old_shards: int = OLD_SHARDS, new_shards: int = NEW_SHARDS) -> DataFrame:
     """Write `df` in the default old layout to the shared folder, reshard these files, and read all shards back.
 
-    id, size, text_crc32, old_shard and shard: text columns of the bytes read, `shard` of the folder they lie in.
+    id, size, text_crc32, old_shard and shard: text columns of the bytes read, `shard` of the folder they lie in. The files of
+    a row also hold the shard that it came from.
     """
-    spark, path = df.sparkSession, fresh_path(df.sparkSession, "shards")
-    kinds = df.select(id_column, text_column).schema
-    laid = df.select(id_column, text_column, default_layout(F.xxhash64(text_column), old_shards).alias("shard"))
-    laid.write.partitionBy("shard").parquet(path)
-    before = spark.read.schema(T.StructType([*kinds, T.StructField("shard", T.IntegerType())])).parquet(path).withColumnRenamed("shard", "old_shard")
-    done = reshard(before, id_column=id_column, text_column=text_column, old_shard=F.col("old_shard"), old_shards=old_shards, new_shards=new_shards)
-    rewrite(before, done.rows, path, id_column=id_column, text_column=text_column)
-    # a shard that was left alone has files without the column old_shard
-    after = spark.read.schema(T.StructType([*kinds, T.StructField("old_shard", T.IntegerType()), T.StructField("shard", T.IntegerType())])).parquet(path)
+    spark, root = df.sparkSession, fresh_path(df.sparkSession, "shards")
+    laid = df.select(id_column, text_column, default_layout(F.xxhash64(text_column), old_shards).alias("old_shard"))
+    schema = laid.schema
+    layout = Layout.create(laid, root, F.col("old_shard"))
+    before = layout.read(spark, schema)
+    done = reshard(before, id_column=id_column, text_column=text_column, old_shard=F.col("shard"), old_shards=old_shards, new_shards=new_shards)
+    layout, _ = rewrite(layout, done, before, id_column=id_column, text_column=text_column, old="shard")
+    layout.delete_older(spark)
     text = F.col(text_column)
-    return written(after.select(
+    return written(layout.read(spark, schema).select(
         F.col(id_column).alias("id"),
         (F.coalesce(F.octet_length(text), F.lit(0)) + 8).cast("long").alias("size"),
         F.crc32(F.coalesce(text, F.lit("")).cast("binary")).alias("text_crc32"),
-        F.coalesce("old_shard", "shard").alias("old_shard"),
+        "old_shard",
         "shard",
     ), "read-back")
