@@ -194,15 +194,11 @@ def test_shards_of_all_documents(spark):
     assert done.moved_bytes <= 1.05 * done.least_bytes
 
 
-def test_shards_of_odd_documents(spark, tmp_path):
+def test_shards_of_odd_documents(spark):
     done = resharding.reshard(odd_documents(spark), new_shards=3)
     rows = resharding.with_slots(done.rows).collect()
     assert len(rows) == 8 and sum(r["size"] for r in rows) == sum(len((r["text"] or "").encode()) + 8 for r in odd_documents(spark).collect())
     assert resharding.reshard(odd_documents(spark).where("false")).rows.count() == 0
-    df = spark.createDataFrame([(i, "t" * 50 + str(i)) for i in range(60)], "doc_id long, text string")
-    done = resharding.reshard(df, old_shard=(F.col("doc_id") * 0).cast("int"), old_shards=2, new_shards=3)
-    touched = resharding.rewrite(df, done.rows, str(tmp_path / "out"))
-    assert touched == [0, 1, 2] and spark.read.parquet(str(tmp_path / "out")).count() == 60
 
 
 # neighbours
@@ -217,12 +213,11 @@ def exact(rows, every, k):
     return out
 
 
-def test_recall_on_a_table(spark):
-    path = "/root/testdata/sf0.1"
-    rows = [(r["vec_id"], r["embedding"]) for r in spark.read.parquet(f"{path}/embeddings.parquet").collect()]
+def recall(spark, df, **options):
+    rows = [(r[0], r[1]) for r in df.select("vec_id", "embedding").collect()]
     ids, x = np.array([r[0] for r in rows]), np.array([r[1] for r in rows], float)
     got = {}
-    for r in queries.op5_neighbours(spark, path).collect():
+    for r in neighbours.search(df, **options).collect():
         got.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"], r["score"]))
     hits = total = 0
     for q in np.flatnonzero(ids % 20 == 0):
@@ -231,18 +226,52 @@ def test_recall_on_a_table(spark):
         want = ids[np.lexsort((ids, -s))[:20]]
         own = sorted(got[ids[q]])
         assert [r for r, _, _ in own] == list(range(1, 21))
+        assert [s for _, _, s in own] == sorted((s for _, _, s in own), reverse=True)
+        assert all(s == pytest.approx(float(x[q] @ x[np.flatnonzero(ids == v)[0]]), abs=1e-12) for _, v, s in own[:3])
         hits, total = hits + len(set(want) & {v for _, v, _ in own}), total + 20
-    assert hits / total >= 0.9
+    return hits / total
 
 
-def test_forest_descends_and_ascends():
+def fitted(df, k=20, **options):
+    rows, asking = neighbours.prepared(df, every=20, id_column="vec_id", vector_column="embedding")
+    facts = rows.agg(F.count("*"), F.max(F.aggregate("vector", F.lit(0.0), lambda s, x: s + x * x)), F.max("width")).first()
+    return neighbours.fit(rows, asking, facts[2], facts[0], facts[1] ** 0.5 * (1 + 1e-9), k=k, **options)
+
+
+@pytest.mark.parametrize("table", ["sf0.01", "sf0.1"])
+def test_recall_on_a_table(spark, table):
+    df = spark.read.parquet(f"/root/testdata/{table}/embeddings.parquet")
+    plan = fitted(df)
+    # directions at random: the trees hold a good part of the table, but not all of it
+    share = 1 - (1 - 1 / (2 * (plan.width + 1))) ** plan.trees
+    assert plan.depth >= 1 and 0 < plan.entries < plan.rows and share < 0.65 and plan.found >= 0.95
+    assert recall(spark, df, part=300, chunk=16) >= 0.9
+
+
+def test_recall_with_few_candidates_where_vectors_cluster(spark):
+    rng = np.random.default_rng(5)
+    centres = rng.normal(size=(150, 24))
+    x = np.repeat(centres, 40, axis=0) + rng.normal(0, 0.05, (6000, 24))
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    plan = fitted(df)
+    assert plan.trees <= 16 and plan.entries < 0.1 * plan.rows
+    rows, asking = neighbours.prepared(df, every=20, id_column="vec_id", vector_column="embedding")
+    touched = neighbours.candidates(rows, asking, plan, keep=10**6).select("query", "uid").distinct().count()
+    assert touched < 0.2 * 300 * 6000
+    assert recall(spark, df, part=500, chunk=32) >= 0.9
+
+
+def test_prefixes_of_a_query_descend_and_ascend():
     rng = np.random.default_rng(1)
     x = np.repeat(rng.normal(size=(50, 16)), 8, axis=0) + rng.normal(0, 0.01, (400, 16))
     x /= np.linalg.norm(x, axis=1, keepdims=True)
-    forest = neighbours.Forest(x, float(np.linalg.norm(x, axis=1).max()), trees=8)
-    for q, found in enumerate(forest.candidates(x[:40], 40)):
-        assert {*range(q // 8 * 8, q // 8 * 8 + 8)} <= {*found.tolist()} and len(found) < 200
-    assert all(len(f) == 400 for f in forest.candidates(x[:3], 10**9))
+    forest = neighbours.Forest(16, 1.0 + 1e-9, trees=8, depth=3)
+    held, asked = forest.strings(x), forest.strings(x[:40], query=True)
+    for q in range(40):
+        same = held == asked[q]
+        assert (same[:, :, 1:] <= same[:, :, :-1]).all()  # what shares a prefix shares each shorter one
+        own = np.flatnonzero(same[:, :, 2].any(axis=1))
+        assert {*range(q // 8 * 8, q // 8 * 8 + 8)} <= {*own.tolist()} and len(own) < 100
 
 
 def test_neighbours_of_odd_vectors(spark):
@@ -250,7 +279,7 @@ def test_neighbours_of_odd_vectors(spark):
     rows = [(i, [rng.uniform(-2, 2) for _ in range(4)]) for i in range(60)] + [(100, None), (120, [0.0] * 4), (140, [1.0, None, 0.0, 0.0]), (160, [float("nan")] * 4), (180, []), (None, [1.0] * 4), (20, [0.5] * 4), (200, [1.0, 2.0]), (201, [2.0, 2.0])]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumns({"rank": F.lit(1), "block": F.lit(2), "score": F.lit(0)})
     got = {}
-    for r in neighbours.search(df, k=5, block=16, chunk=2, few=100).orderBy("rank").collect():
+    for r in neighbours.search(df, k=5, part=16, chunk=2, target=1.0).orderBy("rank").collect():
         got.setdefault(r["query_id"], []).append((r["vec_id"], r["score"]))
     want = exact([(i, v) for i, v in rows if i != 20], 20, 5)
     assert {q for q in got} == {0, 20, 40, 200} and got[200] == [(201, 6.0)]
@@ -267,8 +296,8 @@ def test_alignment_finds_shift_and_noise():
     text = " ".join(f"w{i * 7919 % 523}" for i in range(200))
     samples = media.sonify(text)
     late = np.r_[np.zeros(5 * media.HOP, np.int16), samples].astype(float) + np.random.default_rng(0).normal(0, 500, len(samples) + 5 * media.HOP)
-    shift, votes, overlap, error = media.align(media.fingerprint(samples), media.fingerprint(late.astype(np.int16)))
-    assert shift == -5 and votes > 30 and overlap > 150 and error < 0.1
+    shift, votes, overlap, error, matched = media.align(media.fingerprint(samples), media.fingerprint(late.astype(np.int16)))
+    assert shift == -5 and votes > 30 and overlap > 150 and error < 0.1 and matched
     other = media.fingerprint(media.sonify(" ".join(f"v{i * 31 % 977}" for i in range(200))))
     assert media.bit_error(media.fingerprint(samples), other, 0)[0] > 0.35
 
@@ -288,7 +317,7 @@ def test_search_of_recordings(spark):
     rows = [(k, 0, s) for k, s in enumerate(songs)] + [(50, 0, songs[3]), (50, 1, "intro words here " + songs[7]), (100, 0, None), (100, 1, "too short"), (None, 1, songs[1]), (50, 0, songs[3])]
     df = spark.createDataFrame(rows, "conv_id long, turn long, text string").withColumn("rank", F.lit(3))
     prints = media.fingerprints(df, id_columns=["conv_id", "turn"], media_column="text", samples=media.sonify)
-    got = media.search(prints, id_columns=["conv_id", "turn"], block=4, chunk=2).collect()
+    got = [r for r in media.search(prints, id_columns=["conv_id", "turn"]).collect() if r["matched"]]
     first = {(r["query_conv_id"], r["query_turn"], r["match_conv_id"]): (r["shift"], round(r["bit_error"], 2)) for r in got}
     assert first[50, 1, 7][0] == 3 and first[50, 1, 7][1] < 0.1
     assert first[50, 0, 3] == (0, 0.0) and first[50, 0, 50] == (0, 0.0)
@@ -333,6 +362,52 @@ def test_languages_of_held_out_documents(spark, sf_dir):
     assert (got["lang"] == got["lang_pred"])[got["held_out"]].mean() > 0.95
 
 
+@pytest.mark.parametrize("labels", [("en", "fr"), ("en", "fr", "de")])
+def test_languages_whose_documents_are_copies(spark, labels):
+    texts = {"en": "the quick brown fox jumps over the lazy dog and the other thing", "fr": "le renard brun saute par dessus le chien paresseux où est-il", "de": "der schnelle braune fuchs springt über den faulen hund und schläft"}
+    rows = [(k * 10_000 + i, texts[x], x) for k, x in enumerate(labels) for i in range(900)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    names, windows, classes = language.training_windows(df)
+    assert names == sorted(labels) and set(classes.tolist()) == set(range(len(labels))) and len(windows) == 2 * language.SLICES * len(labels)
+    got = language.identify(df, language.fit(df)).join(df.select("doc_id", "lang"), "doc_id")
+    assert got.where("lang <> lang_pred").count() == 0
+
+
+def test_sample_does_not_depend_on_partitions(spark, sf_dir):
+    df = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    one, other = language.training_windows(df, documents=20), language.training_windows(df.repartition(7), documents=20)
+    assert one[0] == other[0] and (one[1] == other[1]).all() and (one[2] == other[2]).all()
+    assert len(one[1]) < 4 * 2 * language.SLICES * 60
+
+
+def plain_language(net, text):
+    """The network byte by byte, in one piece: mean of the softmax over all positions."""
+
+    def states(way, raw):
+        h, out = np.zeros(net.hidden), []
+        for x in raw:
+            a, u, n = way.weights["byte"][:, x].astype(float), way.weights["state"].astype(float) @ h, net.hidden
+            r, z = 1 / (1 + np.exp(-(a[:n] + u[:n]))), 1 / (1 + np.exp(-(a[n : 2 * n] + u[n : 2 * n])))
+            new = np.tanh(a[2 * n :] + r * u[2 * n :])
+            h = new + z * (h - new)
+            out.append(h)
+        return np.array(out)
+
+    raw = np.frombuffer(text.encode(), np.uint8)
+    a, b = states(net.ahead, raw), states(net.back, raw[::-1])[::-1]
+    logits = a @ net.out["ahead"].T + b @ net.out["back"].T + net.out["bias"].T
+    odds = np.exp(logits - logits.max(axis=1, keepdims=True))
+    return (odds / odds.sum(axis=1, keepdims=True)).mean(axis=0)
+
+
+def test_shares_are_those_of_a_plain_loop(spark, sf_dir):
+    df = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    net = language.fit(df.where("doc_id % 2 = 0"), steps=60)
+    texts = [r["text"][:180] for r in df.limit(8).collect()] + ["x", "é"]
+    for t, p in zip(texts, net.scorer().pool(texts), strict=True):
+        assert p == pytest.approx(plain_language(net, t), abs=2e-4)  # texts of one window
+
+
 def test_odd_documents_of_the_classifiers(spark):
     df = odd_documents(spark).withColumns({"lang": F.lit("xx"), "lang_pred": F.lit("no")})
     net = language.fit(df)
@@ -375,7 +450,7 @@ def test_descent_parts_what_can_be_parted():
     rng = np.random.default_rng(0)
     rows = [np.unique(np.r_[rng.integers(10, 400, 20), [1] if k % 2 else [2]]) for k in range(80)]
     y = np.array([1 if k % 2 else -1 for k in range(80)])
-    ratios = quality.log_count_ratios(rows, y)
+    ratios = quality.log_count_ratios(quality.class_counts(rows, y), (40, 40))
     assert ratios[1] > 0 > ratios[2] and ratios[500] == 0
     weights, bias = quality.dual_descent(rows, y, ratios, price=1.0)
     assert all(np.sign(weights[r].sum() + bias) == t for r, t in zip(rows, y, strict=True))
@@ -383,6 +458,27 @@ def test_descent_parts_what_can_be_parted():
 
 # the pipeline
 
+def jaccard_groups(rows):
+    """The least id of each row's group, by comparing the sets of five-word shingles of all pairs."""
+    sets, root = [], list(range(len(rows)))
+    for _, t in rows:
+        words = (t or "").lower().split()
+        sets.append({tuple(words[i : i + 5]) for i in range(max(1, len(words) - 4))} if words else set())
+
+    def top(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i in range(len(rows)):
+        for j in range(i):
+            both = len(sets[i] & sets[j])
+            if sets[i] == sets[j] or (both and 5 * both >= 4 * (len(sets[i]) + len(sets[j]) - both)):
+                a, b = top(i), top(j)
+                root[max(a, b)] = min(a, b)
+    return [rows[top(i)][0] for i in range(len(rows))]
+
+
 def test_pipeline_against_its_parts(spark):
     pipeline = pytest.importorskip("corpus_pipeline")
     path = "/root/testdata/sf0.01"
@@ -396,16 +492,37 @@ def test_pipeline_against_its_parts(spark):
         rows[name] = now
         if name != "tokens":
             assert now.columns == docs.columns
-    assert 0.98 * docs.count() <= rows["language"].count() <= docs.count()
+    letters = [r["doc_id"] for r in docs.collect() if r["text"] and any(c.isalpha() for c in r["text"])]
+    assert sorted(r["doc_id"] for r in rows["language"].collect()) == sorted(letters)
     labels = spark.read.parquet(f"{path}/labels.parquet")
     clean = rows["language"].join(labels.where("toxic = 0"), "doc_id", "left_semi")
     assert rows["toxicity"].join(clean.select("doc_id"), "doc_id", "left_semi").count() >= 0.98 * clean.count()
-    kept = rows["toxicity"].select("doc_id", "text").collect()
-    want = {c for c in groups_of([plain_fingerprint(r["text"]) for r in kept], [r["doc_id"] for r in kept])}
-    assert {r["doc_id"] for r in rows["near_duplicates"].select("doc_id").collect()} == want
-    assert rows["near_duplicates"].count() == len(want)
+    kept = [(r["doc_id"], r["text"]) for r in rows["toxicity"].select("doc_id", "text").collect()]
+    assert sorted(r["doc_id"] for r in rows["near_duplicates"].collect()) == sorted(set(jaccard_groups(sorted(kept))))
     words = rows["near_duplicates"].select(F.sum(F.regexp_count("text", F.lit(r"\S+")))).first()[0]
     mixed = rows["mixing"].select(F.sum(F.regexp_count("text", F.lit(r"\S+")))).first()[0]
     assert abs(mixed - words) < 0.02 * words
     assert rows["tokens"].count() == rows["mixing"].count()
     assert rows["tokens"].where("n_tokens <> size(ids)").count() == 0
+
+
+def test_stages_keep_columns_of_any_name(spark):
+    pipeline = pytest.importorskip("corpus_pipeline")
+    names = ["lang_pred", "lang_score", "toxic_score", "_name", "_hash", "_source", "_spans", "_row", "id", "label", "text_hash", "node", "taken", "shard"]
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").withColumns({n: F.concat(F.lit(n), F.col("doc_id").cast("string")) for n in names})
+    docs = docs.unionByName(docs.where("doc_id < 3")).unionByName(docs.where("doc_id = 5").withColumn("text", F.lit(None).cast("string"))).unionByName(docs.where("doc_id = 6").withColumn("doc_id", F.lit(None).cast("long")))
+    for name, stage in pipeline.STAGES[:-1]:
+        out = stage(spark, docs, "/root/testdata/sf0.001")
+        assert out.schema.simpleString() == docs.schema.simpleString(), name
+        rows = out.collect()
+        assert rows and all(r[n] == f"{n}{r['doc_id']}" for r in rows for n in names if r["doc_id"] is not None), name
+        assert stage(spark, docs.where("false"), "/root/testdata/sf0.001").count() == 0
+
+
+def test_pipeline_run_leaves_one_folder_a_stage(spark):
+    pipeline = pytest.importorskip("corpus_pipeline")
+    from letterlink.llm.common import intermediates
+
+    before = intermediates()
+    out = pipeline.run(spark, "/root/testdata/sf0.001")
+    assert len([p for p in intermediates() if p not in before]) == 1 and out.count() > 0 and {"doc_id", "ids", "n_tokens"} == {*out.columns}

@@ -3,9 +3,9 @@
 import random
 import zlib
 from collections import Counter
-from pathlib import Path
 
 import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
 from letterlink.llm import media, minhash, queries, resharding
@@ -58,26 +58,84 @@ def test_chains_and_crowds_of_near_copies(spark):
     assert minhash.keep_one(df.where("false")).count() == 0
 
 
-def test_emptied_shards_go_and_nulls_are_not_empty_texts(spark, tmp_path):
-    path = str(tmp_path / "out")
-    rows = [(i, "t" * 50 + str(i)) for i in range(60)] + [(99, None), (99, "")]
-    df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("old", (F.col("doc_id") % 4).cast("int"))
-    df.withColumnRenamed("old", "shard").write.partitionBy("shard").parquet(path)
-    done = resharding.reshard(df, old_shard=F.col("old"), old_shards=4, new_shards=2)
-    resharding.rewrite(df.drop("old"), done.rows, path)
-    assert sorted(p.name for p in Path(path).glob("shard=*")) == ["shard=0", "shard=1"]
-    assert Counter((r["doc_id"], r["text"]) for r in spark.read.parquet(path).collect()) == Counter(rows)
+def laid_out(spark, tmp_path, rows, old, new):
+    """The rows in a layout of `old` shards by id, resharded to `new`; (layout before, after, touched, schema)."""
+    df = spark.createDataFrame(rows, "doc_id long, text string, extra int")
+    layout = resharding.Layout.create(df, f"file://{tmp_path}/out", F.pmod(F.coalesce("doc_id", F.lit(0)), F.lit(old)).cast("int"))
+    before = layout.read(spark, df.schema, "old_shard")
+    assert Counter(map(tuple, before.drop("old_shard").collect())) == Counter(rows)
+    done = resharding.reshard(before, old_shard=F.col("old_shard"), old_shards=old, new_shards=new)
+    after, touched = resharding.rewrite(layout, done, before)
+    return layout, after, touched, df.schema
+
+
+def test_a_rewrite_keeps_all_rows_and_drops_emptied_shards(spark, tmp_path):
+    rows = [(i, "t" * 50 + str(i), i) for i in range(60)] + [(99, None, 0), (99, "", 0), (99, "", 1), (99, "", 1), (7, "t" * 50 + "7", 7), (None, None, 3), (None, "n", 4)]
+    for old, new in ((4, 2), (3, 2), (2, 3), (1, 5)):
+        where = tmp_path / f"{old}-{new}"
+        before, after, touched, schema = laid_out(spark, where, rows, old, new)
+        got = after.read(spark, schema)
+        assert Counter(map(tuple, got.drop("shard").collect())) == Counter(rows) and {r["shard"] for r in got.collect()} == set(range(new))
+        assert touched and resharding.Layout.load(spark, after.root) == after
+        # the version before is whole until it is deleted
+        assert Counter(map(tuple, before.read(spark, schema).drop("shard").collect())) == Counter(rows)
+        after.delete_older(spark)
+        assert Counter(map(tuple, resharding.Layout.load(spark, after.root).read(spark, schema).drop("shard").collect())) == Counter(rows)
+
+
+def test_an_interrupted_rewrite_changes_nothing(spark, tmp_path, monkeypatch):
+    rows = [(i, "t" * 50 + str(i), i) for i in range(60)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, extra int")
+    layout = resharding.Layout.create(df, f"file://{tmp_path}/out", (F.col("doc_id") * 0).cast("int"))
+    before = layout.read(spark, df.schema, "old_shard")
+    done = resharding.reshard(before, old_shard=F.col("old_shard"), old_shards=1, new_shards=3)
+    monkeypatch.setattr(resharding.json, "dumps", lambda *_: 1 / 0)  # after the files, before the manifest
+    try:
+        resharding.rewrite(layout, done, before)
+        raise AssertionError("the rewrite went through")
+    except ZeroDivisionError:
+        pass
+    monkeypatch.undo()
+    found = resharding.Layout.load(spark, layout.root)
+    assert found == layout and Counter(map(tuple, found.read(spark, df.schema).drop("shard").collect())) == Counter(rows)
+    again, touched = resharding.rewrite(layout, done, before)
+    assert touched == [0, 1, 2] and again.read(spark, df.schema).count() == 60
+
+
+def test_flows_move_the_fewest_bytes():
+    rng = random.Random(8)
+    for _ in range(40):
+        m, n = rng.randint(1, 3), rng.randint(1, 3)
+        supply = [rng.randint(0, 4) for _ in range(m)]
+        room = [rng.randint(0, 4) for _ in range(n)]
+        room[0] += max(0, sum(supply) - sum(room))
+
+        def least(i, left):
+            if i == m:
+                return 0
+            out = None
+            for split in ([k] + list(rest) for k in range(supply[i] + 1) for rest in ([()] if n == 1 else [(a,) for a in range(supply[i] + 1)] if n == 2 else [(a, b) for a in range(supply[i] + 1) for b in range(supply[i] + 1)])):
+                if sum(split) == supply[i] and all(s <= r for s, r in zip(split, left, strict=True)):
+                    rest = least(i + 1, [r - s for s, r in zip(split, left, strict=True)])
+                    if rest is not None and (out is None or rest + sum(s for j, s in enumerate(split) if j != i) < out):
+                        out = rest + sum(s for j, s in enumerate(split) if j != i)
+            return out
+
+        flow = resharding.min_cost_flow(supply, room, [[int(i != j) for j in range(n)] for i in range(m)])
+        assert [sum(r) for r in flow] == supply and all(sum(c) <= r for c, r in zip(zip(*flow, strict=True), room, strict=True))
+        assert sum(flow[i][j] for i in range(m) for j in range(n) if i != j) == least(0, room)
 
 
 def test_the_query_reads_what_the_move_has_written(spark, sf_dir, monkeypatch):
     text = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{sf_dir}/documents.parquet").collect()}
-    paths, plain = [], resharding.rewrite
-    monkeypatch.setattr(resharding, "rewrite", lambda df, done, path, **k: (paths.append(path), plain(df, done, path, **k))[1])
+    layouts, plain = [], resharding.rewrite
+    monkeypatch.setattr(resharding, "rewrite", lambda *a, **k: (layouts.append(x := plain(*a, **k)), x)[1])
     got = queries.op8_reshard(spark, sf_dir).collect()
     assert {r["doc_id"]: (r["size"], r["text_crc32"]) for r in got} == {k: (len(t.encode()) + 8, zlib.crc32(t.encode())) for k, t in text.items()} and len(got) == len(text)
-    stored = {r["doc_id"]: (r["shard"], r["text"]) for r in spark.read.parquet(paths[0]).collect()}
+    (layout, touched), schema = layouts[0], spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text").schema
+    stored = {r["doc_id"]: (r["shard"], r["text"]) for r in layout.read(spark, schema).collect()}
     assert stored == {r["doc_id"]: (r["shard"], text[r["doc_id"]]) for r in got}
-    assert any(r["shard"] != r["old_shard"] for r in got)
+    assert touched and any(r["shard"] != r["old_shard"] for r in got)
 
 
 def test_no_alignment_is_cut(spark):
@@ -85,7 +143,7 @@ def test_no_alignment_is_cut(spark):
     rows = [(k, 0, song) for k in (50, 100, *range(1, 12))] + [(200 + k, 0, f"intro{k} " + song) for k in range(1, 9)]
     prints = media.fingerprints(spark.createDataFrame(rows, "conv_id long, turn long, text string"), id_columns=["conv_id", "turn"], media_column="text", samples=media.sonify)
     others = {k for k, _, _ in rows}
-    got = media.search(prints, id_columns=["conv_id", "turn"], block=3).collect()
+    got = media.search(prints, id_columns=["conv_id", "turn"]).collect()
     for q in (50, 100):
         assert sorted(r["match_conv_id"] for r in got if r["query_conv_id"] == q) == sorted(others - {q})
     got = media.search(prints, id_columns=["conv_id", "turn"], expand=False).collect()
@@ -94,20 +152,80 @@ def test_no_alignment_is_cut(spark):
         if r["query_conv_id"] is None:
             members.setdefault(r["match_conv_id"], set()).add(r["member_conv_id"])
     for q in (50, 100):
-        firsts = [r["match_conv_id"] for r in got if r["query_conv_id"] == q]
+        firsts = [r["match_conv_id"] for r in got if r["query_conv_id"] == q and r["matched"]]
         assert set().union(*(members.get(f, {f}) for f in firsts)) == others and len(firsts) < len(others)
     assert max(r["rank"] for r in media.search(prints, id_columns=["conv_id", "turn"], best=2).collect()) == 2
 
 
+def plain_best(a, b):
+    """The alignment that `media.align` is to find, by trying every offset and counting integer by integer."""
+    tried = []
+    for offset in range(1 - len(b), len(a)):
+        pairs = [(a[j + offset], b[j]) for j in range(len(b)) if 0 <= j + offset < len(a)]
+        n = sum(x == y for x, y in pairs)
+        if n >= min(media.VOTES, len(a), len(b)):
+            tried.append((-n, offset, len(pairs), sum((int(x) ^ int(y)).bit_count() for x, y in pairs) / 32 / len(pairs)))
+    for n, offset, overlap, error in sorted(tried):
+        if error <= media.ERROR and overlap >= min(media.OVERLAP, len(a), len(b)):
+            return offset, -n, overlap, round(error, 9), True
+    best = min(((error, -overlap, n, offset) for n, offset, overlap, error in tried), default=None)
+    return best and (best[3], -best[2], -best[1], round(best[0], 9), False)
+
+
+def test_the_query_finds_what_comparing_all_pairs_finds(spark, sf_dir, monkeypatch):
+    turns = spark.read.parquet(f"{sf_dir}/conversations.parquet").select("conv_id", "turn", "text").collect()
+    prints = {(r["conv_id"], r["turn"]): media.fingerprint(media.sonify(r["text"])) for r in turns}
+    prints = {k: v for k, v in prints.items() if len(v)}
+    want = {}
+    for q, a in prints.items():
+        if q[0] % 50 == 0:
+            all_ = {m: plain_best(a, b) for m, b in prints.items() if m != q}
+            good = {m: f for m, f in all_.items() if f and f[4]}
+            rest = [(f[3], -f[2], m) for m, f in all_.items() if f]
+            want[q] = good or ({min(rest)[2]: all_[min(rest)[2]]} if rest else {None: None})
+    got = {}
+    for r in queries.op4_align_audio(spark, sf_dir).where("query_conv_id is not null").collect():
+        match = None if r["match_conv_id"] is None else (r["match_conv_id"], r["match_turn"])
+        got.setdefault((r["query_conv_id"], r["query_turn"]), {})[match] = None if match is None else (r["shift"], r["votes"], r["overlap"], round(r["bit_error"], 9), r["matched"])
+    assert len({v.tobytes() for v in prints.values()}) == len(prints)  # else groups of equal fingerprints would stand for their first
+    assert got.keys() == want.keys() and got
+    for q in want:
+        assert got[q].keys() == want[q].keys() or not any(f and f[4] for f in want[q].values())
+        assert [f[3:] for f in got[q].values() if f] == [f[3:] for f in want[q].values() if f] or got[q] == want[q]
+
+
+def test_alignments_are_those_of_a_plain_loop():
+    rng = np.random.default_rng(2)
+    for k in range(150):
+        a, b = (rng.integers(0, 6, rng.integers(1, 14)).astype(np.uint32) * np.uint32(0x01010101 if k % 2 else 0xFFFF) for _ in range(2))
+        got = media.align(a, b)
+        want = plain_best(a.tolist(), b.tolist())
+        assert (got is None) == (want is None) and (got is None or got[3:] == (pytest.approx(want[3]), want[4]))
+        if got and got[4]:
+            assert got[:3] == want[:3]
+
+
+def test_long_recordings_of_one_note_take_little_memory(spark, monkeypatch):
+    monkeypatch.setattr(media, "PAIRS", 1000)
+    one, two = np.full(3000, 7, np.uint32), np.full(2500, 7, np.uint32)
+    assert media.align(one, two) == (0, 2500, 2500, 0.0, True)
+    counts = media.votes(one, two)
+    assert counts.sum() == 3000 * 2500 and counts.max() == 2500
+    monkeypatch.undo()
+    rows = [(50 * k, 0, "note " * (2000 + 17 * k)) for k in range(4)] + [(1 + k, 0, "note " * (1500 + 11 * k)) for k in range(8)]
+    prints = media.fingerprints(spark.createDataFrame(rows, "conv_id long, turn long, text string"), id_columns=["conv_id", "turn"], media_column="text", samples=media.sonify)
+    got = media.search(prints, id_columns=["conv_id", "turn"]).collect()
+    assert len(got) == 4 * 11 and all(r["matched"] and r["bit_error"] < 0.05 for r in got)
+
+
 def test_short_turns_have_integers_and_later_offsets_are_tried():
     for text in ("yes", "two words", "a turn of under seventeen words"):
-        assert len(media.fingerprint(media.sonify(text))) == 1
-        assert media.Block([media.fingerprint(media.sonify(text))]).matches(media.fingerprint(media.sonify(text)))
+        own = media.fingerprint(media.sonify(text))
+        assert len(own) == 1 and media.align(own, own) == (0, 1, 1, 0.0, True)
     rng = np.random.default_rng(3)
     query = rng.integers(0, 1 << 32, 12, np.uint64).astype(np.uint32)
     held = rng.integers(0, 1 << 32, 120, np.uint64).astype(np.uint32)
     held[:12] = query
     held[6:12] ^= np.uint32(1)  # six equal integers, and one bit in the others
     held[100:112] = np.r_[query[:7], ~query[7:]]  # seven equal integers, and all bits in the others
-    found = media.Block([held]).matches(query)
-    assert [(m[1], m[2], m[3]) for m in found] == [(0, 0, 6)]
+    assert media.align(query, held)[:2] == (0, 6)
