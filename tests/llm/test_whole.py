@@ -58,6 +58,28 @@ def test_chains_and_crowds_of_near_copies(spark):
     assert minhash.keep_one(df.where("false")).count() == 0
 
 
+@pytest.mark.parametrize("bucket", [2, 16])
+def test_crowds_of_copies_that_differ_in_their_own_ways(spark, monkeypatch, bucket):
+    """No link of a crowd is lost, and pairs are few where edits are not shared."""
+    monkeypatch.setattr(minhash, "BUCKET", bucket)
+    rng, rows = random.Random(6), []
+    base = [f"w{k}" for k in range(60)]
+    for k in range(150):
+        words = list(base)
+        for _ in range(rng.randint(1, 3)):
+            words[rng.randrange(60)] = f"x{k}y{rng.random()}"
+        rows.append((len(rows), " ".join(words)))
+        if k % 5 == 0:  # a second copy of the same edits with one more word
+            rows.append((len(rows), " ".join([*words, "more"])))
+        if k % 7 == 0:
+            rows.append((len(rows), " ".join(words[rng.randint(0, 6) :])))
+    made, plain = [], minhash._crowded
+    monkeypatch.setattr(minhash, "_crowded", lambda *a: (made.append(x := plain(*a)), x)[1])
+    got = minhash.keep_one(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert sorted(r["doc_id"] for r in got.collect()) == sorted(set(jaccard_groups(rows)))
+    assert made[0].count() < 0.1 * len(rows) ** 2
+
+
 def laid_out(spark, tmp_path, rows, old, new):
     """The rows in a layout of `old` shards by id, resharded to `new`; (layout before, after, touched, schema)."""
     df = spark.createDataFrame(rows, "doc_id long, text string, extra int")
