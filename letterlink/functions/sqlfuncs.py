@@ -31,12 +31,12 @@ def linked_spans(scores: list[float], threshold: float, config: LinkConfig = Lin
 def register(spark: SparkSession, model: CooccurrenceModel, prefix: str = "") -> None:
     """link_scores(s): scores of the gaps; linked_runs(s, theta): a table of start, end, seq. Names get the prefix.
 
-    The model goes to every task, so it must be small (see `model.is_small`), and have no `by` columns.
+    The model goes to every task, so it must be small (which is checked), and have no `by` columns.
     """
     if model.by:
         raise ValueError("SQL functions take one model")
     config = model.config
-    dense = DenseModel([tuple(r) for r in model.table().collect()], config)
+    dense = DenseModel([tuple(r) for r in model.small_table().collect()], config)
 
     @F.pandas_udf("array<double>")
     def link_scores(texts: pd.Series) -> pd.Series:

@@ -56,7 +56,7 @@ def stage_counts(base: DataFrame, target: DataFrame, stages: int, config: LinkCo
 def learning_scores(base: DataFrame, target: DataFrame, probe: DataFrame, keys: list[str], stages: int, config: LinkConfig = LinkConfig(), *, by: list[str] | None = None) -> DataFrame:
     """(keys, by, stage, gap, score): scores of the probe sentences under the model of every stage."""
     by = by or []
-    counts = stage_counts(base, target, stages, config, by=by)
+    counts = stage_counts(base, target, stages, config, by=by).persist()  # small, and asked for by each distance
     under = [*by, "stage"]
     table = scoring_table(counts, mutual_information(counts, config, by=under), config, by=under)
     asked = probe.withColumn("stage", F.explode(F.sequence(F.lit(0), F.lit(stages))))

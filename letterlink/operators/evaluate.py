@@ -2,32 +2,33 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from letterlink.operators.relational import overlap_join
+
 CRITERIA = ("covered", "exact", "host_word")
 
 
-def outcome(units: DataFrame, runs: DataFrame, keys: list[str], *, criterion: str = "covered", name: list[str] | None = None) -> DataFrame:
-    """The units with `outcome`: success, partial or failed.
+def outcomes(units: DataFrame, runs: DataFrame, keys: list[str], criteria: tuple[str, ...] = CRITERIA) -> DataFrame:
+    """The units, with a column for each criterion that is success, partial or failed, by one join with the runs.
 
     `covered`: one run holds the whole unit. `exact`: a run is the unit. `host_word`: a run holds the whole word around
-    it (tok_start, tok_end). Partial is any other overlap. `name` are columns that name a unit within its sentence.
+    it (tok_start, tok_end). Partial is any other overlap.
     """
-    name = name or ["pos"]
-    spans = runs.select(*keys, F.col("start").alias("r_start"), F.col("end").alias("r_end"))
-    a, b = units.alias("a"), spans.alias("b")
-    on = (F.col("a.start") < F.col("b.r_end")) & (F.col("b.r_start") < F.col("a.end"))
-    for k in keys:
-        on = on & (F.col(f"a.{k}") == F.col(f"b.{k}"))
-    s, e, rs, re_ = (F.col(c) for c in ("a.start", "a.end", "b.r_start", "b.r_end"))
+    met = overlap_join(units, runs.select(*keys, "start", "end"), keys, "left")
+    s, e, rs, re_ = (F.col(c) for c in ("start", "end", "right_start", "right_end"))
     whole = {"covered": (rs <= s) & (re_ >= e), "exact": (rs == s) & (re_ == e)}
-    if criterion == "host_word":
-        whole["host_word"] = (rs <= F.col("a.tok_start")) & (re_ >= F.col("a.tok_end"))
-    grade = F.when(rs.isNull(), 0).when(whole[criterion], 2).otherwise(1)
-    joined = a.join(b, on, "left").select("a.*", grade.alias("_grade"))
-    best = joined.groupBy(*units.columns).agg(F.max("_grade").alias("_grade"))
-    return best.withColumn("outcome", F.when(F.col("_grade") == 2, "success").when(F.col("_grade") == 1, "partial").otherwise("failed")).drop("_grade")
+    if "host_word" in criteria:
+        whole["host_word"] = (rs <= F.col("tok_start")) & (re_ >= F.col("tok_end"))
+    grades = [F.max(F.when(rs.isNull(), 0).when(whole[c], 2).otherwise(1)).alias(c) for c in criteria]
+    best = met.groupBy(*units.columns).agg(*grades)
+    return best.withColumns({c: F.when(F.col(c) == 2, "success").when(F.col(c) == 1, "partial").otherwise("failed") for c in criteria})
+
+
+def outcome(units: DataFrame, runs: DataFrame, keys: list[str], *, criterion: str = "covered") -> DataFrame:
+    """The units with `outcome` by one criterion (see `outcomes`)."""
+    return outcomes(units, runs, keys, (criterion,)).withColumnRenamed(criterion, "outcome")
 
 
 def counts() -> list[Column]:
@@ -42,17 +43,16 @@ def band(n: Column) -> Column:
 
 def with_frequency(units: DataFrame, *, by: list[str] | None = None) -> DataFrame:
     """Adds n_occ: how often the unit's lower-case string occurs among the units (of the same `by`)."""
-    return units.withColumn("n_occ", F.count("*").over(Window.partitionBy(*(by or []), F.lower("unit"))))
+    named = units.withColumn("_form", F.lower("unit"))
+    times = named.groupBy(*(by or []), "_form").agg(F.count("*").alias("n_occ"))  # counts meet before they move: no word is one task
+    return named.join(times, [*(by or []), "_form"]).drop("_form")
 
 
 def failures(tokens: DataFrame, parsed: DataFrame, keys: list[str]) -> DataFrame:
     """Tokens without an undefined letter that the parser cuts elsewhere than at their ends."""
-    spans = parsed.select(*keys, F.col("start").alias("p_start"), F.col("end").alias("p_end"), "tag")
-    a, b = tokens.alias("a"), spans.alias("b")
-    on = (F.col("a.tok_start") < F.col("b.p_end")) & (F.col("b.p_start") < F.col("a.tok_end"))
-    for k in keys:
-        on = on & (F.col(f"a.{k}") == F.col(f"b.{k}"))
-    met = a.join(b, on).groupBy(*(F.col(f"a.{c}") for c in tokens.columns)).agg(F.count("*").alias("_n"), F.min("p_start").alias("_s"), F.max("p_end").alias("_e"), F.count_if(F.col("tag") == "undefined").alias("_u"))
+    words = tokens.withColumns({"_start": F.col("start"), "_end": F.col("end"), "start": F.col("tok_start"), "end": F.col("tok_end")})
+    met = overlap_join(words, parsed.select(*keys, "start", "end", "tag"), keys).withColumns({"start": F.col("_start"), "end": F.col("_end")})
+    met = met.groupBy(*tokens.columns).agg(F.count("*").alias("_n"), F.min("right_start").alias("_s"), F.max("right_end").alias("_e"), F.count_if(F.col("tag") == "undefined").alias("_u"))
     wrong = (F.col("_n") > 1) | (F.col("_s") != F.col("tok_start")) | (F.col("_e") != F.col("tok_end"))
     return met.where((F.col("_u") == 0) & wrong).drop("_n", "_s", "_e", "_u")
 

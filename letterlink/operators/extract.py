@@ -43,6 +43,15 @@ def sweep_summary(spans: DataFrame) -> DataFrame:
     return spans.groupBy("theta").agg(F.count("*").alias("runs"), F.sum(length).cast("long").alias("letters"), F.round(F.avg(length), 6).alias("mean_len"), F.max(length).cast("int").alias("max_len"))
 
 
+def _pieces(cuts: DataFrame, sentences: DataFrame, keys: list[str]) -> DataFrame:
+    """(keys, start, end, segment): whole sentences cut before the letters `start`."""
+    starts = cuts.unionByName(sentences.select(*keys, F.lit(1).alias("start")))
+    ends = starts.join(sentences.select(*keys, "bare"), keys)
+    following = F.lead("start").over(Window.partitionBy(*keys).orderBy("start"))
+    spans = ends.withColumn("end", F.coalesce(following, F.length("bare") + 1))
+    return spans.select(*keys, "start", "end", F.substring("bare", F.col("start"), F.col("end") - F.col("start")).alias("segment"))
+
+
 def segment(scores: DataFrame, sentences: DataFrame, keys: list[str], *, rule: str = "local_min", threshold: float = 0.0) -> DataFrame:
     """(keys, start, end, segment): the whole sentence, cut at its valleys.
 
@@ -53,11 +62,7 @@ def segment(scores: DataFrame, sentences: DataFrame, keys: list[str], *, rule: s
     score = F.round("score", 6)
     low = (score < F.lag(score).over(w)) & (score <= F.lead(score).over(w)) if rule == "local_min" else score < F.lit(threshold)
     cuts = scores.withColumn("cut", F.coalesce(low, F.lit(False))).where("cut").select(*keys, (F.col("gap") + 1).alias("start"))
-    starts = cuts.unionByName(sentences.select(*keys, F.lit(1).alias("start")))
-    ends = starts.join(sentences.select(*keys, "bare"), keys)
-    following = F.lead("start").over(Window.partitionBy(*keys).orderBy("start"))
-    spans = ends.withColumn("end", F.coalesce(following, F.length("bare") + 1))
-    return spans.select(*keys, "start", "end", F.substring("bare", F.col("start"), F.col("end") - F.col("start")).alias("segment"))
+    return _pieces(cuts, sentences, keys)
 
 
 def frequent_ngrams(sentences: DataFrame, shortest: int, longest: int, *, least: int = 2, column: str = "bare") -> DataFrame:
@@ -86,3 +91,12 @@ def entropy_gaps(sentences: DataFrame, keys: list[str], order: int = 2, *, colum
     at = sentences.where(n > order).select(*keys, F.col(column).alias("s"), F.explode(F.sequence(F.lit(order), n - 1)).alias("gap"))
     at = at.withColumn("context", F.substring("s", F.col("gap") - order + 1, F.lit(order)))
     return at.join(table, "context").select(*keys, "gap", "entropy")
+
+
+def entropy_segments(sentences: DataFrame, keys: list[str], order: int = 2, *, column: str = "bare") -> DataFrame:
+    """(keys, start, end, segment): sentences cut at the peaks of branching entropy, above the gap before and not below the next."""
+    w = Window.partitionBy(*keys).orderBy("gap")
+    e = F.col("entropy")
+    peak = (e > F.lag("entropy").over(w)) & (e >= F.lead("entropy").over(w))
+    gaps = entropy_gaps(sentences, keys, order, column=column).withColumn("cut", F.coalesce(peak, F.lit(False)))
+    return _pieces(gaps.where("cut").select(*keys, (F.col("gap") + 1).cast("int").alias("start")), sentences, keys)

@@ -10,12 +10,8 @@ from pyspark.sql import functions as F
 from letterlink.config import LinkConfig
 from letterlink.operators.association import mutual_information
 from letterlink.operators.pairs import count_all, merge_counts
-from letterlink.operators.score import BROADCAST_ROWS, gap_scores, scoring_table
-
-
-def is_small(table: DataFrame) -> bool:
-    """Whether a scoring table may be broadcast; reads no more rows than the bound."""
-    return table.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
+from letterlink.operators.score import gap_scores, is_small, scoring_table
+from letterlink.sources.text import bare, chunk, to_letters
 
 
 @dataclass(frozen=True)
@@ -28,7 +24,8 @@ class CooccurrenceModel:
 
     @classmethod
     def build(cls, letters: DataFrame, config: LinkConfig = LinkConfig(), by: tuple[str, ...] = ()) -> CooccurrenceModel:
-        return cls(count_all(letters, config, by=list(by)), config, by)
+        """Count the pairs of sentences; long ones are cut into chunks, so that no task holds the letters of one alone."""
+        return cls(count_all(chunk(letters, config), config, by=list(by)), config, by)
 
     def merge(self, other: CooccurrenceModel, weight: float | None = None) -> CooccurrenceModel:
         """Counts of both; `weight` multiplies those of the other."""
@@ -42,14 +39,32 @@ class CooccurrenceModel:
         lost = pairs.groupBy(*self.by, "d").agg(F.sum(F.when(F.col("n") < least, F.col("n")).otherwise(0)).alias("lost"), F.sum("n").alias("total"))
         return CooccurrenceModel(self.counts.where((F.col("d") == 0) | (F.col("n") >= least)), self.config, self.by), lost
 
+    def small_table(self) -> DataFrame:
+        """The scoring table, for callers that send it to the driver; raises where it is too large for that."""
+        if not is_small(table := self.table()):
+            raise ValueError("the scoring table is too large for one machine")
+        return table
+
     def mi(self) -> DataFrame:
         return mutual_information(self.counts, self.config, by=list(self.by))
 
     def table(self) -> DataFrame:
         return scoring_table(self.counts, self.mi(), self.config, by=list(self.by))
 
-    def score(self, letters: DataFrame, keys: list[str], *, plan: str = "wide", small: bool = True) -> DataFrame:
-        return gap_scores(letters, self.table(), keys, self.config, by=list(self.by), plan=plan, small=small)
+    def score(self, letters: DataFrame, keys: list[str], *, plan: str = "wide", small: bool | None = None) -> DataFrame:
+        """Scores of sentences (see `gap_scores`). The counts, a small table, are kept, so that texts are counted once."""
+        kept = CooccurrenceModel(self.counts.persist(), self.config, self.by)
+        return gap_scores(letters, kept.table(), keys, self.config, by=list(self.by), plan=plan, small=small)
+
+    def curve(self, sentence: str, *, by: dict[str, str] | None = None) -> DataFrame:
+        """(gap, left, right, score): the score graph of one sentence, for the model that `by` names where there are several."""
+        by = by or {}
+        spark = self.counts.sparkSession
+        columns = ", ".join(["_k int", "sentence string", *(f"{b} string" for b in self.by)])
+        one = to_letters(spark.createDataFrame([(0, sentence, *(by[b] for b in self.by))], columns), self.config)
+        x = bare(F.lit(sentence), self.config)
+        scores = self.score(one, ["_k"])
+        return scores.select("gap", F.substring(x, F.col("gap"), F.lit(1)).alias("left"), F.substring(x, F.col("gap") + 1, F.lit(1)).alias("right"), "score").orderBy("gap")
 
     def save(self, path: str) -> None:
         """Parquet by distance, and the configuration as a text file beside it."""

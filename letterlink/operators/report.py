@@ -43,7 +43,19 @@ def pairs_in_runs(scores: DataFrame, runs: DataFrame, sentences: DataFrame, keys
     at = scores.join(sentences.select(*keys, "bare"), keys).withColumn("pair", F.substring("bare", F.col("gap"), F.lit(2)))
     inside = runs.select(*keys, F.explode(F.sequence(F.col("start"), F.col("end") - 2)).alias("gap"), F.lit(1).alias("in_run"))
     both = at.join(inside, [*keys, "gap"], "left")
-    return both.groupBy("pair").agg(F.count("*").alias("n_gaps"), F.count("in_run").alias("n_gaps_in_runs"), F.round(F.avg(F.round("score", 6)), 6).alias("mean_score"))
+    millionths = F.round(F.col("score") * 1e6).cast("long")  # whole numbers add up alike in any order
+    return both.groupBy("pair").agg(F.count("*").alias("n_gaps"), F.count("in_run").alias("n_gaps_in_runs"), F.round(F.sum(millionths) / F.count("*") / 1e6, 6).alias("mean_score"))
+
+
+def unit_lengths(units: DataFrame, kind: Column, *, by: list[str]) -> DataFrame:
+    """(by, units, letters, mean_len, letter_type, n, share): how long units are, and the share of each letter type in their letters.
+
+    `kind` types the column `x`, one letter of a unit.
+    """
+    sizes = units.groupBy(*by).agg(F.count("*").alias("units"), F.sum(F.length("unit")).alias("letters"))
+    typed = units.select(*by, F.explode(F.split("unit", "")).alias("x")).where("length(x) > 0").withColumn("letter_type", kind)
+    each = typed.groupBy(*by, "letter_type").agg(F.count("*").alias("n")).join(sizes, by)
+    return each.select(*by, "units", "letters", F.round(F.col("letters") / F.col("units"), 6).alias("mean_len"), "letter_type", "n", F.round(100 * F.col("n") / F.col("letters"), 6).alias("share"))
 
 
 def letter_profile(letters: DataFrame, kind: Column, *, by: list[str]) -> DataFrame:

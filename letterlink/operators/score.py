@@ -19,8 +19,15 @@ from pyspark.sql import types as T
 from letterlink.config import LinkConfig
 from letterlink.operators.association import smoothed_unseen
 
-#: Rows of a model that may be broadcast: d_max times the square of an alphabet of two thousand letters at most.
-BROADCAST_ROWS = 20_000_000
+#: Bytes of a scoring table that may be broadcast or sent to the driver, and what a row takes besides its letters.
+BROADCAST_BYTES, ROW_BYTES = 64 << 20, 48
+
+
+def is_small(table: DataFrame) -> bool:
+    """Whether a scoring table may be broadcast; reads no more rows than fit, and adds up the bytes of those."""
+    most = BROADCAST_BYTES // ROW_BYTES
+    size = F.sum(F.octet_length("x") + F.octet_length("y") + ROW_BYTES)
+    return (table.limit(most + 1).agg(size).first()[0] or 0) <= BROADCAST_BYTES
 
 
 def scoring_table(counts: DataFrame, mi: DataFrame, config: LinkConfig, *, by: list[str] | None = None) -> DataFrame:
@@ -33,13 +40,17 @@ def _absent(config: LinkConfig, d: int) -> float:
     return config.floor * config.damping(d) if config.unseen == "floor" else 0.0
 
 
-def gap_scores(letters: DataFrame, table: DataFrame, keys: list[str], config: LinkConfig = LinkConfig(), *, by: list[str] | None = None, plan: str = "wide", small: bool = True) -> DataFrame:
+def gap_scores(letters: DataFrame, table: DataFrame, keys: list[str], config: LinkConfig = LinkConfig(), *, by: list[str] | None = None, plan: str = "wide", small: bool | None = None) -> DataFrame:
     """(keys, by, gap, score): a row for each gap, counted from 1, between letters gap and gap + 1 of a sentence.
 
-    `letters` has a row for each sentence. `small` says that the table was found to have BROADCAST_ROWS rows at most
-    (see `model.is_small`); if it is false, no plan broadcasts it. Padded sentences give gaps between real letters only.
+    `letters` has a row for each sentence. Without `small` the table's bytes are checked (see `is_small`), which computes it;
+    a table that is not small is broadcast by no plan, and `wide` and `arrow` give way to `long`. Padded sentences give gaps
+    between real letters only.
     """
     by = by or []
+    if small is None:
+        small = plan == "long" or is_small(table)
+        plan = plan if small else "long"
     if plan == "arrow" and small:
         out = _arrow(letters, table, keys, config, by)
     elif plan == "wide":
@@ -120,7 +131,7 @@ def score_arrays(letters: DataFrame, table: DataFrame, config: LinkConfig = Link
     """All columns of `letters` and `scores`, the scores of a sentence's gaps in order; narrow, for tables known to be small."""
     by = by or []
     models: dict[tuple, list[tuple]] = {}
-    for r in table.select(*by, "d", "x", "y", "weighted").collect():  # at most BROADCAST_ROWS rows
+    for r in table.select(*by, "d", "x", "y", "weighted").collect():  # found to be small
         models.setdefault(tuple(r[: len(by)]), []).append(tuple(r[len(by) :]))
     dense = {k: DenseModel(rows, config) for k, rows in models.items()}
     none = DenseModel([], config)

@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from letterlink.operators.categories import CAPS, DRAWN_OUT, LOWER, SMILEY
-from letterlink.operators.lexicon import RUN, WORD
-
+#: Patterns of the rules, written out here apart from those of the operators that the SQL is to check.
+WORD, RUN, CAPS, LOWER = "[a-zà-ÿ]+", "[A-Za-zÀ-ÿ]+", "A-ZÀ-Þ", "a-zà-ÿ"
+SMILEY = "^[:;=8][-o*]?[)(DPp/|]+$"
+DRAWN_OUT = "(" + "|".join(f"{c}{c}{c}" for c in "abcdefghijklmnopqrstuvwxyz" + "àáâäçèéêëíîïñóôöùúûüß") + ")"
 TURN, DOC = ["conv_id", "turn"], ["lang", "doc_id"]
 KEYS, DOC_KEYS = [*TURN, "sent_no"], [*DOC, "sent_no"]
 TARGETS = "lang IN ('de', 'es', 'fr')"
@@ -154,6 +155,19 @@ def language_units(criterion: str = "covered") -> list[str]:
     ]
 
 
+def conversation_units(criterion: str = "covered") -> list[str]:
+    """Undefined units of held-out conversations, with names of their own."""
+    return [
+        sentences("vtrain", "conversations", TURN, TRAIN, quotes=False), letters("vtrain_l", "vtrain", KEYS), counts("vc", "vtrain_l", KEYS), mi("vm", "vc"),
+        sentences("vtest", "conversations", TURN, TEST), letters("vtest_l", "vtest", KEYS), scores("vg", "vtest_l", "vm", KEYS), runs("vr", "vg", "vtest", KEYS, 0.5),
+        tokens("vw", "vtest", KEYS), word_counts("vlex", "true"), "vu AS (SELECT * FROM vw WHERE form NOT IN (SELECT word FROM vlex))", outcome("vo", "vu", "vr", KEYS, criterion),
+    ]
+
+
+def all_units(criterion: str = "covered") -> list[str]:
+    return [*language_units(criterion), *conversation_units(criterion), "ao AS (SELECT lang, token, unit, pos, outcome FROM o UNION ALL SELECT 'conversations', token, unit, pos, outcome FROM vo)"]
+
+
 FREQUENCY = "f AS (SELECT *, count(*) OVER (PARTITION BY lang, lower(unit)) AS n_occ FROM o)"
 BAND = "CASE WHEN n_occ >= 10 THEN '10 and over' WHEN n_occ >= 3 THEN '3 to 9' WHEN n_occ = 2 THEN '2' ELSE '1' END"
 
@@ -170,7 +184,7 @@ def category(token: str = "token", unit: str = "unit", pos: str = "pos") -> str:
       WHEN regexp_matches({unit}, '^[{CAPS}][{LOWER}]+$') AND {pos} > 1 THEN 'proper nouns' WHEN regexp_matches({unit}, '^[{CAPS}]?[{LOWER}]+$') THEN 'new words' ELSE 'etc.' END"""
 
 
-CATEGORISED = f"k AS (SELECT *, {category()} AS category FROM o)"
+CATEGORISED = f"k AS (SELECT *, {category()} AS category FROM ao)"
 
 
 def with_total(source: str, column: str) -> str:
@@ -205,24 +219,25 @@ RUNS = 'SELECT conv_id, turn, sent_no, "start", "end", seq FROM r'
 PARSER_LEXICON = "words AS (SELECT word FROM lexw WHERE n >= 3 AND length(word) BETWEEN 2 AND 24)"
 
 
-def parser() -> list[str]:
+def parser(turns: str = "role = 'user'") -> list[str]:
     """Needs WITH RECURSIVE. Longest words from the left, by walking from position to position."""
+    return [sentences("pt", "conversations", TURN, f"{TEST} AND {turns}"), word_counts("lexw", "true"), PARSER_LEXICON, letters("pl", "pt", KEYS), *walked("", "words")]
+
+
+def walked(t: str, words: str) -> list[str]:
+    """The units `p` of the sentences `pt`, whose letters are `pl`; `t` ends the names of all tables made."""
     return [
-        sentences("pt", "conversations", TURN, f"{TEST} AND role = 'user'"),
-        word_counts("lexw", "doc_id % 5 <> 0"),
-        PARSER_LEXICON,
-        letters("pl", "pt", KEYS),
-        f"""edges AS (SELECT {cols(KEYS, "a.")}, a.i, max(length(w.word)) AS size FROM (
+        f"""edges{t} AS (SELECT {cols(KEYS, "a.")}, a.i, max(length(w.word)) AS size FROM (
              SELECT {cols(KEYS, "l.")}, l.i, z.size, lower(substr(s.bare, l.i, z.size)) AS word FROM pl l JOIN pt s ON {same(KEYS, "s", "l")}
-             CROSS JOIN (SELECT unnest(range(2, 25)) AS size) z WHERE l.i + z.size - 1 <= length(s.bare)) a JOIN words w ON w.word = a.word GROUP BY ALL)""",
-        f"""walk AS (SELECT {cols(KEYS)}, 1 AS here FROM pt WHERE length(bare) > 0
-             UNION ALL SELECT {cols(KEYS, "w.")}, CAST(w.here + coalesce(e.size, 1) AS INTEGER) FROM walk w JOIN pt s ON {same(KEYS, "s", "w")} LEFT JOIN edges e ON {same(KEYS, "e", "w")} AND e.i = w.here
+             CROSS JOIN (SELECT unnest(range(2, 25)) AS size) z WHERE l.i + z.size - 1 <= length(s.bare)) a JOIN {words} w ON w.word = a.word GROUP BY ALL)""",
+        f"""walk{t} AS (SELECT {cols(KEYS)}, 1 AS here FROM pt WHERE length(bare) > 0
+             UNION ALL SELECT {cols(KEYS, "w.")}, CAST(w.here + coalesce(e.size, 1) AS INTEGER) FROM walk{t} w JOIN pt s ON {same(KEYS, "s", "w")} LEFT JOIN edges{t} e ON {same(KEYS, "e", "w")} AND e.i = w.here
              WHERE w.here <= length(s.bare))""",
-        f"""steps AS (SELECT {cols(KEYS, "w.")}, w.here, e.size, substr(s.bare, w.here, 1) AS x, s.bare FROM walk w JOIN pt s ON {same(KEYS, "s", "w")} LEFT JOIN edges e ON {same(KEYS, "e", "w")} AND e.i = w.here WHERE w.here <= length(s.bare))""",
-        f"""lone AS (SELECT *, here - row_number() OVER (PARTITION BY {cols(KEYS)}, kind ORDER BY here) AS island FROM (
-             SELECT *, CASE WHEN {letter_type("x")} IN ('lower', 'upper', 'accented') THEN 'letter' ELSE {letter_type("x")} END AS kind FROM steps WHERE size IS NULL))""",
-        f"""p AS (SELECT {cols(KEYS)}, here AS "start", CAST(here + size AS INTEGER) AS "end", substr(bare, here, size) AS unit, 'known' AS tag FROM steps WHERE size IS NOT NULL
-             UNION ALL SELECT {cols(KEYS)}, min(here), CAST(max(here) + 1 AS INTEGER), substr(first(bare), min(here), max(here) + 1 - min(here)), 'undefined' FROM lone GROUP BY {cols(KEYS)}, kind, island)""",
+        f"""steps{t} AS (SELECT {cols(KEYS, "w.")}, w.here, e.size, substr(s.bare, w.here, 1) AS x, s.bare FROM walk{t} w JOIN pt s ON {same(KEYS, "s", "w")} LEFT JOIN edges{t} e ON {same(KEYS, "e", "w")} AND e.i = w.here WHERE w.here <= length(s.bare))""",
+        f"""lone{t} AS (SELECT *, here - row_number() OVER (PARTITION BY {cols(KEYS)}, kind ORDER BY here) AS island FROM (
+             SELECT *, CASE WHEN {letter_type("x")} IN ('lower', 'upper', 'accented') THEN 'letter' ELSE {letter_type("x")} END AS kind FROM steps{t} WHERE size IS NULL))""",
+        f"""p{t} AS (SELECT {cols(KEYS)}, here AS "start", CAST(here + size AS INTEGER) AS "end", substr(bare, here, size) AS unit, 'known' AS tag FROM steps{t} WHERE size IS NOT NULL
+             UNION ALL SELECT {cols(KEYS)}, min(here), CAST(max(here) + 1 AS INTEGER), substr(first(bare), min(here), max(here) + 1 - min(here)), 'undefined' FROM lone{t} GROUP BY {cols(KEYS)}, kind, island)""",
     ]
 
 
@@ -288,6 +303,11 @@ def valley(condition: str) -> str:
     spans AS (SELECT {cols(KEYS, "c.")}, c."start", CAST(coalesce(lead(c."start") OVER (PARTITION BY {cols(KEYS, "c.")} ORDER BY c."start"), length(t.bare) + 1) AS INTEGER) AS "end", t.bare FROM cuts c JOIN test t ON {same(KEYS, "t", "c")})"""
 
 
+def windowed_pairs(rows: str) -> str:
+    return f"""WITH n AS (SELECT *, row_number() OVER (PARTITION BY user_id, b ORDER BY ts, event_id) AS i FROM ({rows}))
+      SELECT strftime(p.b, '%Y-%m-%d %H:%M') AS begins, CAST(q.i - p.i AS INTEGER) AS d, p.event_type AS x, q.event_type AS y, count(*) AS n FROM n p JOIN n q ON q.user_id = p.user_id AND q.b = p.b AND q.i > p.i AND q.i <= p.i + 5 GROUP BY ALL"""
+
+
 SEGMENTS = f'SELECT {cols(KEYS)}, "start", "end", substr(bare, "start", "end" - "start") AS segment FROM spans'
 OCCURRENCE = "substr(bare, i, 2)"
 
@@ -295,6 +315,7 @@ SQL: dict[str, str] = {
     "corpus_stats": " UNION ALL ".join((stats("conversations train", "conversations", TURN, TRAIN, "role"), stats("conversations test", "conversations", TURN, TEST, "role"), stats("documents", "documents", ["doc_id"], "true", "source"), stats("benchmark", "benchmark", ["item_id"], "true", "NULL"))),
     "sentence_split": sql(sentences("s", "conversations", TURN), "SELECT conv_id, turn, sent_no, sentence FROM s"),
     "letter_counts": sql(sentences("s", "conversations", TURN, TRAIN, quotes=False), letters("l", "s", KEYS), "SELECT x, count(*) AS n FROM l GROUP BY x"),
+    "letter_counts_distinct": sql(sentences("s", "conversations", TURN, TRAIN, quotes=False), "d AS (SELECT sentence, any_value(bare) AS bare FROM s WHERE length(bare) > 0 GROUP BY sentence)", "SELECT x, count(*) AS n FROM (SELECT unnest(string_split(bare, '')) AS x FROM d) GROUP BY x"),
     "letter_type_profile": sql(sentences("s", "documents", DOC), letters("l", "s", DOC_KEYS), f"SELECT lang, letter_type, count(*) AS variety, CAST(sum(n) AS BIGINT) AS n FROM (SELECT lang, x, {letter_type('x')} AS letter_type, count(*) AS n FROM l GROUP BY lang, x) GROUP BY lang, letter_type"),
     "pair_counts_d5": sql(sentences("s", "conversations", TURN, TRAIN, quotes=False), letters("l", "s", KEYS), counts("c", "l", KEYS), "SELECT d, x, y, n FROM c WHERE d > 0"),
     "pair_counts_by_lang": sql(sentences("s", "documents", DOC), letters("l", "s", DOC_KEYS), counts("c", "l", DOC_KEYS, ["lang"]), "SELECT lang, d, x, y, n FROM c WHERE d > 0"),
@@ -331,27 +352,37 @@ SQL: dict[str, str] = {
     "domain_curve": sql(*learning(), CURVE),
     "domain_curve_floor": sql(*learning(-10.0), CURVE),
     "domain_probe": sql(*learning(), "pick AS (SELECT lang, doc_id, sent_no FROM (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY doc_id, sent_no) AS rk FROM test WHERE length(bare) >= 20) WHERE rk = 1)", f"SELECT g.lang, {K.replace('stage', 'g.stage')} AS k, g.gap, g.score FROM g JOIN pick ON {same(DOC_KEYS, 'g', 'pick')}"),
-    "lexicon_words": sql(word_counts("w", "doc_id % 5 <> 0"), "SELECT word, n FROM w"),
-    "unknown_words": sql(sentences("test", "conversations", TURN, TEST), tokens("w", "test", KEYS), word_counts("lex", "doc_id % 5 <> 0"), "SELECT conv_id, turn, sent_no, pos, form FROM w WHERE form NOT IN (SELECT word FROM lex)"),
+    "lexicon_words": sql(word_counts("w", "true"), "SELECT word, n FROM w"),
+    "unknown_words": sql(sentences("test", "conversations", TURN, TEST), tokens("w", "test", KEYS), word_counts("lex", "true"), "SELECT conv_id, turn, sent_no, pos, form FROM w WHERE form NOT IN (SELECT word FROM lex)"),
     "parser_units": sql(*parser(), f'SELECT {cols(KEYS)}, "start", "end", unit, tag FROM p', recursive=True),
-    "undefined_outcome": " UNION ALL ".join(f"SELECT * FROM ({sql(*language_units(c), f'SELECT lang, {chr(39)}{c}{chr(39)} AS criterion, {COUNTS} FROM o GROUP BY lang')})" for c in ("covered", "exact", "host_word")),
+    "undefined_outcome": " UNION ALL ".join(f"SELECT * FROM ({sql(*all_units(c), f'SELECT lang, {chr(39)}{c}{chr(39)} AS criterion, {COUNTS} FROM ao GROUP BY lang')})" for c in ("covered", "exact", "host_word")),
+    "undefined_lengths": sql(
+        *all_units(), "sz AS (SELECT lang, count(*) AS units, CAST(sum(length(unit)) AS BIGINT) AS letters FROM ao GROUP BY lang)",
+        f"SELECT t.lang, sz.units, sz.letters, round(CAST(sz.letters AS DOUBLE) / sz.units, 6) AS mean_len, t.letter_type, count(*) AS n, round(100.0 * count(*) / sz.letters, 6) AS share FROM (SELECT lang, {letter_type('x')} AS letter_type FROM (SELECT lang, unnest(string_split(unit, '')) AS x FROM ao)) t JOIN sz ON sz.lang = t.lang GROUP BY t.lang, sz.units, sz.letters, t.letter_type",
+    ),
     "undefined_by_band": sql(*language_units(), FREQUENCY, f"SELECT lang, {BAND} AS band, count(*) AS total, round(avg(length(unit)), 6) AS mean_len, {COUNTS.split(', ', 1)[1]} FROM f GROUP BY ALL"),
     "undefined_band_by_length": sql(*language_units(), FREQUENCY, f"SELECT lang, {BAND} AS band, CAST(least(length(unit), 12) AS INTEGER) AS length, {COUNTS} FROM f GROUP BY ALL"),
     "undefined_recall": sql(*language_units(), FREQUENCY, "SELECT lang, " + ", ".join(f"round(100.0 * count(*) FILTER (outcome = 'success' AND {c}) / nullif(count(*) FILTER ({c}), 0), 6) AS {n}" for c, n in (("true", "all_share"), ("n_occ >= 2", "twice_share"), ("n_occ >= 10", "top_share"))) + " FROM f GROUP BY lang"),
     "undefined_per_sentence": sql(*language_units(), "SELECT s.lang, coalesce(a.undefined, 0) AS undefined, s.sentences, round(CAST(coalesce(a.undefined, 0) AS DOUBLE) / s.sentences, 6) AS per_sentence FROM (SELECT lang, count(DISTINCT (doc_id, sent_no)) AS sentences FROM w GROUP BY lang) s LEFT JOIN (SELECT lang, count(*) AS undefined FROM u GROUP BY lang) a ON a.lang = s.lang"),
-    "undefined_by_category": sql(*language_units(), CATEGORISED, with_total("k", "category")),
-    "category_group_shares": sql(*language_units(), CATEGORISED, "SELECT category_group, count(*) AS total, round(100.0 * count(*) / sum(count(*)) OVER (), 6) AS share FROM (SELECT CASE WHEN category IN ('proper nouns', 'new words') THEN 'new' WHEN category IN ('letter additions', 'representation changes') THEN 'emphasis' ELSE 'other' END AS category_group FROM k) GROUP BY category_group"),
-    "undefined_letter_types": sql(*language_units(), f"SELECT letter_type, count(DISTINCT x) AS variety, {COUNTS} FROM (SELECT outcome, x, {letter_type('x')} AS letter_type FROM (SELECT outcome, unnest(string_split(unit, '')) AS x FROM o)) GROUP BY letter_type"),
+    "undefined_by_category": sql(*all_units(), CATEGORISED, with_total("k", "category")),
+    "category_group_shares": sql(*all_units(), CATEGORISED, "SELECT category_group, count(*) AS total, round(100.0 * count(*) / sum(count(*)) OVER (), 6) AS share FROM (SELECT CASE WHEN category IN ('proper nouns', 'new words') THEN 'new' WHEN category IN ('letter additions', 'representation changes') THEN 'emphasis' ELSE 'other' END AS category_group FROM k) GROUP BY category_group"),
+    "undefined_letter_types": sql(*all_units(), f"SELECT letter_type, count(DISTINCT x) AS variety, {COUNTS} FROM (SELECT outcome, x, {letter_type('x')} AS letter_type FROM (SELECT outcome, unnest(string_split(unit, '')) AS x FROM ao)) GROUP BY letter_type"),
     "undefined_repr_changes": sql(
-        *language_units(), CATEGORISED,
+        *all_units(), CATEGORISED,
         f"""ch AS (SELECT outcome, CASE WHEN caps AND lower_known THEN 'term changes' WHEN caps THEN 'other script' WHEN mixed AND NOT lower_known THEN 'change and other script' ELSE 'etc.' END AS category FROM (
           SELECT outcome, regexp_matches(unit, '^[{CAPS}]{{2,}}$') AS caps, regexp_matches(unit, '[{LOWER}][{CAPS}]') AS mixed, lower(unit) IN (SELECT word FROM lex) AS lower_known FROM k WHERE category = 'representation changes'))""",
         with_total("ch", "category"),
     ),
-    "extra_letters": sql(*language_units(), CATEGORISED, f"SELECT substr(regexp_extract(lower(unit), '{DRAWN_OUT}', 1), 1, 1) AS letter, {COUNTS} FROM k WHERE category = 'letter additions' GROUP BY 1"),
-    "digit_oversegmentation": sql(*language_units(), """nu AS (SELECT * REPLACE (tok_start AS "start", tok_end AS "end") FROM w WHERE regexp_matches(token, '[0-9][A-Za-zÀ-ÿ]'))""", outcome("no", "nu", "r", DOC_KEYS), "SELECT lang, count(*) AS numeral_units, count(*) FILTER (outcome = 'success') AS joined, count(*) FILTER (outcome <> 'success') AS cut_at_suffix FROM no GROUP BY lang"),
+    "extra_letters": sql(*all_units(), CATEGORISED, f"SELECT substr(regexp_extract(lower(unit), '{DRAWN_OUT}', 1), 1, 1) AS letter, {COUNTS} FROM k WHERE category = 'letter additions' GROUP BY 1"),
+    "digit_oversegmentation": sql(
+        sentences("test", "documents", DOC, "doc_id % 5 = 0"), sentences("all_train", "documents", DOC, "doc_id % 5 <> 0"), "train AS (SELECT * FROM all_train t WHERE NOT EXISTS (SELECT 1 FROM test s WHERE s.lang = t.lang AND s.bare = t.bare))",
+        letters("train_l", "train", DOC_KEYS), counts("c", "train_l", DOC_KEYS, ["lang"]), mi("m", "c", ["lang"]), letters("test_l", "test", DOC_KEYS), scores("g", "test_l", "m", DOC_KEYS, ["lang"]), tokens("w", "test", DOC_KEYS), *conversation_units()[:9],
+        *(f"""n{x} AS (SELECT {lang} AS lang, s.score FROM (SELECT *, lead(token) OVER (PARTITION BY {cols(k)} ORDER BY pos) AS after FROM {x}w) t JOIN {x}g s ON {same(k, "s", "t")} AND s.gap = t.tok_end - 1
+          WHERE regexp_matches(t.token, '[0-9]$') AND regexp_matches(t.after, '^[A-Za-zÀ-ÿ]'))""" for x, k, lang in (("", DOC_KEYS, "t.lang"), ("v", KEYS, "'conversations'"))),
+        "SELECT lang, count(*) AS numeral_units, count(*) FILTER (score > 0.5) AS joined, count(*) FILTER (score <= 0.5) AS cut_at_suffix FROM (SELECT * FROM n UNION ALL SELECT * FROM nv) GROUP BY lang",
+    ),
     "segmentation_failures": sql(
-        *parser(), sentences("train", "conversations", TURN, TRAIN, quotes=False), letters("train_l", "train", KEYS), counts("c", "train_l", KEYS), mi("m", "c"), scores("g", "pl", "m", KEYS), runs("r", "g", "pt", KEYS, 0.5), tokens("w", "pt", KEYS),
+        *parser("true"), sentences("train", "conversations", TURN, TRAIN, quotes=False), letters("train_l", "train", KEYS), counts("c", "train_l", KEYS), mi("m", "c"), scores("g", "pl", "m", KEYS), runs("r", "g", "pt", KEYS, 0.5), tokens("w", "pt", KEYS),
         f"""met AS (SELECT w.*, count(*) AS pn, min(p."start") AS ps, max(p."end") AS pe, count(*) FILTER (p.tag = 'undefined') AS pu FROM w JOIN p ON {same(KEYS, "p", "w")} AND w.tok_start < p."end" AND p."start" < w.tok_end GROUP BY ALL)""",
         """fu AS (SELECT * EXCLUDE (pn, ps, pe, pu) REPLACE (tok_start AS "start", tok_end AS "end") FROM met WHERE pu = 0 AND (pn > 1 OR ps <> tok_start OR pe <> tok_end))""",
         outcome("fo", "fu", "r", KEYS),
@@ -364,6 +395,11 @@ SQL: dict[str, str] = {
         f"asked AS (SELECT form FROM w WHERE regexp_matches(form, '^{WORD}$'))",
         "SELECT (SELECT count(*) FROM asked WHERE form NOT IN (SELECT word FROM lex)) AS unknown_before, (SELECT count(*) FROM asked WHERE form NOT IN (SELECT word FROM lex UNION SELECT word FROM extra)) AS unknown_after, (SELECT count(*) FROM extra WHERE word NOT IN (SELECT word FROM lex)) AS words_added",
     ),
+    "parser_augmented": sql(
+        *parser(), *conversation_scores(), runs("r", "g", "test", KEYS, 0.5), f"extra AS (SELECT lower(seq) AS word FROM r WHERE regexp_matches(lower(seq), '^{WORD}$') GROUP BY 1 HAVING count(*) >= 2)",
+        "more AS (SELECT word FROM words UNION SELECT word FROM extra WHERE length(word) BETWEEN 2 AND 24)", *walked("2", "more"),
+        *(" UNION ALL ".join(f"SELECT '{name}' AS dictionary, count(*) AS units, count(*) FILTER (tag = 'undefined') AS undefined, CAST(coalesce(sum(length(unit)) FILTER (tag = 'undefined'), 0) AS BIGINT) AS letters FROM {p}" for name, p in (("before", "p"), ("after", "p2"))),), recursive=True,
+    ),
     "benchmark_runs": sql(
         sentences("test", "benchmark", ["item_id"]), sentences("all_train", "documents", DOC, "lang = 'en'"), "train AS (SELECT * FROM all_train WHERE bare NOT IN (SELECT bare FROM test))", letters("train_l", "train", DOC_KEYS), counts("c", "train_l", DOC_KEYS), mi("m", "c"),
         letters("test_l", "test", ["item_id", "sent_no"]), scores("g", "test_l", "m", ["item_id", "sent_no"]), runs("r", "g", "test", ["item_id", "sent_no"], 0.5), 'SELECT item_id, sent_no, "start", "end", seq FROM r',
@@ -378,26 +414,31 @@ SQL: dict[str, str] = {
     ),
     "order_status_pairs": sql(symbols("l", "orders", "o_custkey", "o_orderdate, o_orderkey", "o_orderstatus"), counts("c", "l", ["o_custkey"]), mi("m", "c"), MI_OUT),
     "boundary_f1": sql(*conversation_model(), "m1 AS (SELECT * FROM m WHERE d = 1)", scores("g1", "test_l", "m1", KEYS, d_max=1), scores("g5", "test_l", "m", KEYS), tokens("w", "test", KEYS), f"{boundary(1)} UNION ALL {boundary(5)}"),
-    "frequent_ngrams": sql(sentences("s", "conversations", TURN, TEST), letters("l", "s", KEYS), f"SELECT ngram, count(*) AS n FROM (SELECT substr(s.bare, l.i, z.k) AS ngram FROM l JOIN s ON {same(KEYS, 's', 'l')} CROSS JOIN (SELECT unnest(range(2, 6)) AS k) z WHERE l.i + z.k - 1 <= length(s.bare)) GROUP BY ngram HAVING count(*) >= 20"),
-    "branching_entropy": sql(sentences("s", "conversations", TURN, TRAIN), letters("l", "s", KEYS), f"pc AS (SELECT substr(s.bare, l.i, 2) AS context, substr(s.bare, l.i + 2, 1) AS y, count(*) AS c FROM l JOIN s ON {same(KEYS, 's', 'l')} WHERE l.i + 2 <= length(s.bare) GROUP BY ALL)", "SELECT context, CAST(sum(c) AS BIGINT) AS n, round(sum(-(c / t) * log2(c / t)), 6) + 0.0 AS entropy FROM (SELECT *, CAST(sum(c) OVER (PARTITION BY context) AS DOUBLE) AS t FROM pc) GROUP BY context"),
+    "frequent_ngrams": sql(sentences("s", "conversations", TURN), letters("l", "s", KEYS), f"SELECT ngram, count(*) AS n FROM (SELECT substr(s.bare, l.i, z.k) AS ngram FROM l JOIN s ON {same(KEYS, 's', 'l')} CROSS JOIN (SELECT unnest(range(2, 6)) AS k) z WHERE l.i + z.k - 1 <= length(s.bare)) GROUP BY ngram HAVING count(*) >= 20"),
+    "branching_entropy": sql(sentences("s", "conversations", TURN), letters("l", "s", KEYS), f"pc AS (SELECT substr(s.bare, l.i, 2) AS context, substr(s.bare, l.i + 2, 1) AS y, count(*) AS c FROM l JOIN s ON {same(KEYS, 's', 'l')} WHERE l.i + 2 <= length(s.bare) GROUP BY ALL)", "SELECT context, CAST(sum(c) AS BIGINT) AS n, round(sum(-(c / t) * log2(c / t)), 6) + 0.0 AS entropy FROM (SELECT *, CAST(sum(c) OVER (PARTITION BY context) AS DOUBLE) AS t FROM pc) GROUP BY context"),
     "entropy_segment_gaps": sql(
-        sentences("s", "conversations", TURN, TEST), letters("l", "s", KEYS), f"spot AS (SELECT {cols(KEYS, 'l.')}, l.i + 1 AS gap, substr(s.bare, l.i, 2) AS context, substr(s.bare, l.i + 2, 1) AS y FROM l JOIN s ON {same(KEYS, 's', 'l')} WHERE l.i + 2 <= length(s.bare))",
+        sentences("s", "conversations", TURN), letters("l", "s", KEYS), f"spot AS (SELECT {cols(KEYS, 'l.')}, l.i + 1 AS gap, substr(s.bare, l.i, 2) AS context, substr(s.bare, l.i + 2, 1) AS y FROM l JOIN s ON {same(KEYS, 's', 'l')} WHERE l.i + 2 <= length(s.bare))",
         "pc AS (SELECT context, y, count(*) AS c FROM spot GROUP BY ALL)", "e AS (SELECT context, round(sum(-(c / t) * log2(c / t)), 6) + 0.0 AS entropy FROM (SELECT *, CAST(sum(c) OVER (PARTITION BY context) AS DOUBLE) AS t FROM pc) GROUP BY context)", f"SELECT {cols(KEYS, 'spot.')}, CAST(spot.gap AS INTEGER) AS gap, e.entropy FROM spot JOIN e USING (context)",
     ),
-    "pairs_in_runs": sql(*conversation_scores(), runs("r", "g", "test", KEYS, 0.5), f"""SELECT substr(t.bare, g.gap, 2) AS pair, count(*) AS n_gaps, count(r.seq) AS n_gaps_in_runs, round(avg(g.score), 6) AS mean_score FROM g JOIN test t ON {same(KEYS, "t", "g")} LEFT JOIN r ON {same(KEYS, "r", "g")} AND g.gap >= r."start" AND g.gap <= r."end" - 2 GROUP BY 1"""),
+    "entropy_segments": sql(
+        sentences("test", "conversations", TURN), letters("l", "test", KEYS), f"spot AS (SELECT {cols(KEYS, 'l.')}, l.i + 1 AS gap, substr(s.bare, l.i, 2) AS context, substr(s.bare, l.i + 2, 1) AS y FROM l JOIN test s ON {same(KEYS, 's', 'l')} WHERE l.i + 2 <= length(s.bare))",
+        "pc AS (SELECT context, y, count(*) AS c FROM spot GROUP BY ALL)", "e AS (SELECT context, round(sum(-(c / t) * log2(c / t)), 6) + 0.0 AS entropy FROM (SELECT *, CAST(sum(c) OVER (PARTITION BY context) AS DOUBLE) AS t FROM pc) GROUP BY context)",
+        f"g AS (SELECT {cols(KEYS, 'spot.')}, CAST(spot.gap AS INTEGER) AS gap, e.entropy AS score FROM spot JOIN e USING (context))", valley("score > before AND score >= after"), SEGMENTS,
+    ),
+    "pairs_in_runs": sql(*conversation_scores(), runs("r", "g", "test", KEYS, 0.5), f"""SELECT substr(t.bare, g.gap, 2) AS pair, count(*) AS n_gaps, count(r.seq) AS n_gaps_in_runs, round(CAST(sum(CAST(round(g.score * 1e6) AS BIGINT)) AS DOUBLE) / count(*) / 1e6, 6) AS mean_score FROM g JOIN test t ON {same(KEYS, "t", "g")} LEFT JOIN r ON {same(KEYS, "r", "g")} AND g.gap >= r."start" AND g.gap <= r."end" - 2 GROUP BY 1"""),
     "model_pruned": sql(*conversation_model()[:3], "SELECT d, CAST(coalesce(sum(n) FILTER (n < 5), 0) AS BIGINT) AS lost, CAST(sum(n) AS BIGINT) AS total FROM c WHERE d > 0 GROUP BY d"),
     "op_rollup_outcomes": sql(*language_units(), "SELECT lang, outcome, count(*) AS n, CAST(grouping(lang, outcome) AS INTEGER) AS level FROM o GROUP BY ROLLUP (lang, outcome)"),
-    "op_cube_lang_type": sql(sentences("s", "documents", DOC, "doc_id % 5 = 0"), letters("l", "s", DOC_KEYS), f"SELECT lang, letter_type, count(*) AS n, CAST(grouping(lang, letter_type) AS INTEGER) AS level FROM (SELECT lang, {letter_type('x')} AS letter_type FROM l) GROUP BY CUBE (lang, letter_type)"),
+    "op_cube_lang_type": sql(sentences("s", "documents", DOC), letters("l", "s", DOC_KEYS), f"SELECT lang, letter_type, count(*) AS n, CAST(grouping(lang, letter_type) AS INTEGER) AS level FROM (SELECT lang, {letter_type('x')} AS letter_type FROM l) GROUP BY CUBE (lang, letter_type)"),
     "op_semi_labelled_docs": "SELECT lang, count(*) AS n FROM documents WHERE doc_id IN (SELECT doc_id FROM labels) GROUP BY lang",
     "op_anti_train_test": sql(sentences("a", "conversations", TURN, TRAIN, quotes=False), sentences("b", "conversations", TURN, TEST), "SELECT (SELECT count(*) FROM a WHERE length(bare) > 0) AS sentences, (SELECT count(*) FROM a WHERE length(bare) > 0 AND bare NOT IN (SELECT bare FROM b WHERE length(bare) > 0)) AS kept"),
     "op_intersect_runs": sql(*conversation_scores(), runs("r2", "g", "test", KEYS, 2.0), runs("r5", "g", "test", KEYS, 5.0), "SELECT seq FROM r2 INTERSECT SELECT seq FROM r5"),
-    "op_except_lexicon": sql(*conversation_scores(), runs("r", "g", "test", KEYS, 2.0), word_counts("lex", "doc_id % 5 <> 0"), f"SELECT DISTINCT lower(seq) AS seq FROM r WHERE regexp_matches(lower(seq), '^{WORD}$') AND lower(seq) NOT IN (SELECT word FROM lex)"),
+    "op_except_lexicon": sql(*conversation_scores(), runs("r", "g", "test", KEYS, 2.0), word_counts("lex", "true"), f"SELECT DISTINCT lower(seq) AS seq FROM r WHERE regexp_matches(lower(seq), '^{WORD}$') AND lower(seq) NOT IN (SELECT word FROM lex)"),
     "op_union_corpora": sql(sentences("a", "conversations", TURN), sentences("b", "benchmark", ["item_id"]), letters("al", "a", KEYS), letters("bl", "b", ["item_id", "sent_no"]), "SELECT x, count(*) AS n FROM (SELECT x FROM al UNION ALL SELECT x FROM bl) GROUP BY x"),
     "op_topk_per_lang": f"SELECT lang, word, n, CAST(rk AS INTEGER) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY n DESC, word) AS rk FROM (SELECT lang, word, count(*) AS n FROM (SELECT lang, unnest(regexp_extract_all(lower(text), '{WORD}')) AS word FROM documents) GROUP BY lang, word)) WHERE rk <= 10",
     "op_asof_event_model": "SELECT c.user_id, c.event_id, (SELECT max_by(p.event_id, (p.ts, p.event_id)) FROM events p WHERE p.event_type = 'purchase' AND p.user_id = c.user_id AND p.ts <= c.ts) AS version FROM events c WHERE c.event_type = 'click'",
     "op_session_sentences": "WITH a AS (SELECT *, CASE WHEN epoch_us(ts) - epoch_us(lag(ts) OVER w) > 86400000000 THEN 1 ELSE 0 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)), b AS (SELECT *, CAST(sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) + 1 AS INTEGER) AS sent_no FROM a) SELECT user_id, sent_no, count(*) AS n, string_agg(event_type, ' ' ORDER BY ts, event_id) AS symbols FROM b GROUP BY user_id, sent_no",
-    "op_tumbling_event_pairs": "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M') AS begins, event_type, count(*) AS n FROM events GROUP BY ALL",
-    "op_sliding_event_pairs": "SELECT strftime(b, '%Y-%m-%d %H:%M') AS begins, event_type, count(*) AS n FROM (SELECT event_type, time_bucket(INTERVAL 6 HOURS, ts, TIMESTAMP '2000-01-01') - INTERVAL 6 HOURS * z.k AS b FROM events, (SELECT unnest(range(0, 4)) AS k) z) GROUP BY ALL",
+    "op_tumbling_event_pairs": windowed_pairs("SELECT user_id, ts, event_id, event_type, date_trunc('day', ts) AS b FROM events"),
+    "op_sliding_event_pairs": windowed_pairs("SELECT user_id, ts, event_id, event_type, time_bucket(INTERVAL 6 HOURS, ts, TIMESTAMP '2000-01-01') - INTERVAL 6 HOURS * z.k AS b FROM events, (SELECT unnest(range(0, 4)) AS k) z"),
     "op_json_props": "SELECT event_type, count(k) AS n, CAST(sum(k) AS BIGINT) AS k_sum, max(k) AS k_max FROM (SELECT event_type, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k FROM events) GROUP BY event_type",
     "op_pivot_types": "SELECT user_id, " + ", ".join(f"count(*) FILTER (event_type = '{t}') AS {t}" for t in ("click", "error", "purchase", "signup", "view")) + " FROM events GROUP BY user_id",
     "op_rank_sequences": sql(*conversation_scores(), runs("r", "g", "test", KEYS, 5.0), "t AS (SELECT seq, count(*) AS n FROM r GROUP BY seq ORDER BY n DESC, seq LIMIT 50)", "SELECT seq, n, CAST(rank() OVER (ORDER BY n DESC) AS INTEGER) AS rank, CAST(dense_rank() OVER (ORDER BY n DESC) AS INTEGER) AS dense_rank FROM t"),

@@ -16,7 +16,7 @@ from letterlink.operators.pairs import count_letters, count_pairs, explode_pairs
 from letterlink.operators.relational import asof_join, top_k
 from letterlink.operators.score import gap_scores as score_gaps
 from letterlink.sources.tables import read_table
-from letterlink.sources.text import bare, html_to_text, letter_type, to_letters, to_sentences
+from letterlink.sources.text import bare, dedup_sentences, html_to_text, letter_type, to_letters, to_sentences
 
 BASE = LinkConfig()
 TURN, DOC = ["conv_id", "turn"], ["lang", "doc_id"]
@@ -85,6 +85,12 @@ def letter_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return count_letters(train_and_test(spark, sf_dir)[0])
 
 
+@query
+def letter_counts_distinct(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Letters of the training sentences where each distinct sentence counts once, as if quoted ones were left out."""
+    return count_letters(dedup_sentences(train_and_test(spark, sf_dir)[0]))
+
+
 @query
 def letter_type_profile(spark: SparkSession, sf_dir: str) -> DataFrame:
     letters = documents(spark, sf_dir, "true").select("lang", F.explode("letters").alias("x"))
@@ -191,13 +197,14 @@ def segments_below(spark: SparkSession, sf_dir: str) -> DataFrame:
     return extract.segment(scores, test, KEYS, rule="below", threshold=0.0)
 
 
-def _learning(spark: SparkSession, sf_dir: str, config: LinkConfig = BASE) -> tuple[DataFrame, DataFrame]:
+def _learning(spark: SparkSession, sf_dir: str, config: LinkConfig = BASE, pick: Callable[[DataFrame], DataFrame] = lambda test: test) -> DataFrame:
+    """Scores of the held-out sentences, or of those that `pick` takes of them, under the models of all stages."""
     base = documents(spark, sf_dir, "lang = 'en' and doc_id % 5 <> 0")
     of = f"lang in ({', '.join(repr(x) for x in TARGETS)})"
     test = documents(spark, sf_dir, f"{of} and doc_id % 5 = 0")
     train = domain.without_copies(documents(spark, sf_dir, f"{of} and doc_id % 5 <> 0"), test, by=["lang"])
     target = domain.staged(train, ["doc_id", "sent_no"], KS, by=["lang"])
-    return domain.learning_scores(base, target, test, DOC_KEYS, len(KS) + 1, config, by=["lang"]), test
+    return domain.learning_scores(base, target, pick(test), DOC_KEYS, len(KS) + 1, config, by=["lang"])
 
 
 def _k() -> Column:
@@ -209,23 +216,25 @@ def _k() -> Column:
 
 @query
 def domain_curve(spark: SparkSession, sf_dir: str) -> DataFrame:
-    scores, _ = _learning(spark, sf_dir)
+    scores = _learning(spark, sf_dir)
     return domain.curve_summary(scores, ["lang", "stage"], 0.5).select("lang", _k().alias("k"), "mean", "std", "share_over")
 
 
 @query
 def domain_curve_floor(spark: SparkSession, sf_dir: str) -> DataFrame:
-    scores, _ = _learning(spark, sf_dir, replace(BASE, unseen="floor"))
+    scores = _learning(spark, sf_dir, replace(BASE, unseen="floor"))
     return domain.curve_summary(scores, ["lang", "stage"], 0.5).select("lang", _k().alias("k"), "mean", "std", "share_over")
 
 
 @query
 def domain_probe(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The curve of one sentence of each language, the first of 20 letters or more, at every stage."""
-    scores, test = _learning(spark, sf_dir)
-    w = Window.partitionBy("lang").orderBy("doc_id", "sent_no")
-    probe = test.where(F.length("bare") >= 20).select(*DOC_KEYS).withColumn("_r", F.row_number().over(w)).where("_r = 1").drop("_r")
-    return shown(scores.join(probe, DOC_KEYS, "left_semi")).select("lang", _k().alias("k"), "gap", "score")
+
+    def first(test: DataFrame) -> DataFrame:
+        long = test.where(F.length("bare") >= 20)
+        return long.groupBy("lang").agg(F.min_by(F.struct("doc_id", "sent_no", "sentence", "bare", "letters"), F.struct("doc_id", "sent_no")).alias("s")).select("lang", "s.*")
+
+    return shown(_learning(spark, sf_dir, pick=first)).select("lang", _k().alias("k"), "gap", "score")
 
 
 def english_lexicon(spark: SparkSession, sf_dir: str, least: int = LEAST_IN_LEXICON) -> DataFrame:
@@ -234,7 +243,7 @@ def english_lexicon(spark: SparkSession, sf_dir: str, least: int = LEAST_IN_LEXI
 
 @query
 def lexicon_words(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lexicon.words(read_table(spark, sf_dir, "documents", where="doc_id % 5 <> 0").select("text"))
+    return lexicon.words(read_table(spark, sf_dir, "documents", ["text"]))
 
 
 @query
@@ -243,8 +252,8 @@ def unknown_words(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lexicon.unknown_words(lexicon.tokens(test, KEYS), lexicon_words(spark, sf_dir)).select(*KEYS, "pos", "form")
 
 
-def _parser_input(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    test = conversations(spark, sf_dir, "conv_id % 5 = 0 and role = 'user'")
+def _parser_input(spark: SparkSession, sf_dir: str, turns: str = "role = 'user'") -> tuple[DataFrame, DataFrame]:
+    test = conversations(spark, sf_dir, f"conv_id % 5 = 0 and {turns}")
     return test, lexicon_words(spark, sf_dir).where("n >= 3 and length(word) between 2 and 24")
 
 
@@ -277,13 +286,32 @@ def language_outcomes(spark: SparkSession, sf_dir: str, criterion: str = "covere
     return evaluate.outcome(units, runs, DOC_KEYS, criterion=criterion)
 
 
+def conversation_units(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Words of held-out conversations that a dictionary of all documents misses; runs over 0.5; and all words."""
+    scores, test = scored(spark, sf_dir)
+    each = lexicon.tokens(test, KEYS)
+    return lexicon.unknown_words(each, lexicon_words(spark, sf_dir)), extract.runs(scores, test, KEYS, 0.5), each
+
+
+def all_outcomes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(lang, token, unit, pos, covered, exact, host_word) of the undefined units of three languages and of conversations."""
+    wanted = ["lang", "token", "unit", "pos", *evaluate.CRITERIA]
+    units, runs, _ = language_units(spark, sf_dir)
+    own, own_runs, _ = conversation_units(spark, sf_dir)
+    talk = evaluate.outcomes(own, own_runs, KEYS).withColumn("lang", F.lit("conversations"))
+    return evaluate.outcomes(units, runs, DOC_KEYS).select(*wanted).unionByName(talk.select(*wanted))
+
+
 @query
 def undefined_outcome(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = None
-    for c in evaluate.CRITERIA:
-        one = language_outcomes(spark, sf_dir, c).groupBy("lang").agg(*evaluate.counts()).select("lang", F.lit(c).alias("criterion"), "total", "success", "partial", "failed")
-        out = one if out is None else out.unionByName(one)
-    return out
+    each = F.inline(F.array(*(F.struct(F.lit(c).alias("criterion"), F.col(c).alias("outcome")) for c in evaluate.CRITERIA)))
+    return all_outcomes(spark, sf_dir).select("lang", each).groupBy("lang", "criterion").agg(*evaluate.counts())
+
+
+@query
+def undefined_lengths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Mean length of undefined words, and the share of each letter type in their letters."""
+    return report.unit_lengths(all_outcomes(spark, sf_dir), letter_type(F.col("x")), by=["lang"])
 
 
 @query
@@ -322,7 +350,7 @@ def undefined_per_sentence(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _categorised(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return language_outcomes(spark, sf_dir).withColumn("category", categories.category(F.col("token"), F.col("unit"), F.col("pos")))
+    return all_outcomes(spark, sf_dir).withColumnRenamed("covered", "outcome").withColumn("category", categories.category(F.col("token"), F.col("unit"), F.col("pos")))
 
 
 def _with_total(df: DataFrame, column: str) -> DataFrame:
@@ -344,7 +372,7 @@ def category_group_shares(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query
 def undefined_letter_types(spark: SparkSession, sf_dir: str) -> DataFrame:
-    letters = language_outcomes(spark, sf_dir).select("outcome", F.explode(F.split("unit", "")).alias("x")).where("length(x) > 0")
+    letters = all_outcomes(spark, sf_dir).withColumnRenamed("covered", "outcome").select("outcome", F.explode(F.split("unit", "")).alias("x")).where("length(x) > 0")
     typed = letters.withColumn("letter_type", letter_type(F.col("x")))
     return typed.groupBy("letter_type").agg(F.count_distinct("x").alias("variety"), *evaluate.counts())
 
@@ -367,16 +395,24 @@ def extra_letters(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query
 def digit_oversegmentation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Words in which a letter follows a digit: whole in a run, or cut."""
-    _, runs, each = language_units(spark, sf_dir)
-    numerals = each.where(F.col("token").rlike("[0-9][A-Za-zÀ-ÿ]")).withColumns({"start": F.col("tok_start"), "end": F.col("tok_end")})
-    judged = evaluate.outcome(numerals, runs, DOC_KEYS)
-    return judged.groupBy("lang").agg(F.count("*").alias("numeral_units"), F.count_if(F.col("outcome") == "success").alias("joined"), F.count_if(F.col("outcome") != "success").alias("cut_at_suffix"))
+    """Numerals before a word, without the blank: linked with it, or cut off; in documents of all languages and conversations."""
+    test = documents(spark, sf_dir, "doc_id % 5 = 0")
+    train = domain.without_copies(documents(spark, sf_dir, "doc_id % 5 <> 0"), test, by=["lang"])
+    talk, own = scored(spark, sf_dir)
+    out = None
+    for name, scores, sentences, keys in (("lang", CooccurrenceModel.build(train, BASE, ("lang",)).score(test, DOC_KEYS), test, DOC_KEYS), (None, talk, own, KEYS)):
+        after = F.lead("token").over(Window.partitionBy(*keys).orderBy("pos"))
+        numerals = lexicon.tokens(sentences, keys).withColumn("after", after).where(F.col("token").rlike("[0-9]$") & F.col("after").rlike("^[A-Za-zÀ-ÿ]"))
+        gaps = numerals.select(*keys, (F.col("tok_end") - 1).alias("gap")).join(scores, [*keys, "gap"])
+        linked = F.round("score", 6) > 0.5
+        one = gaps.groupBy((F.col(name) if name else F.lit("conversations")).alias("lang")).agg(F.count("*").alias("numeral_units"), F.count_if(linked).alias("joined"), F.count_if(~linked).alias("cut_at_suffix"))
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 @query
 def segmentation_failures(spark: SparkSession, sf_dir: str) -> DataFrame:
-    test, words = _parser_input(spark, sf_dir)
+    test, words = _parser_input(spark, sf_dir, "true")
     each = lexicon.tokens(test, KEYS)
     wrong = evaluate.failures(each, lexicon.parse(test, words, KEYS), KEYS)
     scores = CooccurrenceModel.build(train_and_test(spark, sf_dir)[0], BASE).score(test, KEYS)
@@ -403,6 +439,20 @@ def lexicon_augmented(spark: SparkSession, sf_dir: str) -> DataFrame:
     return before.crossJoin(after).crossJoin(added)  # one row each
 
 
+@query
+def parser_augmented(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The parser run again with extracted sequences in its dictionary: its units, the undefined ones, and their letters."""
+    test, words = _parser_input(spark, sf_dir)
+    scores, all_test = scored(spark, sf_dir)
+    more = lexicon.augment(words, extract.runs(scores, all_test, KEYS, 0.5), 2).where("length(word) between 2 and 24")
+    undefined, out = F.col("tag") == "undefined", None
+    for name, lex in (("before", words), ("after", more)):
+        one = lexicon.parse(test, lex, KEYS).agg(F.count("*").alias("units"), F.count_if(undefined).alias("undefined"), F.coalesce(F.sum(F.when(undefined, F.length("unit"))), F.lit(0)).cast("long").alias("letters"))
+        one = one.select(F.lit(name).alias("dictionary"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query
 def benchmark_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Runs in the benchmark under a model of English documents without the benchmark's sentences."""
@@ -473,17 +523,23 @@ def boundary_f1(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query
 def frequent_ngrams(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return extract.frequent_ngrams(conversations(spark, sf_dir, "conv_id % 5 = 0"), 2, 5, least=20)
+    return extract.frequent_ngrams(conversations(spark, sf_dir, "true"), 2, 5, least=20)
 
 
 @query
 def branching_entropy(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return extract.branching_entropy(conversations(spark, sf_dir, "conv_id % 5 <> 0"), 2)
+    return extract.branching_entropy(conversations(spark, sf_dir, "true"), 2)
 
 
 @query
 def entropy_segment_gaps(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return extract.entropy_gaps(conversations(spark, sf_dir, "conv_id % 5 = 0"), KEYS, 2)
+    return extract.entropy_gaps(conversations(spark, sf_dir, "true"), KEYS, 2)
+
+
+@query
+def entropy_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Conversations cut where the entropy of the next letter peaks."""
+    return extract.entropy_segments(conversations(spark, sf_dir, "true"), KEYS, 2)
 
 
 @query
@@ -505,7 +561,7 @@ def op_rollup_outcomes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query
 def op_cube_lang_type(spark: SparkSession, sf_dir: str) -> DataFrame:
-    letters = documents(spark, sf_dir, "doc_id % 5 = 0").select("lang", F.explode("letters").alias("x")).groupBy("lang", "x").agg(F.count("*").alias("c"))
+    letters = documents(spark, sf_dir, "true").select("lang", F.explode("letters").alias("x")).groupBy("lang", "x").agg(F.count("*").alias("c"))
     return letters.withColumn("letter_type", letter_type(F.col("x"))).cube("lang", "letter_type").agg(F.sum("c").alias("n"), F.grouping_id().cast("int").alias("level"))
 
 
@@ -562,16 +618,20 @@ def op_session_sentences(spark: SparkSession, sf_dir: str) -> DataFrame:
     return parted.select("user_id", "sent_no", F.size("letters").cast("long").alias("n"), F.array_join("letters", " ").alias("symbols"))
 
 
+def _event_windows(spark: SparkSession, sf_dir: str, slide: str | None) -> DataFrame:
+    rows = read_table(spark, sf_dir, "events", ["event_id", "ts", "user_id", "event_type"])
+    pairs = events.window_pairs(rows, "user_id", ["ts", "event_id"], "event_type", "ts", "1 day", slide)
+    return pairs.withColumn("begins", F.date_format("begins", "yyyy-MM-dd HH:mm"))
+
+
 @query
 def op_tumbling_event_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = read_table(spark, sf_dir, "events", ["ts", "event_type"])
-    return rows.groupBy(F.window(F.col("ts").cast("timestamp"), "1 day"), "event_type").agg(F.count("*").alias("n")).select(F.date_format("window.start", "yyyy-MM-dd HH:mm").alias("begins"), "event_type", "n")
+    return _event_windows(spark, sf_dir, None)
 
 
 @query
 def op_sliding_event_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = read_table(spark, sf_dir, "events", ["ts", "event_type"])
-    return rows.groupBy(F.window(F.col("ts").cast("timestamp"), "1 day", "6 hours"), "event_type").agg(F.count("*").alias("n")).select(F.date_format("window.start", "yyyy-MM-dd HH:mm").alias("begins"), "event_type", "n")
+    return _event_windows(spark, sf_dir, "6 hours")
 
 
 @query

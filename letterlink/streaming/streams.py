@@ -58,6 +58,18 @@ def window_counts(stream: DataFrame, symbol: str, time: str, width: str, slide:
     return timed.groupBy(span.alias("w"), F.col(symbol).alias("symbol")).agg(F.count("*").alias("n")).select(F.col("w.start").alias("begins"), "symbol", "n")
 
 
+def window_pairs(stream: DataFrame, key: str, order: list[str], symbol: str, time: str, width: str, slide: str | None = None, *, watermark: str = "1 hour", d_max: int = 5) -> DataFrame:
+    """(begins, d, x, y, n): as `events.window_pairs`, of windows that the watermark has closed. The state holds a key's symbols in each open window."""
+    timed = stream.withColumn("_time", F.col(time).cast("timestamp")).withWatermark("_time", watermark)
+    span = F.window("_time", width, slide) if slide else F.window("_time", width)
+    packed = timed.groupBy(span.alias("w"), key).agg(F.sort_array(F.collect_list(F.struct(*order, F.col(symbol).alias("_symbol")))).alias("_rows"))
+    symbols = packed.select("w", F.transform("_rows", lambda r: r["_symbol"]).alias("s"))
+    at = symbols.select("w", "s", F.posexplode("s").alias("i", "x"))
+    ends = F.array(*(F.struct(F.lit(d).alias("d"), F.get("s", F.col("i") + d).alias("y")) for d in range(1, d_max + 1)))
+    pairs = at.select("w", "x", F.inline(ends)).where(F.col("y").isNotNull())
+    return pairs.groupBy("w", "d", "x", "y").agg(F.count("*").alias("n")).select(F.col("w.start").alias("begins"), "d", "x", "y", "n")
+
+
 def session_counts(stream: DataFrame, key: str, time: str, gap: str, *, watermark: str = "1 hour") -> DataFrame:
     """(key, begins, n): events of each session of a key."""
     timed = stream.withColumn("_time", F.col(time).cast("timestamp")).withWatermark("_time", watermark)

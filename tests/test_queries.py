@@ -9,7 +9,7 @@ from letterlink.plans import oracles, workloads
 
 duckdb = pytest.importorskip("duckdb")
 
-CHECKED = ["sentence_split", "pair_mi", "gap_scores", "gap_scores_arrow_plan", "runs_t05", "parser_units", "undefined_by_category", "unknown_words", "event_pair_mi", "op_asof_event_model", "op_session_sentences", "op_pivot_types"]
+CHECKED = ["sentence_split", "pair_mi", "gap_scores", "gap_scores_arrow_plan", "runs_t05", "parser_units", "undefined_by_category", "unknown_words", "event_pair_mi", "op_asof_event_model", "op_session_sentences", "op_pivot_types", "pairs_in_runs", "digit_oversegmentation", "undefined_outcome", "undefined_lengths", "parser_augmented", "entropy_segments", "op_sliding_event_pairs"]
 
 
 @pytest.fixture(scope="module")

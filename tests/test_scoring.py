@@ -189,6 +189,30 @@ def test_model_is_stored_with_its_configuration(spark, tmp_path):
     assert is_small(pruned.table())
 
 
+def test_large_tables_are_not_broadcast(spark, monkeypatch):
+    from letterlink.operators import score
+
+    model = CooccurrenceModel.build(frame(spark, ["abab", "abc", "cab"], C3), C3)
+    test = frame(spark, ["abab", "cabab"], C3)
+    want = collected(rounded(model.score(test, KEYS)))
+    monkeypatch.setattr(score, "BROADCAST_BYTES", 100)
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        for plan in ("wide", "arrow", "long"):
+            out = model.score(test, KEYS, plan=plan)
+            assert "Broadcast" not in out._jdf.queryExecution().executedPlan().toString()
+            assert collected(rounded(out)) == want
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    with pytest.raises(ValueError):
+        model.small_table()
+
+
+def test_curve_of_one_sentence(spark):
+    model = CooccurrenceModel.build(frame(spark, ["abab", "abc", "cab"], C3), C3)
+    assert [(r["gap"], r["left"], r["right"], round(r["score"], 6)) for r in model.curve("c a bab").collect()] == [(1, "c", "a", 1.247465), (2, "a", "b", 2.702191), (3, "b", "a", 0.452191), (4, "a", "b", 2.291227)]
+
+
 def test_order_of_a_pair_counts(spark):
     got = {(r["x"], r["y"]): r["n"] for r in count_pairs(frame(spark, ["ab", "ab", "ba"]), LinkConfig(d_max=1)).collect()}
     assert got == {("a", "b"): 2, ("b", "a"): 1}
