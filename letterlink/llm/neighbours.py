@@ -19,9 +19,9 @@ from __future__ import annotations
 import math
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import lru_cache
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -46,6 +46,13 @@ def usable(df: DataFrame, id_column: str, vector_column: str) -> DataFrame:
     return rows.where(F.col("id").isNotNull() & F.col("vector").isNotNull() & fine & F.exists("vector", lambda x: x != 0))
 
 
+@lru_cache(maxsize=2)
+def _turns(axes: int, count: int, seed: int) -> np.ndarray:
+    """The first `count` random rotations of a width, made anew in each worker instead of being sent to it."""
+    rng = np.random.default_rng([seed, axes])
+    return np.stack([np.linalg.qr(rng.normal(size=(axes, axes)))[0].astype(np.float32) for _ in range(count)])
+
+
 class Forest:
     """The rotations of all trees for vectors of one width, fixed by a seed.
 
@@ -54,16 +61,14 @@ class Forest:
     """
 
     def __init__(self, width: int, longest: float, *, trees: int, depth: int, seed: int = 3):
-        rng = np.random.default_rng([seed, width])
-        self.longest, self.trees, self.depth, self.axes = longest, trees, depth, width + 1
-        self.turns = np.stack([np.linalg.qr(rng.normal(size=(self.axes, self.axes)))[0] for _ in range(trees * depth)]).astype(np.float32)
+        self.longest, self.trees, self.depth, self.axes, self.seed = longest, trees, depth, width + 1, seed
 
     def strings(self, vectors: np.ndarray, *, query: bool = False) -> np.ndarray:
         """(vector, tree, depth) prefixes as whole numbers: the one of depth d holds the first d + 1 digits."""
         lack = np.zeros(len(vectors)) if query else np.sqrt(np.maximum(self.longest**2 - (vectors * vectors).sum(axis=1), 0))
         extended = (np.column_stack([vectors, lack]) / self.longest).astype(np.float32)
         digits = np.empty((len(vectors), self.trees * self.depth), np.int64)
-        for k, turn in enumerate(self.turns):
+        for k, turn in enumerate(_turns(self.axes, self.trees * self.depth, self.seed)):
             turned = extended @ turn
             far = np.abs(turned).argmax(axis=1)
             digits[:, k] = far * 2 + (turned[np.arange(len(far)), far] > 0)
@@ -141,6 +146,29 @@ def _hashed(rows: DataFrame, width: int, forest: Forest, *, query: bool = False,
     return rows.where(F.col("width") == width).select("uid", "vector").mapInArrow(run, kinds).withColumn("width", F.lit(width))
 
 
+def _sizes(rows: DataFrame, width: int, forest: Forest, hashed: np.ndarray) -> np.ndarray:
+    """How many rows the nodes hold that some hashed queries come to, in the shape of `hashed`; each task counts for itself."""
+    spots = [np.unique(hashed[:, t, d], return_inverse=True) for t in range(forest.trees) for d in range(forest.depth)]
+    names, ends = [n for n, _ in spots], np.cumsum([0, *(len(n) for n, _ in spots)])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros(ends[-1], np.int64)
+        for batch in batches:
+            for first in range(0, batch.num_rows, ROWS):
+                own = forest.strings(_matrix(batch.slice(first, ROWS).column(1), width)).reshape(-1, len(names))
+                for k, wanted in enumerate(names):
+                    place = np.minimum(np.searchsorted(wanted, own[:, k]), len(wanted) - 1)
+                    total[ends[k] : ends[k + 1]] += np.bincount(place[wanted[place] == own[:, k]], minlength=len(wanted))
+        at = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total[at])], ["spot", "n"])
+
+    each = rows.where(F.col("width") == width).select("uid", "vector").mapInArrow(run, "spot long, n long").groupBy("spot").agg(F.sum("n").alias("n"))
+    total = np.zeros(ends[-1], np.int64)
+    for r in each.collect():  # hashed.size rows at most
+        total[r["spot"]] = r["n"]
+    return np.stack([total[ends[k] + back.reshape(-1)] for k, (_, back) in enumerate(spots)], axis=1).reshape(hashed.shape)
+
+
 def _nodes(strings: str, trees: int, depth: int, depths: Column | None = None) -> Column:
     """An array of (tree, depth, prefix) for the trees and all depths, or for those of the array `depths`."""
     wanted = depths if depths is not None else F.array(*map(F.lit, range(1, depth + 1)))
@@ -168,11 +196,7 @@ def fit(rows: DataFrame, queries: DataFrame, width: int, count: int, longest: fl
         return Fitted(width, count, longest, depth, trees[0], 0.0, 1.0)
     of = np.array([r["q"] for r in pairs])
     agree = forest.strings(np.array([r["vector"] for r in pairs], float)) == hashed[of]  # (pair, tree, depth)
-    spots = rows.sparkSession.createDataFrame([(q, t, d + 1, int(hashed[q, t, d])) for q in range(len(uids)) for t in range(most) for d in range(depth)], "q int, tree int, depth int, prefix long")
-    sizes = np.zeros((len(uids), most, depth), np.int64)
-    held = _hashed(rows, width, forest).select(F.inline(_nodes("strings", most, depth))).groupBy("tree", "depth", "prefix").agg(F.count("*").alias("n"))
-    for r in held.join(F.broadcast(spots), ["tree", "depth", "prefix"]).select("q", "tree", "depth", "n").collect():  # sample * trees * depth rows at most
-        sizes[r["q"], r["tree"], r["depth"] - 1] = r["n"]
+    sizes = _sizes(rows, width, forest, hashed)
     share = queries.where(F.col("width") == width).count() / count
     options = []
     for t in trees:
@@ -235,12 +259,12 @@ def candidates(rows: DataFrame, queries: DataFrame, fitted: Fitted, *, keep: int
     going = chosen.join(cut, _NODE).join(goal.select("query", "vector"), "query")
     going = going.select(*_NODE, all_of("parts").alias("part"), spread("chunks", "query", "chunk").alias("chunk"), "query", "vector")
 
-    def meet(asks: pd.DataFrame, holds: pd.DataFrame) -> pd.DataFrame:
-        out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
+    def meet(asks: pa.Table, holds: pa.Table) -> pa.Table:
+        out = [(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0))]
         if len(asks) and len(holds):
-            uids = holds["uid"].to_numpy()
-            x = np.frombuffer(b"".join(holds["codes"]), np.int8).reshape(len(holds), -1).astype(np.float32) * (holds["scale"].to_numpy(np.float32) / 127)[:, None]
-            ids, q = asks["query"].to_numpy(), np.stack(asks["vector"].to_numpy()).astype(np.float32)
+            uids, scale = holds.column("uid").to_numpy(), holds.column("scale").to_numpy().astype(np.float32)
+            x = np.frombuffer(b"".join(holds.column("codes").to_pylist()), np.int8).reshape(len(holds), -1).astype(np.float32) * (scale / 127)[:, None]
+            ids, q = asks.column("query").to_numpy(), _matrix(asks.column("vector").combine_chunks(), width).astype(np.float32)
             for first in range(0, len(q), 256):
                 scores = q[first : first + 256] @ x.T
                 scores[ids[first : first + 256, None] == uids] = -np.inf
@@ -248,12 +272,11 @@ def candidates(rows: DataFrame, queries: DataFrame, fitted: Fitted, *, keep: int
                 got = np.take_along_axis(scores, near, axis=1)
                 fine = np.isfinite(got)
                 out.append((np.broadcast_to(ids[first : first + 256, None], near.shape)[fine], uids[near][fine], got[fine].astype(np.float64)))
-        a, b, c = (np.concatenate([np.zeros(0, t), *(o[k] for o in out)]) for k, t in enumerate((np.int64, np.int64, np.float64)))
-        return pd.DataFrame({"query": a, "uid": b, "near": c})
+        return pa.table([np.concatenate([o[k] for o in out]) for k in range(3)], names=["query", "uid", "near"])
 
     keys = [*_NODE, "part", "chunk"]
     going = going.toDF(*going.columns)  # columns of its own, as both sides come from the same rows
-    return going.groupBy(*keys).cogroup(placed.groupBy(*keys)).applyInPandas(meet, "query long, uid long, near double")
+    return going.groupBy(*keys).cogroup(placed.groupBy(*keys)).applyInArrow(meet, "query long, uid long, near double")
 
 
 def search(vectors: DataFrame, *, every: int = 20, k: int = 20, id_column: str = "vec_id", vector_column: str = "embedding", trees: tuple[int, ...] = TREES, sample: int = SAMPLE, target: float = TARGET, part: int = PART, chunk: int = CHUNK) -> DataFrame:
