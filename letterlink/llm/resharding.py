@@ -19,7 +19,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from letterlink.llm.common import fresh_names, fresh_path, id_name, remove, running_totals, written
+from letterlink.llm.common import fresh_names, fresh_path, remove, running_totals, written
 
 NEW_SHARDS, OLD_SHARDS = 24, 16
 #: A unit over 1 / LARGE of a shard is a block of its own.
@@ -119,12 +119,28 @@ def plan_moves(blocks: list[tuple[int, int, int]], old: int, capacities: list[in
 
 @dataclass(frozen=True)
 class Resharding:
-    """`rows`: id, text_hash, size, text_crc32, old_shard, shard; `moves`: a row for each pair of an old and a new shard."""
+    """`rows`: id, text_hash, size, text_crc32, old_shard, shard; `flow`: bytes from each old to each new shard.
+
+    `large` (old_shard, unit, parts) and `target` (old_shard, block, shard) say where any row goes, by its old shard, text and
+    id alone. Both are of bounded size whatever the table.
+    """
 
     rows: DataFrame
     flow: list[list[int]]
     moved_bytes: int
     least_bytes: int
+    large: DataFrame
+    target: DataFrame
+
+    def place(self, rows: DataFrame, *, id_column: str, text_column: str, old: str, name: str) -> DataFrame:
+        """Rows with their new shard as the column `name`; nothing is shuffled."""
+        mark, parts, block, shard, unit = fresh_names([*rows.columns, name], "_hash", "_parts", "_block", "_old", "_unit")
+        marked = rows.withColumn(mark, F.xxhash64(text_column))
+        large = self.large.select(F.col("old_shard").alias(shard), F.col("unit").alias(unit), F.col("parts").alias(parts))
+        cut = marked.join(F.broadcast(large), (F.col(old) == F.col(shard)) & (F.col(mark) == F.col(unit)), "left").drop(shard, unit)
+        cut = cut.withColumn(block, _block(F.col(mark), F.col(id_column), F.col(parts)))
+        target = self.target.select(F.col("old_shard").alias(shard), F.col("block").alias(unit), F.col("shard").alias(name))
+        return cut.join(F.broadcast(target), (F.col(old) == F.col(shard)) & (F.col(block) == F.col(unit))).select(*rows.columns, name)
 
 
 def default_layout(text_hash: Column, shards: int = OLD_SHARDS) -> Column:
@@ -132,6 +148,13 @@ def default_layout(text_hash: Column, shards: int = OLD_SHARDS) -> Column:
     return F.pmod(text_hash, F.lit(shards)).cast("int")
 
 
+def _block(unit: Column, row_id: Column, parts: Column) -> Column:
+    """Small units (no parts): buckets by hash; large ones: numbers past the buckets, by the unit's hash and its part."""
+    part = F.pmod(F.xxhash64(row_id, F.lit("part")), parts)
+    bucket = F.pmod(F.xxhash64(unit, F.lit("bucket")), F.lit(BUCKETS))
+    return F.when(parts.isNull(), bucket).otherwise(F.xxhash64(unit, part).bitwiseAND(F.lit((1 << 62) - 1)) + BUCKETS).cast("long")
+
+
 def reshard(df: DataFrame, *, id_column: str = "doc_id", text_column: str = "text", old_shard: Column | None = None, old_shards: int = OLD_SHARDS, new_shards: int = NEW_SHARDS) -> Resharding:
     """Give every row a shard such that shards have near equal bytes and few bytes leave their old shard.
 
@@ -156,17 +179,14 @@ def reshard(df: DataFrame, *, id_column: str = "doc_id", text_column: str = "tex
     units = rows.groupBy("old_shard", "unit").agg(F.sum("size").alias("bytes"))
     units = written(units.where(F.col("bytes") > share // LARGE), "large")  # new_shards * LARGE of them at most
     large = units.withColumn("parts", F.when(F.col("bytes") > share, F.ceil(F.col("bytes") * 2 / F.lit(share))).otherwise(1).cast("long"))
-    joined = rows.join(large.select("old_shard", "unit", "parts"), ["old_shard", "unit"], "left")
-    part = F.pmod(F.xxhash64("id", F.lit("part")), F.col("parts"))
-    # small units: buckets by hash; large ones: numbers past the buckets, by the unit's hash and its part
-    block = F.when(F.col("parts").isNull(), F.pmod(F.xxhash64("unit", F.lit("bucket")), F.lit(BUCKETS))).otherwise(F.xxhash64("unit", part).bitwiseAND(F.lit((1 << 62) - 1)) + BUCKETS)
-    blocked = written(joined.withColumn("block", block.cast("long")).drop("parts").withColumnRenamed("unit", "text_hash"), "blocks")
+    joined = rows.join(F.broadcast(large.select("old_shard", "unit", "parts")), ["old_shard", "unit"], "left")
+    blocked = written(joined.withColumn("block", _block(F.col("unit"), F.col("id"), F.col("parts"))).drop("parts").withColumnRenamed("unit", "text_hash"), "blocks")
     sizes = [(r["old_shard"], r["block"], r["bytes"]) for r in blocked.groupBy("old_shard", "block").agg(F.sum("size").alias("bytes")).collect()]
     place, flow = plan_moves(sizes, old_shards, equal_capacities(total, new_shards))
     moved = sum(b for i, k, b in sizes if place[i, k] != i)
     target = df.sparkSession.createDataFrame([(i, k, j) for (i, k), j in place.items()], "old_shard int, block long, shard int")
     out = blocked.join(F.broadcast(target), ["old_shard", "block"])  # old_shards * BUCKETS + new_shards * (LARGE + 4) rows at most
-    return Resharding(out, flow, moved, sum(flow[i][j] for i in range(old_shards) for j in range(new_shards) if i != j))
+    return Resharding(out, flow, moved, sum(flow[i][j] for i in range(old_shards) for j in range(new_shards) if i != j), large, target)
 
 
 def with_slots(rows: DataFrame) -> DataFrame:
@@ -253,20 +273,15 @@ def rewrite(layout: Layout, done: Resharding, rows: DataFrame, *, id_column: str
 
     `rows` are those read from `layout`, with `old` as the shard that each lies in, and `done` is the Resharding of them.
     Shards that neither lose nor gain rows keep their files; a shard that loses all rows is in the new version no more. Rows
-    are told apart by old shard, id (null is one id) and text (null is not the empty text); rows that agree in these go the
-    same way, so that repeats stay as many as they were.
+    go by their old shard, id and text (null is not the empty text) alone, each by itself, so that repeats stay as many as they
+    were. A task reads files of one shard and writes to the few that this one sends bytes to; texts are not shuffled.
     """
     changed = done.rows.where("shard <> old_shard").select(F.explode(F.array("shard", "old_shard")).alias("shard")).distinct()
     touched = sorted(r["shard"] for r in changed.collect())  # shards, of which there are few
     if not touched:
         return layout, []
-    kept = rows.columns
-    name, mark, goal = fresh_names(kept, "_id", "_hash", "_shard")
-    source = F.col("old_shard").isin(touched)
-    target = done.rows.where(source).select(id_name(F.col("id")).alias(name), F.coalesce("text_hash", F.lit(0)).alias(mark), F.col("old_shard").alias(old), F.col("shard").alias(goal)).distinct()
-    named = rows.where(F.col(old).isin(touched)).withColumns({name: id_name(F.col(id_column)), mark: F.coalesce(F.xxhash64(text_column), F.lit(0))})
-    moved = named.join(target, [name, mark, old]).select(*(c for c in kept if c != old), F.col(goal).alias(_PART))
-    return layout._with(moved, F.col(_PART), touched), touched
+    own = done.place(rows.where(F.col(old).isin(touched)), id_column=id_column, text_column=text_column, old=old, name=_PART)
+    return layout._with(own.drop(old), F.col(_PART), touched), touched
 
 
 def moved_files(df: DataFrame, *, id_column: str = "doc_id", text_column: str = "text", old_shards: int = OLD_SHARDS, new_shards: int = NEW_SHARDS) -> DataFrame:
