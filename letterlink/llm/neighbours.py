@@ -49,7 +49,7 @@ def usable(df: DataFrame, id_column: str, vector_column: str) -> DataFrame:
 @lru_cache(maxsize=2)
 def _turns(axes: int, count: int, seed: int) -> np.ndarray:
     """The first `count` random rotations of a width, made anew in each worker instead of being sent to it."""
-    rng = np.random.default_rng([seed, axes])
+    rng = np.random.default_rng([seed, axes - 1])
     return np.stack([np.linalg.qr(rng.normal(size=(axes, axes)))[0].astype(np.float32) for _ in range(count)])
 
 
