@@ -44,17 +44,21 @@ def unknown_words(each: DataFrame, lexicon: DataFrame) -> DataFrame:
     return each.join(lexicon.select(F.col("word").alias("form")), "form", "left_anti")
 
 
+def _candidates(sentences: DataFrame, keys: list[str], longest: int) -> DataFrame:
+    """(keys, i, word): every piece of `longest` letters or fewer, in lower case, by the place where it starts."""
+    lower = sentences.select(*keys, F.lower("bare").alias("s"))
+    n = F.length("s")
+    at = lower.select(*keys, "s", F.explode(F.sequence(F.lit(1), n)).alias("i")).where(n > 0)
+    sizes = F.sequence(F.lit(1), F.least(F.lit(longest), n - F.col("i") + 1))
+    return at.select(*keys, "i", F.explode(F.transform(sizes, lambda k: F.substring("s", F.col("i"), k))).alias("word"))
+
+
 def parse(sentences: DataFrame, lexicon: DataFrame, keys: list[str], *, longest: int = 24) -> DataFrame:
     """(keys, start, end, unit, tag): `bare` cut from the left into the longest words of the lexicon.
 
     Letters that no word covers are `undefined`; neighbours of them are one unit as long as their letter type is the same.
     """
-    lower = sentences.select(*keys, F.lower("bare").alias("s"))
-    n = F.length("s")
-    at = lower.select(*keys, "s", F.explode(F.sequence(F.lit(1), n)).alias("i"))
-    sizes = F.sequence(F.lit(1), F.least(F.lit(longest), n - F.col("i") + 1))
-    tried = at.select(*keys, "i", F.explode(F.transform(sizes, lambda k: F.substring("s", F.col("i"), k))).alias("word"))
-    hits = tried.join(lexicon.select("word"), "word").groupBy(*keys, "i").agg(F.max(F.length("word")).alias("size"))
+    hits = _candidates(sentences, keys, longest).join(lexicon.select("word"), "word").groupBy(*keys, "i").agg(F.max(F.length("word")).alias("size"))
     edges = hits.groupBy(*keys).agg(F.sort_array(F.collect_list(F.struct("i", "size"))).alias("edges"))
     walk = F.aggregate(
         "edges",
@@ -90,23 +94,24 @@ def fewest_units(text: str, lexicon: set[str], longest: int) -> list[tuple[int,
     return out
 
 
-def parse_fewest(sentences: DataFrame, lexicon: DataFrame, keys: list[str], *, longest: int = 24, bound: int = 5_000_000) -> DataFrame:
-    """(keys, start, end, unit, tag) by a lattice over each sentence; a lexicon of `bound` words at most goes to every task."""
-    held = [r["word"] for r in lexicon.select("word").limit(bound + 1).collect()]
-    if len(held) > bound:
-        raise ValueError(f"the lattice parser takes a lexicon of {bound} words at most")
-    known = sentences.sparkSession.sparkContext.broadcast(frozenset(held))
+def parse_fewest(sentences: DataFrame, lexicon: DataFrame, keys: list[str], *, longest: int = 24) -> DataFrame:
+    """(keys, start, end, unit, tag) by a lattice over each sentence, of the words of the lexicon that stand in it.
+
+    Which these are a join tells, so a lexicon of any size will do and neither the driver nor a task holds all of it.
+    """
+    held = _candidates(sentences, keys, longest).join(lexicon.select("word"), "word").groupBy(*keys).agg(F.collect_set("word").alias("held"))
+    met = sentences.select(*keys, "bare").join(held, keys, "left").select(*keys, "bare", F.lower("bare").alias("lower"), "held")
     kinds = ", ".join(f"{k} {sentences.schema[k].dataType.simpleString()}" for k in keys)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows: list[tuple] = []
-            for i, text in enumerate(batch.column(len(keys)).to_pylist()):
-                rows += [(i, a, b, text[a - 1 : b - 1], tag) for a, b, tag in fewest_units(text.lower(), known.value, longest)]
+            for i, (text, lower, known) in enumerate(zip(*(batch.column(len(keys) + k).to_pylist() for k in range(3)), strict=True)):
+                rows += [(i, a, b, text[a - 1 : b - 1], tag) for a, b, tag in fewest_units(lower or "", frozenset(known or ()), longest)]
             picked = pa.array([r[0] for r in rows], pa.int64())
             yield pa.RecordBatch.from_arrays([*(batch.column(k).take(picked) for k in range(len(keys))), pa.array([r[1] for r in rows], pa.int32()), pa.array([r[2] for r in rows], pa.int32()), pa.array([r[3] for r in rows], pa.string()), pa.array([r[4] for r in rows], pa.string())], [*keys, "start", "end", "unit", "tag"])
 
-    return sentences.select(*keys, "bare").mapInArrow(run, f"{kinds}, start int, end int, unit string, tag string")
+    return met.mapInArrow(run, f"{kinds}, start int, end int, unit string, tag string")
 
 
 def augment(lexicon: DataFrame, runs: DataFrame, least: int) -> DataFrame:

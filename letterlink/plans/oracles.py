@@ -241,6 +241,24 @@ def walked(t: str, words: str) -> list[str]:
     ]
 
 
+def lattice() -> list[str]:
+    """Needs WITH RECURSIVE, and `parser()` before it. Cells of the last 24 places, made from the right; then a walk from the left."""
+    chosen = """list_sort(list_concat([{'cost': b.cells[1].cost + 2, 'neg': CAST(-1 AS BIGINT), 'tag': 'undefined'}],
+             coalesce(list_transform(f.sizes, lambda k: {'cost': b.cells[k].cost + 1, 'neg': -k, 'tag': 'known'}), [])))[1]"""
+    return [
+        f"""fits AS (SELECT {cols(KEYS, "a.")}, a.i, list(a.size) AS sizes FROM (
+             SELECT {cols(KEYS, "l.")}, l.i, z.size, lower(substr(s.bare, l.i, z.size)) AS word FROM pl l JOIN pt s ON {same(KEYS, "s", "l")}
+             CROSS JOIN (SELECT unnest(range(2, 25)) AS size) z WHERE l.i + z.size - 1 <= length(s.bare)) a JOIN words w ON w.word = a.word GROUP BY ALL)""",
+        f"""cells AS (SELECT {cols(KEYS)}, CAST(length(bare) + 1 AS BIGINT) AS place, {{'cost': 0, 'neg': CAST(0 AS BIGINT), 'tag': ''}} AS cell, [{{'cost': 0, 'neg': CAST(0 AS BIGINT), 'tag': ''}}] AS cells FROM pt WHERE length(bare) > 0
+             UNION ALL SELECT {cols(KEYS)}, place, cell, list_prepend(cell, cells)[1:24] FROM (
+             SELECT {cols(KEYS, "b.")}, b.place - 1 AS place, {chosen} AS cell, b.cells FROM cells b LEFT JOIN fits f ON {same(KEYS, "f", "b")} AND f.i = b.place - 1 WHERE b.place > 1))""",
+        f"""cuts AS (SELECT {cols(KEYS)}, CAST(1 AS BIGINT) AS here FROM pt WHERE length(bare) > 0
+             UNION ALL SELECT {cols(KEYS, "u.")}, u.here - c.cell.neg FROM cuts u JOIN cells c ON {same(KEYS, "c", "u")} AND c.place = u.here WHERE c.cell.neg < 0)""",
+        f"""lattice AS (SELECT {cols(KEYS, "u.")}, CAST(u.here AS INTEGER) AS "start", CAST(u.here - c.cell.neg AS INTEGER) AS "end", substr(s.bare, u.here, -c.cell.neg) AS unit, c.cell.tag AS tag
+             FROM cuts u JOIN cells c ON {same(KEYS, "c", "u")} AND c.place = u.here JOIN pt s ON {same(KEYS, "s", "u")} WHERE c.cell.neg < 0)""",
+    ]
+
+
 def html_text(column: str = "html") -> str:
     out = f"regexp_replace({column}, '(?is)<(script|style)[^>]*>.*?</(script|style)>', ' ', 'g')"
     out = f"regexp_replace({out}, '(?s)<!--.*?-->', ' ', 'g')"
@@ -355,6 +373,7 @@ SQL: dict[str, str] = {
     "lexicon_words": sql(word_counts("w", "true"), "SELECT word, n FROM w"),
     "unknown_words": sql(sentences("test", "conversations", TURN, TEST), tokens("w", "test", KEYS), word_counts("lex", "true"), "SELECT conv_id, turn, sent_no, pos, form FROM w WHERE form NOT IN (SELECT word FROM lex)"),
     "parser_units": sql(*parser(), f'SELECT {cols(KEYS)}, "start", "end", unit, tag FROM p', recursive=True),
+    "parser_units_fewest": sql(*parser(), *lattice(), f'SELECT {cols(KEYS)}, "start", "end", unit, tag FROM lattice', recursive=True),
     "undefined_outcome": " UNION ALL ".join(f"SELECT * FROM ({sql(*all_units(c), f'SELECT lang, {chr(39)}{c}{chr(39)} AS criterion, {COUNTS} FROM ao GROUP BY lang')})" for c in ("covered", "exact", "host_word")),
     "undefined_lengths": sql(
         *all_units(), "sz AS (SELECT lang, count(*) AS units, CAST(sum(length(unit)) AS BIGINT) AS letters FROM ao GROUP BY lang)",

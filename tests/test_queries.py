@@ -9,7 +9,7 @@ from letterlink.plans import oracles, workloads
 
 duckdb = pytest.importorskip("duckdb")
 
-CHECKED = ["sentence_split", "pair_mi", "gap_scores", "gap_scores_arrow_plan", "runs_t05", "parser_units", "undefined_by_category", "unknown_words", "event_pair_mi", "op_asof_event_model", "op_session_sentences", "op_pivot_types", "pairs_in_runs", "digit_oversegmentation", "undefined_outcome", "undefined_lengths", "parser_augmented", "entropy_segments", "op_sliding_event_pairs"]
+CHECKED = ["sentence_split", "pair_mi", "gap_scores", "gap_scores_arrow_plan", "runs_t05", "parser_units", "parser_units_fewest", "undefined_by_category", "unknown_words", "event_pair_mi", "op_asof_event_model", "op_session_sentences", "op_pivot_types", "pairs_in_runs", "digit_oversegmentation", "undefined_outcome", "undefined_lengths", "parser_augmented", "entropy_segments", "op_sliding_event_pairs"]
 
 
 @pytest.fixture(scope="module")
@@ -34,8 +34,8 @@ def test_query_says_what_its_sql_says(spark, database, sf_dir, name):
     assert rows(df.columns, [tuple(r) for r in df.collect()]) == rows(names, found.fetchall())
 
 
-def test_every_sql_has_a_query_and_only_the_lattice_parser_has_none():
-    assert set(workloads.QUERIES) - set(oracles.SQL) == {"parser_units_fewest"}
+def test_every_experiment_has_sql_and_all_sql_a_query():
+    assert set(workloads.QUERIES) == set(oracles.SQL)
     assert set(__spark_entry__.oracle_sql()) <= set(__spark_entry__.queries())
 
 
