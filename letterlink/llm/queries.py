@@ -71,5 +71,5 @@ def op10_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_mix_sources, op2_language, op3_simhash_groups, op4_align_audio, op5_neighbours, op6_toxicity, op7_quality, op8_reshard, op9_bpe_round_trip, op10_token_files)}
 
-#: None of these can be said in SQL; tests/llm holds each against a brute-force version.
+#: None of these can be said in SQL; tests/llm holds them against brute force, round trips or held-out labels (README says which).
 SQL: dict[str, str] = {}

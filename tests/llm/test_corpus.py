@@ -446,6 +446,15 @@ def test_toxic_and_good_held_out_documents(spark):
         assert len(got) == 1000 and (own["predicted"].to_numpy() == labels.loc[own["doc_id"], name].to_numpy()).mean() > least
 
 
+def test_toxic_held_out_documents_are_found_and_clean_ones_left_alone(spark):
+    path = "/root/testdata/sf0.1"
+    labels = spark.read.parquet(f"{path}/labels.parquet").toPandas().set_index("doc_id")["toxic"]
+    got = queries.op6_toxicity(spark, path).where("held_out").select("doc_id", "predicted").toPandas().set_index("doc_id")["predicted"]
+    both = labels.to_frame().join(got, how="inner")
+    hits = ((both["toxic"] == 1) & (both["predicted"] == 1)).sum()
+    assert hits / (both["toxic"] == 1).sum() > 0.85 and hits / (both["predicted"] == 1).sum() > 0.95
+
+
 def test_descent_parts_what_can_be_parted():
     rng = np.random.default_rng(0)
     rows = [np.unique(np.r_[rng.integers(10, 400, 20), [1] if k % 2 else [2]]) for k in range(80)]
