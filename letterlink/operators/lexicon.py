@@ -53,12 +53,21 @@ def _candidates(sentences: DataFrame, keys: list[str], longest: int) -> DataFram
     return at.select(*keys, "i", F.explode(F.transform(sizes, lambda k: F.substring("s", F.col("i"), k))).alias("word"))
 
 
+def _hits(sentences: DataFrame, lexicon: DataFrame, keys: list[str], longest: int) -> DataFrame:
+    """(keys, i, word): the pieces that are words of the lexicon.
+
+    A semi join, as only its right side can be broadcast: Spark takes the pieces for no larger than the sentences that they
+    are cut from, and would send them all to the driver.
+    """
+    return _candidates(sentences, keys, longest).join(lexicon.select("word"), "word", "left_semi")
+
+
 def parse(sentences: DataFrame, lexicon: DataFrame, keys: list[str], *, longest: int = 24) -> DataFrame:
     """(keys, start, end, unit, tag): `bare` cut from the left into the longest words of the lexicon.
 
     Letters that no word covers are `undefined`; neighbours of them are one unit as long as their letter type is the same.
     """
-    hits = _candidates(sentences, keys, longest).join(lexicon.select("word"), "word").groupBy(*keys, "i").agg(F.max(F.length("word")).alias("size"))
+    hits = _hits(sentences, lexicon, keys, longest).groupBy(*keys, "i").agg(F.max(F.length("word")).alias("size"))
     edges = hits.groupBy(*keys).agg(F.sort_array(F.collect_list(F.struct("i", "size"))).alias("edges"))
     walk = F.aggregate(
         "edges",
