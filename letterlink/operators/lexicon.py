@@ -108,7 +108,7 @@ def parse_fewest(sentences: DataFrame, lexicon: DataFrame, keys: list[str], *, l
 
     Which these are a join tells, so a lexicon of any size will do and neither the driver nor a task holds all of it.
     """
-    held = _candidates(sentences, keys, longest).join(lexicon.select("word"), "word").groupBy(*keys).agg(F.collect_set("word").alias("held"))
+    held = _hits(sentences, lexicon, keys, longest).groupBy(*keys).agg(F.collect_set("word").alias("held"))
     held = held.select(*(F.col(k).alias(f"_{k}") for k in keys), "held")
     met = sentences.select(*keys, "bare").join(held, [F.col(k).eqNullSafe(F.col(f"_{k}")) for k in keys], "left").select(*keys, "bare", F.lower("bare").alias("lower"), "held")
     kinds = ", ".join(f"{k} {sentences.schema[k].dataType.simpleString()}" for k in keys)
