@@ -58,6 +58,12 @@ def fingerprint(text: str | None, *, shingle: int = 3) -> int:
     return int.from_bytes(np.packbits(counts * 2 > total, bitorder="little").tobytes(), "little")
 
 
+def majority(hashes: np.ndarray) -> int:
+    """The fingerprint of these hashes, which `fingerprint` makes of a text's; zero if there are none."""
+    counts = sum((bit_counts(hashes[first : first + _STEP]) for first in range(0, len(hashes), _STEP)), np.zeros(BITS, np.int64))
+    return int.from_bytes(np.packbits(counts * 2 > len(hashes), bitorder="little").tobytes(), "little")
+
+
 def fingerprints(df: DataFrame, *, id_column: str = "doc_id", text_column: str = "text", shingle: int = 3) -> DataFrame:
     """(id, text_hash, fp): one row for each row of `df`, the fingerprint as a signed long; other columns are dropped."""
 

@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from letterlink.llm import media, minhash, queries, resharding
+from letterlink.llm import media, minhash, queries, resharding, simhash
 
 
 def plain_shingles(text):
@@ -45,6 +45,31 @@ def test_near_copies_of_a_table_stay_once(spark):
     assert len(want) < len({t for _, t in rows})
 
 
+def test_fingerprints_bring_near_copies_together(spark, monkeypatch):
+    """The stage goes by deletion variants of fingerprints too: without any band, near copies at two bits are one group."""
+    import corpus_pipeline
+
+    rng, rows = random.Random(9), []
+    for c in range(12):
+        words = [f"c{c}w{k}" for k in range(600)]
+        for _ in range(3):
+            rows.append((len(rows), " ".join(words)))
+            words[rng.randrange(600)] = f"x{len(rows)}"
+    rows.append((len(rows), None))
+    prints = [simhash.fingerprint(t, shingle=minhash.SHINGLE) for _, t in rows]
+    assert [minhash.majority(minhash._hashes(t, minhash.SHINGLE)) for _, t in rows] == prints
+    top = list(range(len(rows)))
+    for j in range(len(rows)):
+        for i in range(j):
+            if rows[j][1] is not None and (prints[i] ^ prints[j]).bit_count() <= 2:
+                top = [min(top[i], top[j]) if x in (top[i], top[j]) else x for x in top]
+    assert 12 < len(set(top)) < 30
+    banded = minhash._banded
+    monkeypatch.setattr(minhash, "_banded", lambda distinct: banded(distinct).where("false"))
+    got = corpus_pipeline.near_duplicate_stage(spark, spark.createDataFrame(rows, "doc_id long, text string"), "")
+    assert sorted(r["doc_id"] for r in got.collect()) == sorted(set(top))
+
+
 def test_chains_and_crowds_of_near_copies(spark):
     rng, rows = random.Random(4), []
     for c in range(6):
