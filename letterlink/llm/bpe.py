@@ -20,7 +20,7 @@ import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame
 
-from letterlink.llm.common import bounded_chunks
+from letterlink.llm.common import bounded_chunks, frugal
 
 #: Fixed value: the pattern by which byte-level BPE cuts a text into pieces that merges don't cross.
 PIECES = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -268,6 +268,7 @@ def encode_column(df: DataFrame, *, id_column: str = "doc_id", text_column: str
     """(id, ids): the token ids of every text as an array; a null or empty text gives an empty array."""
     path = path or default_tokenizer()
 
+    @frugal
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = load(path)
         for batch in batches:

@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import functools
 import re
 import tempfile
 import uuid
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -134,6 +137,27 @@ def bounded_chunks(texts: list[str | None], limit: int) -> Iterator[tuple[int, i
         yield first, len(texts)
 
 
+def give_back() -> None:
+    """Return to the system what this Python process has freed, Arrow's pool and the C library's."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # not every C library can
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def frugal(run: Callable[..., Iterator[pa.RecordBatch]]) -> Callable[..., Iterator[pa.RecordBatch]]:
+    """The function over batches, which gives back its memory when a task ends: workers live on from stage to stage, and an
+    executor's memory holds what each has kept."""
+
+    @functools.wraps(run)
+    def lean(*args) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(*args)
+        finally:
+            give_back()
+
+    return lean
+
+
 def with_batch_columns(df: DataFrame, text_column: str, added: dict[str, str], make) -> DataFrame:
     """All columns of `df` and those that `make`, called once for each task, returns for a list of texts.
 
@@ -144,6 +168,7 @@ def with_batch_columns(df: DataFrame, text_column: str, added: dict[str, str], m
     schema = T.StructType([*(df.schema[c] for c in kept), *(T.StructField(c, T._parse_datatype_string(k)) for c, k in added.items())])
     at = kept.index(text_column)
 
+    @frugal
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         work = make()
         for batch in batches:

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from letterlink.llm.common import WORD, fresh_names, id_name, one_row, running_totals, written
+from letterlink.llm.common import WORD, fresh_names, frugal, id_name, one_row, running_totals, written
 
 #: Words of a block, slots of an output shard, passes over a source at most, groups of shards that the driver draws for.
 BLOCK, SLOTS, PASSES, GROUPS = 64, 8192, 3, 1024
@@ -146,6 +146,7 @@ def _slots(spark, quota: np.ndarray, blocks: list[int], per_shard: int, seed: in
         rows.append((g, g * each, counts.tolist(), (quota - owed).tolist()))
         owed -= counts
 
+    @frugal
     def run(frames: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for frame in frames:
             for row in frame.to_pylist():

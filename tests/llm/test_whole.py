@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from letterlink.llm import media, minhash, queries, resharding, simhash
+from letterlink.llm import common, media, minhash, queries, resharding, simhash
 
 
 def plain_shingles(text):
@@ -276,3 +276,10 @@ def test_short_turns_have_integers_and_later_offsets_are_tried():
     held[6:12] ^= np.uint32(1)  # six equal integers, and one bit in the others
     held[100:112] = np.r_[query[:7], ~query[7:]]  # seven equal integers, and all bits in the others
     assert media.align(query, held)[:2] == (0, 6)
+
+
+def test_a_task_gives_its_memory_back_when_it_ends(monkeypatch):
+    calls = []
+    monkeypatch.setattr(common, "give_back", lambda: calls.append(1))
+    run = common.frugal(lambda batches: (x + 1 for x in batches))
+    assert list(run([1, 2])) == [2, 3] and calls == [1]
