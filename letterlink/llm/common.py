@@ -5,9 +5,6 @@ from __future__ import annotations
 import contextlib
 import ctypes
 import functools
-import re
-import tempfile
-import uuid
 from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
@@ -15,9 +12,10 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from letterlink.sources.durable import discard, fresh_path, intermediates, remove, shared_dir, written  # noqa: F401
+
 #: A word, as all operators that count words see it: a run of anything but ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
-_MADE: list[str] = []
 
 
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
@@ -25,52 +23,6 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
     return spark.read.parquet(f"{sf_dir}/{name}.parquet").select(*columns)
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir. Only a local session without one gets a temporary folder."""
-    given = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if given is None:
-        if not re.match(r"local(\[|$)", spark.sparkContext.master):
-            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors reach")
-        given = "file://" + tempfile.mkdtemp(prefix="letterlink-")
-        spark.sparkContext.setCheckpointDir(given)
-    return given
-
-
-def fresh_path(spark: SparkSession, kind: str) -> str:
-    path = f"{shared_dir(spark).rstrip('/')}/letterlink-{kind}-{uuid.uuid4().hex}"
-    _MADE.append(path)
-    return path
-
-
-def written(df: DataFrame, kind: str = "table") -> DataFrame:
-    """Cut the lineage: write the rows as Parquet to the shared folder and read them back.
-
-    A lost executor costs a reread of the files, not a recomputation of what led to them.
-    """
-    spark = df.sparkSession
-    path = fresh_path(spark, kind)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def intermediates() -> list[str]:
-    """Folders made by `fresh_path` that still stand, the oldest first."""
-    return list(_MADE)
-
-
-def discard(spark: SparkSession, paths: list[str]) -> None:
-    """Delete folders that nothing reads any more."""
-    for path in paths:
-        remove(spark, path)
-        if path in _MADE:
-            _MADE.remove(path)
-
-
-def remove(spark: SparkSession, path: str) -> None:
-    folder = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-    folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(folder, True)
-
-
 def fresh_names(taken: Iterable[str], *wanted: str) -> list[str]:
     """Names for new columns that none of those taken has, whatever their case."""
     used, out = {t.lower() for t in taken}, []

@@ -77,14 +77,17 @@ def parse(sentences: DataFrame, lexicon: DataFrame, keys: list[str], *, longest:
     )
     # every sentence, also those without a hit
     taken = sentences.select(*keys, "bare").join(edges.select(*keys, walk.alias("taken")), keys, "left")
-    known = taken.select(*keys, "bare", F.explode("taken").alias("t")).select(*keys, F.col("t.i").alias("start"), (F.col("t.i") + F.col("t.size")).alias("end"), F.substring("bare", F.col("t.i"), F.col("t.size")).alias("unit"), F.lit("known").alias("tag"))
-    covered = F.coalesce(F.flatten(F.transform("taken", lambda t: F.sequence(t["i"], t["i"] + t["size"] - 1))), F.array().cast("array<int>"))
-    rest = taken.select(*keys, "bare", F.explode(F.array_except(F.sequence(F.lit(1), F.length("bare")), covered)).alias("i"))
-    typed = rest.withColumn("kind", letter_type(F.substring("bare", F.col("i"), F.lit(1))))
-    typed = typed.withColumn("kind", F.when(F.col("kind").isin("lower", "upper", "accented"), "letter").otherwise(F.col("kind")))
-    merged = islands(typed, [*keys, "kind"], "i").groupBy(*keys, "kind", "island").agg(F.min("i").alias("start"), (F.max("i") + 1).alias("end"), F.first("bare").alias("bare"))
-    undefined = merged.select(*keys, "start", "end", F.substring("bare", F.col("start"), F.col("end") - F.col("start")).alias("unit"), F.lit("undefined").alias("tag"))
-    return known.unionByName(undefined)
+    taken = taken.withColumn("taken", F.coalesce("taken", F.array().cast("array<struct<i:int,size:int>>")))
+    covered = F.flatten(F.transform("taken", lambda t: F.sequence(t["i"], t["i"] + t["size"] - 1)))
+    known = F.transform("taken", lambda t: F.struct(t["i"].alias("i"), t["size"].alias("size"), F.lit("known").alias("tag")))
+    rest = F.transform(F.array_except(F.sequence(F.lit(1), F.length("bare")), covered), lambda i: F.struct(i.alias("i"), F.lit(1).alias("size"), F.lit("undefined").alias("tag")))
+    # words and letters in one list, so that the look-up stands in the plan once
+    each = taken.select(*keys, "bare", F.inline(F.concat(known, rest)))
+    kind = letter_type(F.substring("bare", F.col("i"), F.lit(1)))
+    kind = F.when(F.col("tag") == "known", "known").when(kind.isin("lower", "upper", "accented"), "letter").otherwise(kind)
+    linked = islands(each.withColumn("kind", kind), [*keys, "kind"], "i").withColumn("island", F.when(F.col("tag") == "known", F.col("i")).otherwise(F.col("island")))
+    merged = linked.groupBy(*keys, "kind", "island", "tag").agg(F.min("i").alias("start"), F.max(F.col("i") + F.col("size")).alias("end"), F.first("bare").alias("bare"))
+    return merged.select(*keys, "start", "end", F.substring("bare", F.col("start"), F.col("end") - F.col("start")).alias("unit"), "tag")
 
 
 def fewest_units(text: str, lexicon: set[str], longest: int) -> list[tuple[int, int, str]]:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import cached_property
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -11,6 +12,7 @@ from letterlink.config import LinkConfig
 from letterlink.operators.association import mutual_information
 from letterlink.operators.pairs import count_all, merge_counts
 from letterlink.operators.score import gap_scores, is_small, scoring_table
+from letterlink.sources.durable import settled
 from letterlink.sources.text import bare, chunk, to_letters
 
 
@@ -52,9 +54,15 @@ class CooccurrenceModel:
         return scoring_table(self.counts, self.mi(), self.config, by=list(self.by))
 
     def score(self, letters: DataFrame, keys: list[str], *, plan: str = "wide", small: bool | None = None) -> DataFrame:
-        """Scores of sentences (see `gap_scores`). The counts, a small table, are kept, so that texts are counted once."""
+        """Scores of sentences (see `gap_scores`), by a scoring table that is made once for the model."""
+        return gap_scores(letters, self._settled_table, keys, self.config, by=list(self.by), plan=plan, small=small)
+
+    @cached_property
+    def _settled_table(self) -> DataFrame:
+        """The scoring table, written: plans look it up for every distance. The counts, a small table, are kept, so that
+        texts are counted once."""
         kept = CooccurrenceModel(self.counts.persist(), self.config, self.by)
-        return gap_scores(letters, kept.table(), keys, self.config, by=list(self.by), plan=plan, small=small)
+        return settled(kept.table(), "scoring")
 
     def curve(self, sentence: str, *, by: dict[str, str] | None = None) -> DataFrame:
         """(gap, left, right, score): the score graph of one sentence, for the model that `by` names where there are several."""

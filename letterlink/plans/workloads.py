@@ -15,6 +15,7 @@ from letterlink.operators.model import CooccurrenceModel
 from letterlink.operators.pairs import count_letters, count_pairs, explode_pairs
 from letterlink.operators.relational import asof_join, top_k
 from letterlink.operators.score import gap_scores as score_gaps
+from letterlink.sources.durable import settled
 from letterlink.sources.tables import read_table
 from letterlink.sources.text import bare, dedup_sentences, html_to_text, letter_type, to_letters, to_sentences
 
@@ -444,7 +445,8 @@ def parser_augmented(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The parser run again with extracted sequences in its dictionary: its units, the undefined ones, and their letters."""
     test, words = _parser_input(spark, sf_dir)
     scores, all_test = scored(spark, sf_dir)
-    more = lexicon.augment(words, extract.runs(scores, all_test, KEYS, 0.5), 2).where("length(word) between 2 and 24")
+    words = settled(words, "lexicon")
+    more = settled(lexicon.augment(words, extract.runs(scores, all_test, KEYS, 0.5), 2).where("length(word) between 2 and 24"), "lexicon")
     undefined, out = F.col("tag") == "undefined", None
     for name, lex in (("before", words), ("after", more)):
         one = lexicon.parse(test, lex, KEYS).agg(F.count("*").alias("units"), F.count_if(undefined).alias("undefined"), F.coalesce(F.sum(F.when(undefined, F.length("unit"))), F.lit(0)).cast("long").alias("letters"))
