@@ -13,6 +13,8 @@ from letterlink.sources.text import letter_type
 
 WORD = "[a-zà-ÿ]+"
 RUN = "[A-Za-zÀ-ÿ]+"
+#: First letters by which places of a sentence and words of a dictionary meet before pieces are made.
+STEM = 4
 
 
 def words(df: DataFrame, text_column: str = "text", *, least: int = 1) -> DataFrame:
@@ -44,22 +46,32 @@ def unknown_words(each: DataFrame, lexicon: DataFrame) -> DataFrame:
     return each.join(lexicon.select(F.col("word").alias("form")), "form", "left_anti")
 
 
-def _candidates(sentences: DataFrame, keys: list[str], longest: int) -> DataFrame:
-    """(keys, i, word): every piece of `longest` letters or fewer, in lower case, by the place where it starts."""
+def _candidates(sentences: DataFrame, lexicon: DataFrame, keys: list[str], longest: int) -> DataFrame:
+    """(keys, i, word): the pieces that may be words, in lower case, by the place where they start.
+
+    These are all of fewer than `STEM` letters, and longer ones of a length that some word with the same first letters has;
+    so a place, not each of its pieces, moves to where the dictionary is.
+    """
     lower = sentences.select(*keys, F.lower("bare").alias("s"))
     n = F.length("s")
     at = lower.select(*keys, "s", F.explode(F.sequence(F.lit(1), n)).alias("i")).where(n > 0)
-    sizes = F.sequence(F.lit(1), F.least(F.lit(longest), n - F.col("i") + 1))
-    return at.select(*keys, "i", F.explode(F.transform(sizes, lambda k: F.substring("s", F.col("i"), k))).alias("word"))
+    at = at.select(*keys, "i", F.substring("s", F.col("i"), F.lit(longest)).alias("_ahead")).withColumn("_stem", F.substring("_ahead", 1, STEM))
+    long = lexicon.where(F.length("word").between(STEM, longest))
+    sizes = long.groupBy(F.substring("word", 1, STEM).alias("_stem")).agg(F.collect_set(F.length("word")).alias("_sizes"))
+    ahead = F.length("_ahead")
+    short = F.sequence(F.lit(1), F.least(F.lit(min(STEM - 1, longest)), ahead))
+    fit = F.filter(F.coalesce("_sizes", F.array().cast("array<int>")), lambda k: k <= ahead)
+    met = at.join(sizes, "_stem", "left").select(*keys, "i", "_ahead", F.explode(F.concat(short, fit)).alias("_k"))
+    return met.select(*keys, "i", F.substring("_ahead", F.lit(1), F.col("_k")).alias("word"))
 
 
 def _hits(sentences: DataFrame, lexicon: DataFrame, keys: list[str], longest: int) -> DataFrame:
-    """(keys, i, word): the pieces that are words of the lexicon.
+    """(keys, i, word): the pieces that are words of the lexicon, which is read twice.
 
-    A semi join, as only its right side can be broadcast: Spark takes the pieces for no larger than the sentences that they
-    are cut from, and would send them all to the driver.
+    A semi join, and a left one before it, as only their right sides can be broadcast: Spark takes the pieces for no larger
+    than the sentences that they are cut from, and would send them all to the driver.
     """
-    return _candidates(sentences, keys, longest).join(lexicon.select("word"), "word", "left_semi")
+    return _candidates(sentences, lexicon, keys, longest).join(lexicon.select("word"), "word", "left_semi")
 
 
 def parse(sentences: DataFrame, lexicon: DataFrame, keys: list[str], *, longest: int = 24) -> DataFrame:
