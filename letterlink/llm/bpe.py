@@ -20,13 +20,15 @@ import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame
 
-from letterlink.llm.common import bounded_chunks, frugal
+from letterlink.llm.common import bounded_chunks, frugal, in_pieces
 
 #: Fixed value: the pattern by which byte-level BPE cuts a text into pieces that merges don't cross.
 PIECES = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: Characters encoded at a time, units that a generation of a Python worker remembers, letters of the longest that it keeps,
 #: and letters merged at a time; they only bound memory (to some 200 MB for units of usual length).
 CHUNK, REMEMBERED, LONG, MERGED = 1 << 21, 400_000, 48, 1 << 19
+#: Bytes of texts that `encode_column` holds as Python objects at a time, and units that a generation remembers there.
+HELD, KEPT = 1 << 20, 100_000
 _NO_RANK = np.iinfo(np.int64).max
 _SHIFT = 20
 #: A letter that texts hardly hold marks cuts: between a letter and a mark that is no apostrophe, around a lone line feed.
@@ -87,6 +89,10 @@ class Remembered:
             self.young.pop(x, None)
         self.long.clear()
 
+    def forget(self) -> None:
+        self.young, self.old = {}, {}
+        self.long.clear()
+
 
 class UnitCoder:
     """Encodes texts unit by unit and remembers a bounded number of units; `encode_pieces` encodes what new ones are made of.
@@ -265,24 +271,28 @@ def packed_texts(texts: list[str | None], encode) -> Iterator[tuple[int, bytes,
 
 
 def encode_column(df: DataFrame, *, id_column: str = "doc_id", text_column: str = "text", path: str | None = None) -> DataFrame:
-    """(id, ids): the token ids of every text as an array; a null or empty text gives an empty array."""
+    """(id, ids): the token ids of every text as an array; a null or empty text gives an empty array.
+
+    A batch of some 10,000 texts is encoded piece by piece, and what a task remembers goes when it ends: a Python worker lives
+    on into other stages, beside an executor that has little room.
+    """
     path = path or default_tokenizer()
 
     @frugal
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = load(path)
-        for batch in batches:
-            first, sizes, parts, n = 0, [], [], 0
-            for i, ids, last in packed_texts(batch.column(1).to_pylist(), bpe.encode_packed):
-                parts.append(ids)
-                n += len(ids) // 4
-                if last:
-                    sizes.append(n)
-                    n = 0
-                    if sum(sizes) > CHUNK or i + 1 == batch.num_rows:
-                        lists = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(sizes)].astype(np.int32)), pa.array(np.frombuffer(b"".join(parts), "<i4")))
-                        yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, len(sizes)), lists], ["id", "ids"])
-                        first, sizes, parts = i + 1, [], []
+        bpe.known.limit = KEPT
+        try:
+            for batch in batches:
+                for piece in in_pieces(batch, 1, HELD):
+                    sizes, parts = np.zeros(piece.num_rows, np.int64), []
+                    for i, ids, _ in packed_texts(piece.column(1).to_pylist(), bpe.encode_packed):
+                        parts.append(ids)
+                        sizes[i] += len(ids) // 4
+                    lists = pa.ListArray.from_arrays(pa.array(np.r_[0, np.cumsum(sizes)].astype(np.int32)), pa.array(np.frombuffer(b"".join(parts), "<i4")))
+                    yield pa.RecordBatch.from_arrays([piece.column(0), lists], ["id", "ids"])
+        finally:
+            bpe.known.forget()
 
     kind = df.schema[id_column].dataType.simpleString()
     return df.select(df[id_column].alias("id"), df[text_column].alias("text")).mapInArrow(run, f"id {kind}, ids array<int>").withColumnRenamed("id", id_column)

@@ -7,10 +7,13 @@ import ctypes
 import functools
 from collections.abc import Callable, Iterable, Iterator
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_schema
 
 from letterlink.sources.durable import discard, fresh_path, intermediates, remove, shared_dir, written  # noqa: F401
 
@@ -23,6 +26,15 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
     return spark.read.parquet(f"{sf_dir}/{name}.parquet").select(*columns)
 
 
+def driver_table(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
+    """A few rows of the driver as a table. They go as Arrow; a list of tuples would start Python workers on the executors, with
+    a daemon of their own, only to be copied."""
+    kinds = T._parse_datatype_string(schema)
+    arrow = to_arrow_schema(kinds)
+    columns = [pa.array([r[k] for r in rows], field.type) for k, field in enumerate(arrow)]
+    return spark.createDataFrame(pa.Table.from_arrays(columns, schema=arrow), kinds)
+
+
 def fresh_names(taken: Iterable[str], *wanted: str) -> list[str]:
     """Names for new columns that none of those taken has, whatever their case."""
     used, out = {t.lower() for t in taken}, []
@@ -89,6 +101,16 @@ def bounded_chunks(texts: list[str | None], limit: int) -> Iterator[tuple[int, i
         yield first, len(texts)
 
 
+def in_pieces(batch: pa.RecordBatch, at: int, limit: int) -> Iterator[pa.RecordBatch]:
+    """Slices of a batch whose texts in column `at` add up to about `limit` bytes; a longer text stands alone."""
+    ends = np.cumsum(pc.fill_null(pc.binary_length(batch.column(at)), 0).to_numpy().astype(np.int64))
+    first, before = 0, 0
+    while first < batch.num_rows:
+        stop = max(first + 1, int(np.searchsorted(ends, before + limit, "right")))
+        yield batch.slice(first, stop - first)
+        first, before = stop, int(ends[stop - 1])
+
+
 def give_back() -> None:
     """Return to the system what this Python process has freed, Arrow's pool and the C library's."""
     pa.default_memory_pool().release_unused()

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from letterlink.llm.common import WORD, fresh_names, frugal, id_name, one_row, running_totals, written
+from letterlink.llm.common import WORD, driver_table, fresh_names, frugal, id_name, one_row, running_totals, written
 
 #: Words of a block, slots of an output shard, passes over a source at most, groups of shards that the driver draws for.
 BLOCK, SLOTS, PASSES, GROUPS = 64, 8192, 3, 1024
@@ -124,7 +124,7 @@ def plan(df: DataFrame, *, id_column: str = "doc_id", text_column: str = "text",
     quota = [min(passes * n, round(t / s * n)) if s else 0 for s, t, n in zip(sizes, targets, blocks, strict=True)]
     rows = [(r["source"], i, sizes[i], targets[i], blocks[i], quota[i]) for i, r in enumerate(found)]
     kind = df.schema[source_column].dataType.simpleString()
-    sources = spark.createDataFrame(rows, f"source {kind}, number int, size long, target double, blocks long, slots long")
+    sources = driver_table(spark, rows, f"source {kind}, number int, size long, target double, blocks long, slots long")
 
     numbered = sized.join(sources.select(F.col("source").alias("_source"), "number"), F.col("source").eqNullSafe(F.col("_source"))).drop("_source")
     order = [F.col("id"), F.col("hash"), F.col("size")]
@@ -168,7 +168,7 @@ def _slots(spark, quota: np.ndarray, blocks: list[int], per_shard: int, seed: in
                     yield pa.RecordBatch.from_arrays([pa.array(np.full(len(j), shard)), pa.array(np.arange(len(j), dtype=np.int32)), pa.array(number[order].astype(np.int32)), pa.array(taken_pass[order].astype(np.int32)), pa.array(block[order])], ["shard", "slot", "number", "taken_pass", "block"])
                     mine, place, shard = mine - counts, place + counts, shard + 1
 
-    groups = spark.createDataFrame(rows, "group_no long, first_shard long, counts array<long>, earlier array<long>")
+    groups = driver_table(spark, rows, "group_no long, first_shard long, counts array<long>, earlier array<long>")
     return groups.repartition(max(1, len(rows)), "group_no").mapInArrow(run, "shard long, slot int, number int, taken_pass int, block long")
 
 

@@ -535,3 +535,13 @@ def test_pipeline_run_leaves_one_folder_a_stage(spark):
     before = intermediates()
     out = pipeline.run(spark, "/root/testdata/sf0.001")
     assert len([p for p in intermediates() if p not in before]) == 1 and out.count() > 0 and {"doc_id", "ids", "n_tokens"} == {*out.columns}
+
+
+def test_rows_of_the_driver_reach_the_mix_without_python_workers(spark):
+    df = spark.sql("SELECT id AS doc_id, concat('w', id, ' x y z') AS text, IF(id % 3 = 0, NULL, concat('s', id % 3)) AS source FROM range(30)")
+    made = mixing.plan(df, block=2, slots=8)
+    assert "PythonRDD" not in made.sources._jdf.queryExecution().toRdd().toDebugString()
+    assert [(r["source"], r["number"]) for r in made.sources.orderBy("number").collect()] == [("s1", 0), ("s2", 1), (None, 2)]
+    assert made.slots.count() == sum(r["slots"] for r in made.sources.collect())
+    none = mixing.plan(df.where("doc_id < 0"))
+    assert none.sources.count() == none.slots.count() == 0

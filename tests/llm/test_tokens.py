@@ -5,12 +5,14 @@ import random
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyarrow import fs
 
 tokenizers = pytest.importorskip("tokenizers")
 
 from letterlink.llm import bpe, queries, token_files  # noqa: E402
+from letterlink.llm.common import in_pieces  # noqa: E402
 
 LETTERS = [" ", "  ", "\n", "\t", "a", "b", "é", "ß", "1", "23", "'s", "'ll", "!", "...", "<|endoftext|>", " ", "\x1c", "\x85", "　", "😀", "日本", "the", "\r\n", "<|", "_", "-", "aaaa"]
 
@@ -130,3 +132,32 @@ def test_damage_is_noticed(spark, tmp_path):
     file.write_bytes(bytes(raw))
     with pytest.raises(Exception, match="checksum"):
         token_files.lookup(stored, {1})
+
+
+def test_workers_keep_no_units_after_their_task(spark):
+    bpe.encode_column(spark.range(400).selectExpr("id AS doc_id", "concat('word', id, ' other', id * 7) AS text").repartition(8)).collect()
+    path = bpe.default_tokenizer()
+
+    def held(batches):
+        rows, known = sum(b.num_rows for b in batches), bpe.load(path).known
+        yield pa.RecordBatch.from_pydict({"rows": [rows], "units": [len(known.young) + len(known.old)]})
+
+    found = spark.range(64).repartition(8).mapInArrow(held, "rows long, units long").collect()
+    assert sum(r["rows"] for r in found) == 64
+    assert {r["units"] for r in found} == {0}
+
+
+def test_encode_column_gives_all_texts_when_a_batch_falls_into_pieces(spark):
+    texts = [None, "", *(f"so {k} many words here " * 4000 for k in range(40)), None, "end"]
+    assert sum(len(t or "") for t in texts) > 3 * bpe.HELD
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1)
+    coder = bpe.load(bpe.default_tokenizer())
+    got = {r["doc_id"]: r["ids"] for r in bpe.encode_column(rows).collect()}
+    assert got == {k: coder.encode(t).tolist() for k, t in enumerate(texts)}
+
+
+def test_pieces_of_a_batch_are_bounded_and_whole():
+    batch = pa.RecordBatch.from_pydict({"id": list(range(7)), "text": ["aa", None, "bbb", "c" * 20, "", "dd", "ee"]})
+    pieces = list(in_pieces(batch, 1, 5))
+    assert [p.column(0).to_pylist() for p in pieces] == [[0, 1, 2], [3], [4, 5, 6]]
+    assert list(in_pieces(batch.slice(0, 0), 1, 5)) == []
