@@ -5,6 +5,7 @@ from __future__ import annotations
 import contextlib
 import ctypes
 import functools
+import re
 from collections.abc import Callable, Iterable, Iterator
 
 import numpy as np
@@ -19,6 +20,7 @@ from letterlink.sources.durable import discard, fresh_path, intermediates, remov
 
 #: A word, as all operators that count words see it: a run of anything but ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
+_PLAIN = re.compile("string|tinyint|smallint|int|bigint|double|boolean|date|array<bigint>")
 
 
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
@@ -28,8 +30,10 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
 
 def driver_table(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
     """A few rows of the driver as a table. They go as Arrow; a list of tuples would start Python workers on the executors, with
-    a daemon of their own, only to be copied."""
+    a daemon of their own, only to be copied. It is the way for other types, such as times, which Arrow would put in UTC."""
     kinds = T._parse_datatype_string(schema)
+    if not all(_PLAIN.fullmatch(f.dataType.simpleString()) for f in kinds):
+        return spark.createDataFrame(rows, kinds)
     arrow = to_arrow_schema(kinds)
     columns = [pa.array([r[k] for r in rows], field.type) for k, field in enumerate(arrow)]
     return spark.createDataFrame(pa.Table.from_arrays(columns, schema=arrow), kinds)

@@ -545,3 +545,9 @@ def test_rows_of_the_driver_reach_the_mix_without_python_workers(spark):
     assert made.slots.count() == sum(r["slots"] for r in made.sources.collect())
     none = mixing.plan(df.where("doc_id < 0"))
     assert none.sources.count() == none.slots.count() == 0
+
+
+@pytest.mark.parametrize("source", ["make_timestamp(2024, 7, 1, k, 0, 0)", "make_date(2024, 7, k + 1)", "k", "k / 2", "k = 1"])
+def test_mix_of_sources_of_any_type(spark, source):
+    df = spark.sql(f"SELECT doc_id, text, {source} AS source FROM (SELECT id AS doc_id, 'w x y z' AS text, int(id % 2) AS k FROM range(20))")
+    assert mixing.plan(df, block=2, slots=8).documents.count() == 20
