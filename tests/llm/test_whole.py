@@ -105,6 +105,50 @@ def test_crowds_of_copies_that_differ_in_their_own_ways(spark, monkeypatch, buck
     assert made[0].count() < 0.1 * len(rows) ** 2
 
 
+def test_crowds_of_copies_that_lack_parts_of_one_text(spark):
+    """Copies out of each other's reach lack shingles that others lack too: their pairs do not grow with the square."""
+    rng, usual, sets = random.Random(12), set(range(146)), []
+    for k in range(200):
+        sets.append(usual - set(rng.sample(range(146), 30)) | {1000 * (k + 1) + j for j in range(8)})
+        if k % 20 == 0:  # alike, and as far from all others
+            sets.append(sets[-1] ^ {rng.randrange(146)})
+    item = {k: zlib.crc32(b"%d" % k) << 31 | k for s in sets for k in s | usual}
+    rows = [(1, n, len(s), [item[k] for k in s ^ usual], len(s ^ usual)) for n, s in enumerate(sets)]
+    differing = spark.createDataFrame(rows, "head long, node long, n int, apart array<long>, size int")
+    of = spark.createDataFrame([(1, n, n, -1) for n in range(len(sets))], "head long, node long, of long, main long")
+    got = {tuple(r) for r in minhash._crowded(differing, of, 0.8).collect()}
+    want = {(a, b) for b in range(len(sets)) for a in range(b) if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b])}
+    assert len(want) == 10 and want <= got and len(got) < len(sets)
+
+
+def test_tests_of_pairs_reject_none_that_is_alike(spark):
+    """A crowd's pairs, given its differences alone: all that are alike, of small and large sets, are among them."""
+    rng, sets = random.Random(13), []
+    for k in range(160):
+        own = set(range(60)) - set(rng.sample(range(60), rng.randint(0, 30))) if k % 3 or not sets else set(rng.choice(sets))
+        for _ in range(rng.randint(0, 3)):
+            own ^= {rng.randrange(90)}
+        sets.append(own)
+    item = [zlib.crc32(b"%d" % k) << 31 | k for k in range(90)]  # all bits of an item may matter
+    rows = [(1, n, len(s), [item[k] for k in s ^ set(range(60))], len(s ^ set(range(60)))) for n, s in enumerate(sets)]
+    differing = spark.createDataFrame(rows, "head long, node long, n int, apart array<long>, size int")
+    of = spark.createDataFrame([(1, n, n, -1) for n in range(len(sets))], "head long, node long, of long, main long")
+    got = {tuple(r) for r in minhash._crowded(differing, of, 0.8).collect()}
+    want = {(a, b) for b in range(len(sets)) for a in range(b) if 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b])}
+    # pairs whose differences share nothing are joined by the pivot: both are alike with it
+    pivot = minhash._pivots(differing, 0.8).first()["pivot"]
+    alone = {(a, b) for a, b in want if not (sets[a] ^ set(range(60))) & (sets[b] ^ set(range(60)))}
+    assert len(want) > 60 and want - alone <= got
+    assert all(k == pivot or (min(k, pivot), max(k, pivot)) in want for pair in alone for k in pair)
+
+
+def test_the_most_usual_member_is_not_always_the_one_of_the_least_difference(spark):
+    """Of 100 usual items one set lacks 10, one has 10 more, one lacks 11 others: only the second is alike with both."""
+    rows = [(1, 1, 90, 10), (1, 2, 110, 10), (1, 3, 89, 11)]
+    differing = spark.createDataFrame(rows, "head long, node long, n int, size int")
+    assert [tuple(r) for r in minhash._pivots(differing, 0.8).collect()] == [(1, 2)]
+
+
 def laid_out(spark, tmp_path, rows, old, new):
     """The rows in a layout of `old` shards by id, resharded to `new`; (layout before, after, touched, schema)."""
     df = spark.createDataFrame(rows, "doc_id long, text string, extra int")
